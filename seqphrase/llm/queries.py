@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqphrase.llm import bpe
+from seqphrase.llm import bpe, dedup, packing
 
 BYTE_VOCABULARY, WORD_VOCABULARY = "byte_bpe_50k.json", "word_bpe_49k.json"
 
@@ -26,5 +26,24 @@ def op4_bpe_encoding(spark: SparkSession, sf_dir: str, vocab_path: str | None =
     return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"))
 
 
-QUERIES = {"op4_bpe_encoding": op4_bpe_encoding}
-ORACLES: dict[str, str] = {}
+def op6_best_fit_packing(spark: SparkSession, sf_dir: str, vocab_path: str | None = None) -> DataFrame:
+    return packing.pack_documents(table(spark, sf_dir, "documents"), vocab_path or tokenizer_file(WORD_VOCABULARY), capacity=2048, end_id=0)
+
+
+def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dedup.duplicate_groups(table(spark, sf_dir, "documents"))
+
+
+OP8_SQL = """
+SELECT doc_id, max(doc_id) OVER same AS keep_id, count(*) OVER same AS group_size,
+       doc_id = max(doc_id) OVER same AS kept, sha256(norm) AS text_sha256
+FROM (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS norm FROM documents)
+WINDOW same AS (PARTITION BY norm)
+"""
+
+QUERIES = {
+    "op4_bpe_encoding": op4_bpe_encoding,
+    "op6_best_fit_packing": op6_best_fit_packing,
+    "op8_exact_dedup": op8_exact_dedup,
+}
+ORACLES: dict[str, str] = {"op8_exact_dedup": OP8_SQL}
