@@ -36,7 +36,7 @@ SPACE, LETTER, NUMBER, OTHER = 0, 1, 2, 3
 NEVER = np.int64(1) << 40
 LANE_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 #: Code points handled together, and words remembered between batches: both bound a worker's memory.
-SLICE_CHARS, CACHE_WORDS, LONG_WORD = 2_000_000, 1_000_000, 40
+SLICE_CHARS, CACHE_WORDS, LONG_WORD = 1_000_000, 600_000, 40
 
 
 def byte_characters() -> dict[str, int]:

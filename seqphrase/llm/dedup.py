@@ -117,7 +117,7 @@ def repeated_fingerprints(marks: DataFrame, rows: int) -> DataFrame:
         filters = [CountingQuotientFilter.of(value[a:b]).to_bytes() for a, b in zip(cuts, ends)]
         yield pa.RecordBatch.from_arrays([pa.array([int(part[a]) for a in cuts], pa.int64()), pa.array(filters, pa.binary())], names=["slice", "filter"])
 
-    def merge(table: pa.Table) -> pa.Table:
+    def merge(table):
         whole = CountingQuotientFilter.merge([CountingQuotientFilter.from_bytes(x) for x in table["filter"].to_pylist()])
         return pa.table({"fp": pa.array(whole.above(1).view(np.int64))})
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqphrase.llm import bpe, dedup, packing
+from seqphrase.llm import bpe, covertree, dedup, packing, warczip
 
 BYTE_VOCABULARY, WORD_VOCABULARY = "byte_bpe_50k.json", "word_bpe_49k.json"
 
@@ -26,6 +26,20 @@ def op4_bpe_encoding(spark: SparkSession, sf_dir: str, vocab_path: str | None =
     return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"))
 
 
+def op5_warc_packages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    back = warczip.archive_round_trip(table(spark, sf_dir, "pages"), min_bytes=100)
+    return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+OP5_SQL = """
+SELECT page_id, octet_length(payload)::BIGINT AS payload_bytes, sha256(html) AS payload_digest,
+       CASE WHEN octet_length(payload) >= 100 AND page_id <> min(page_id) OVER same THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN octet_length(payload) >= 100 AND page_id <> min(page_id) OVER same THEN min(page_id) OVER same END AS refers_to
+FROM (SELECT page_id, coalesce(html, '') AS html, encode(coalesce(html, '')) AS payload FROM pages)
+WINDOW same AS (PARTITION BY html)
+"""
+
+
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str, vocab_path: str | None = None) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), vocab_path or tokenizer_file(WORD_VOCABULARY), capacity=2048, end_id=0)
 
@@ -41,9 +55,26 @@ FROM (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ',
 WINDOW same AS (PARTITION BY norm)
 """
 
+def op10_cover_tree_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return covertree.top_inner_products(table(spark, sf_dir, "embeddings"), k=20, query_modulus=20, scale=64.0)
+
+
+OP10_SQL = """
+WITH points AS (
+  SELECT vec_id, list_transform(embedding, lambda c: floor(c::DOUBLE * 64)::BIGINT) AS v FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda c: c IS NULL OR NOT isfinite(c))) = 0),
+scored AS (
+  SELECT q.vec_id AS query_id, p.vec_id, list_sum(list_transform(list_zip(q.v, p.v), lambda x: x[1] * x[2]))::BIGINT AS score
+  FROM points q JOIN points p ON q.vec_id % 20 = 0 AND p.vec_id <> q.vec_id)
+SELECT query_id, rank::INTEGER AS rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM scored) WHERE rank <= 20
+"""
+
 QUERIES = {
     "op4_bpe_encoding": op4_bpe_encoding,
+    "op5_warc_packages": op5_warc_packages,
     "op6_best_fit_packing": op6_best_fit_packing,
     "op8_exact_dedup": op8_exact_dedup,
+    "op10_cover_tree_search": op10_cover_tree_search,
 }
-ORACLES: dict[str, str] = {"op8_exact_dedup": OP8_SQL}
+ORACLES: dict[str, str] = {"op5_warc_packages": OP5_SQL, "op8_exact_dedup": OP8_SQL, "op10_cover_tree_search": OP10_SQL}
