@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqphrase.llm import bpe, covertree, dedup, packing, warczip
+from seqphrase.llm import bpe, covertree, dedup, htmltext, packing, quality, warczip
+from seqphrase.llm.common import crc32_of_id
 
 BYTE_VOCABULARY, WORD_VOCABULARY = "byte_bpe_50k.json", "word_bpe_49k.json"
 
@@ -20,6 +21,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op2_html_consensus(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return htmltext.extract(table(spark, sf_dir, "pages"))
+
+
 def op4_bpe_encoding(spark: SparkSession, sf_dir: str, vocab_path: str | None = None) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     coded = bpe.encode(docs, vocab_path or tokenizer_file(BYTE_VOCABULARY), with_decoded=True)
@@ -44,6 +49,14 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str, vocab_path: str | Non
     return packing.pack_documents(table(spark, sf_dir, "documents"), vocab_path or tokenizer_file(WORD_VOCABULARY), capacity=2048, end_id=0)
 
 
+def op7_quality_attention(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    held_out = crc32_of_id("doc_id") % 4 == 2
+    model = quality.train(docs, labels.where(~held_out), label_col="quality")
+    scored = quality.score(docs.select("doc_id", "text"), model)
+    return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup.duplicate_groups(table(spark, sf_dir, "documents"))
 
@@ -71,9 +84,11 @@ FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, ve
 """
 
 QUERIES = {
+    "op2_html_consensus": op2_html_consensus,
     "op4_bpe_encoding": op4_bpe_encoding,
     "op5_warc_packages": op5_warc_packages,
     "op6_best_fit_packing": op6_best_fit_packing,
+    "op7_quality_attention": op7_quality_attention,
     "op8_exact_dedup": op8_exact_dedup,
     "op10_cover_tree_search": op10_cover_tree_search,
 }
