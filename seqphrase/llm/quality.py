@@ -184,9 +184,9 @@ def train(docs: DataFrame, labels: DataFrame, sample_docs: int = 4000, label_col
     return AttentionModel().fit(np.concatenate(parts), np.cumsum(size) - size, y[order])
 
 
-def score(docs: DataFrame, model, id_col: str = "doc_id", text_col: str = "text", score_col: str = "score") -> DataFrame:
-    """All columns of ``docs`` and the score; a column of that name is replaced."""
-    kept = [c for c in docs.columns if c not in (score_col, "__text")]
+def score(docs: DataFrame, model, id_col: str = "doc_id", text_col: str = "text", score_col: str = "score", keep: list[str] | None = None) -> DataFrame:
+    """Columns ``keep`` of ``docs`` (default: all) and the score; a column of that name is replaced."""
+    kept = [c for c in keep or docs.columns if c not in (score_col, "__text")]
     given = docs.select(*kept, text_or_empty(text_col).alias("__text"))
 
     def run(batches):

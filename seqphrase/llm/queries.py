@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqphrase.llm import bpe, covertree, dedup, htmltext, packing, quality, warczip
+from seqphrase.llm import bpe, covertree, dedup, gru_lm, htmltext, jaccard, packing, quality, warczip
 from seqphrase.llm.common import crc32_of_id
 
 BYTE_VOCABULARY, WORD_VOCABULARY = "byte_bpe_50k.json", "word_bpe_49k.json"
@@ -21,10 +21,22 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_gru_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held_out = crc32_of_id("doc_id") % 7 == 2
+    counts, lexicon, model = gru_lm.build(docs, ~held_out)
+    scored = gru_lm.score(docs, counts, lexicon, model)
+    return scored.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op2_html_consensus(spark: SparkSession, sf_dir: str) -> DataFrame:
     return htmltext.extract(table(spark, sf_dir, "pages"))
 
 
+def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.near_duplicates(table(spark, sf_dir, "documents"), words=5, percent=80)
+
+
 def op4_bpe_encoding(spark: SparkSession, sf_dir: str, vocab_path: str | None = None) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     coded = bpe.encode(docs, vocab_path or tokenizer_file(BYTE_VOCABULARY), with_decoded=True)
@@ -53,7 +65,7 @@ def op7_quality_attention(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     held_out = crc32_of_id("doc_id") % 4 == 2
     model = quality.train(docs, labels.where(~held_out), label_col="quality")
-    scored = quality.score(docs.select("doc_id", "text"), model)
+    scored = quality.score(docs, model, keep=["doc_id"])
     return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
@@ -84,7 +96,9 @@ FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, ve
 """
 
 QUERIES = {
+    "op1_gru_language_model": op1_gru_language_model,
     "op2_html_consensus": op2_html_consensus,
+    "op3_jaccard_join": op3_jaccard_join,
     "op4_bpe_encoding": op4_bpe_encoding,
     "op5_warc_packages": op5_warc_packages,
     "op6_best_fit_packing": op6_best_fit_packing,
