@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqphrase.llm import bpe, covertree, dedup, gru_lm, htmltext, jaccard, packing, quality, warczip
+from seqphrase.llm import bpe, covertree, dedup, gru_lm, htmltext, jaccard, licenses, packing, quality, warczip
 from seqphrase.llm.common import crc32_of_id
 
 BYTE_VOCABULARY, WORD_VOCABULARY = "byte_bpe_50k.json", "word_bpe_49k.json"
@@ -80,6 +80,12 @@ FROM (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ',
 WINDOW same AS (PARTITION BY norm)
 """
 
+def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    path = F.concat_ws("/", "source", "lang", F.expr("cast(doc_id div 1000 as string)"), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
+    return licenses.scan(docs.withColumn("path", path))
+
+
 def op10_cover_tree_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return covertree.top_inner_products(table(spark, sf_dir, "embeddings"), k=20, query_modulus=20, scale=64.0)
 
@@ -104,6 +110,7 @@ QUERIES = {
     "op6_best_fit_packing": op6_best_fit_packing,
     "op7_quality_attention": op7_quality_attention,
     "op8_exact_dedup": op8_exact_dedup,
+    "op9_license_scan": op9_license_scan,
     "op10_cover_tree_search": op10_cover_tree_search,
 }
-ORACLES: dict[str, str] = {"op5_warc_packages": OP5_SQL, "op8_exact_dedup": OP8_SQL, "op10_cover_tree_search": OP10_SQL}
+ORACLES: dict[str, str] = {"op5_warc_packages": OP5_SQL, "op8_exact_dedup": OP8_SQL, "op9_license_scan": licenses.SQL, "op10_cover_tree_search": OP10_SQL}
