@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from pyspark.sql import DataFrame, SparkSession
 
+from seqphrase.plans import audit, grammar, language, measures, models, relational, streams, text  # noqa: F401  (they register queries)
+from seqphrase.registry import ORACLES, QUERIES  # noqa: F401
 
-def flagship(spark, sf_dir):
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["hmm_viterbi"](spark, sf_dir)
