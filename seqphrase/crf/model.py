@@ -290,6 +290,23 @@ class CRFTrainer:
         x = lbfgs(evaluate, np.zeros(size + y * y), self.iterations, self.tol)
         return CRFModel(self.labels, Weights(ids, x[:size].reshape(-1, y), x[size:].reshape(y, y)))
 
+    def fit_sample(self, df: DataFrame, most: int) -> CRFModel:
+        """The same optimum from at most ``most`` rows, evaluated on the driver: for experiments that train many models."""
+        rows = df.select("ids", "labels").limit(most).toArrow()
+        given, gold = rows["ids"].to_pylist(), rows["labels"].to_pylist()
+        flat, n = np.unique(np.array([f for s in given for t in s for f in t], np.int64), return_counts=True)
+        ids, y = flat[n >= self.min_count], len(self.labels)
+        size = len(ids) * y
+
+        def evaluate(x: np.ndarray):
+            value, state, trans = objective_part(Weights(ids, x[:size].reshape(-1, y), x[size:].reshape(y, y)), given, gold)
+            total = -value + (x @ x) / (2 * self.variance)
+            self.history.append(total)
+            return total, x / self.variance - np.concatenate([state.ravel(), trans.ravel()])
+
+        x = lbfgs(evaluate, np.zeros(size + y * y), self.iterations, self.tol)
+        return CRFModel(self.labels, Weights(ids, x[:size].reshape(-1, y), x[size:].reshape(y, y)))
+
 
 @dataclass
 class PerceptronTrainer:

@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
+from pyspark.sql.types import StringType
 
 #: Glyph variants folded to the form used in the lexicon.
 VARIANTS = {"裏": "裡", "説": "說"}
@@ -18,7 +19,7 @@ TOKEN = r"[\p{L}]+|[0-9]+|[^\p{L}0-9\s]"
 UNSTABLE = r"[\p{M}\x{0340}-\x{0345}\x{0958}-\x{095F}\x{1100}-\x{11FF}\x{2126}\x{212A}\x{212B}\x{2ADC}\x{F900}-\x{FAFF}\x{FB1D}-\x{FB4E}]"
 
 
-@pandas_udf("string")
+@pandas_udf(StringType())
 def _nfc(text: pd.Series) -> pd.Series:
     return text.map(lambda t: None if t is None else unicodedata.normalize("NFC", t))
 

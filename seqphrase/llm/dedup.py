@@ -90,18 +90,36 @@ def normalised(text: str) -> bytes:
     return text.encode().lower()
 
 
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
-    """id, ``fp`` (first 64 bits of the digest), ``sha`` (SHA-256 of the normalised text), and that text on request."""
+def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id, ``fp`` (first 64 bits of the digest), ``sha`` (SHA-256 of the normalised text)."""
 
     def run(batches):
         for batch in batches:
-            raw = [normalised(t) for t in batch.column(1).to_pylist()]
-            sha = [hashlib.sha256(t).digest() for t in raw]
-            fp = pa.array(np.frombuffer(b"".join(s[:8] for s in sha), ">i8").astype(np.int64))
-            cols = [batch.column(0), fp, pa.array(sha, pa.binary())] + [pa.array(raw, pa.binary())] * with_text
-            yield pa.RecordBatch.from_arrays(cols, names=[batch.schema.names[0], "fp", "sha", "norm"][: len(cols)])
+            sha = [hashlib.sha256(normalised(t)).digest() for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), first_bits(sha), pa.array(sha, pa.binary())], names=[batch.schema.names[0], "fp", "sha"])
 
-    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(run, f"`{id_col}` {ddl_type(docs, id_col)}, fp bigint, sha binary" + ", norm binary" * with_text)
+    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(run, f"`{id_col}` {ddl_type(docs, id_col)}, fp bigint, sha binary")
+
+
+def first_bits(sha: list[bytes]) -> pa.Array:
+    return pa.array(np.frombuffer(b"".join(s[:8] for s in sha), ">i8").astype(np.int64))
+
+
+def distinct_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """fp, sha, ``norm`` (the normalised text), ``keep`` (largest id), ``n``: copies within a batch are one row already."""
+
+    def run(batches):
+        for batch in batches:
+            held: dict[bytes, list] = {}
+            for key, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                at = held.setdefault(normalised(t), [None, 0])
+                at[0] = key if at[0] is None or key is not None and key > at[0] else at[0]
+                at[1] += 1
+            sha = [hashlib.sha256(t).digest() for t in held]
+            cols = [first_bits(sha), pa.array(sha, pa.binary()), pa.array(list(held), pa.binary()), pa.array([v[0] for v in held.values()], batch.schema.field(0).type), pa.array([v[1] for v in held.values()], pa.int64())]
+            yield pa.RecordBatch.from_arrays(cols, names=["fp", "sha", "norm", "keep", "n"])
+
+    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(run, f"fp bigint, sha binary, norm binary, keep {ddl_type(docs, id_col)}, n bigint")
 
 
 def repeated_fingerprints(marks: DataFrame, rows: int) -> DataFrame:
@@ -128,8 +146,8 @@ def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     """One row per input row: id, keep_id (largest id of the equal texts), group_size, kept, text_sha256."""
     marks = stage_table(fingerprints(docs, id_col, text_col), "fingerprints")
     repeated = repeated_fingerprints(marks, marks.count())
-    suspects = fingerprints(docs, id_col, text_col, with_text=True).join(repeated, "fp", "left_semi")
-    verified = suspects.groupBy("fp", "sha", "norm").agg(F.max(id_col).alias("__keep"), F.count(F.lit(1)).alias("__size"))
+    suspects = distinct_texts(docs, id_col, text_col).join(repeated, "fp", "left_semi")
+    verified = suspects.groupBy("fp", "sha", "norm").agg(F.max("keep").alias("__keep"), F.sum("n").alias("__size"))
     classes = verified.groupBy("fp", "sha").agg(F.max("__keep").alias("__keep"), F.max("__size").alias("__size"), F.count(F.lit(1)).alias("__texts"))
     classes = classes.withColumn("__size", F.when(F.col("__texts") == 1, F.col("__size")).otherwise(F.raise_error(F.lit("two texts share a SHA-256 digest")).cast("bigint"))).drop("__texts")
     found = marks.join(classes, ["fp", "sha"], "left")
