@@ -81,8 +81,9 @@ def feature_ids(items: Column, templates: list[Template], bits: int) -> Column:
 def feature_counts(items: DataFrame, col: str, templates: list[Template]) -> DataFrame:
     """``template``, ``value``, ``cnt`` over all positions of all rows; counted in the tasks before the shuffle."""
     named = F.array(*[F.lit(n) for n, _ in templates])
-    rows = items.where(F.size(col) > 0).select(F.explode(extract(F.col(col), templates)).alias("values"))
-    return rows.select(F.explode(F.arrays_zip(named.alias("template"), F.col("values").alias("value"))).alias("x")).groupBy(F.col("x.template").alias("template"), F.col("x.value").alias("value")).agg(F.count(F.lit(1)).alias("cnt"))
+    # Outer generators: for plain ones Spark infers a filter on the array's size and evaluates the whole expression again below the joins.
+    rows = items.select(F.explode_outer(F.when(F.size(col) > 0, extract(F.col(col), templates))).alias("values")).where("values is not null")
+    return rows.select(F.explode_outer(F.arrays_zip(named.alias("template"), F.col("values").alias("value"))).alias("x")).groupBy(F.col("x.template").alias("template"), F.col("x.value").alias("value")).agg(F.count(F.lit(1)).alias("cnt"))
 
 
 def counts_sql(source: str, templates: list[Template]) -> str:

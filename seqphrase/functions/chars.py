@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import unicodedata
+from bisect import bisect_right
 from functools import lru_cache
 
 import pandas as pd
@@ -77,6 +78,12 @@ def radical_id(ch: Column) -> Column:
     return F.when((point >= 0x4E00) & (point <= 0x9FFF), F.size(F.filter(starts, lambda s: s <= point))).otherwise(0)
 
 
+def radicals(text: str) -> list[int]:
+    """The same ranks by binary search, for passes that are in Python anyway."""
+    starts = radical_starts()
+    return [bisect_right(starts, ord(c)) if 0x4E00 <= ord(c) <= 0x9FFF else 0 for c in text]
+
+
 def same_radical(radicals: Column) -> Column:
     """Whether each radical equals the one before (first: false)."""
     before = F.concat(F.array(F.lit(-1)), F.slice(radicals, 1, F.greatest(F.size(radicals) - 1, F.lit(0))))

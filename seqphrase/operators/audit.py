@@ -26,7 +26,7 @@ def without_tags(tokens_col: str, tags=EXCLUDED):
 def always_split(corpus: DataFrame, lexicon: DataFrame, by: list[str]) -> DataFrame:
     """Pairs that the corpus never writes as one word though the lexicon has it."""
     pairs = ngram_counts(corpus, 2, by).withColumn("word", F.concat("w1", "w2"))
-    whole = corpus.select(*by, F.explode("words").alias("word")).distinct()
+    whole = corpus.select(*by, F.explode_outer("words").alias("word")).distinct()
     return pairs.join(lexicon.select("word").distinct(), "word", "left_semi").join(whole, [*by, "word"], "left_anti").select(*by, "w1", "w2", "cnt")
 
 
@@ -49,7 +49,7 @@ def repair(corpus: DataFrame, decisions: DataFrame, words: str = "words", key: s
     back by sentence. A word with several cuts takes the first by spelling.
     """
     cuts = decisions.where("cut").groupBy("word").agg(F.min(F.struct("w1", "w2")).alias("pair"))
-    wanted = corpus.select(key, F.explode(F.array_distinct(words)).alias("word")).join(cuts, "word")
+    wanted = corpus.select(key, F.explode_outer(F.array_distinct(words)).alias("word")).join(cuts, "word")
     per_row = wanted.groupBy(key).agg(F.map_from_entries(F.collect_list(F.struct("word", "pair"))).alias("__m"))
     joined = corpus.join(per_row, key, "left")
     split = lambda w: F.when(F.col("__m")[w].isNotNull(), F.array(F.col("__m")[w]["w1"], F.col("__m")[w]["w2"])).otherwise(F.array(w))

@@ -49,7 +49,7 @@ def by_type(df: DataFrame, gold: str, pred: str, types: list[str], keep: list[st
     """Explodes (type, tp, gold, pred) per row and type, from arrays of spans in one row."""
     of = lambda spans, t: F.filter(keys(F.col(spans)), lambda k: F.split_part(k, F.lit(":"), F.lit(1)) == t)
     cells = F.array(*[F.struct(F.lit(t).alias("type"), matched(of(gold, t), of(pred, t)).alias("tp"), F.size(of(gold, t)).alias("gold"), F.size(of(pred, t)).alias("pred")) for t in types])
-    return df.select(*keep, F.inline(cells)).where("gold > 0 or pred > 0")
+    return df.select(*keep, F.inline_outer(cells)).where("gold > 0 or pred > 0")
 
 
 def phrase_prf(df: DataFrame, gold: str, pred: str, types: list[str]) -> DataFrame:
@@ -83,7 +83,7 @@ def phrase_recovery(df: DataFrame, gold: str, pred: str, types: list[str]) -> Da
 
 def type_share(df: DataFrame, spans: str) -> DataFrame:
     """type, cnt, share of all spans."""
-    counted = df.select(F.explode(F.col(spans)).alias("s")).groupBy(F.col("s.type").alias("type")).agg(F.count(F.lit(1)).alias("cnt"))
+    counted = df.select(F.explode_outer(F.col(spans)).alias("s")).groupBy(F.col("s.type").alias("type")).agg(F.count(F.lit(1)).alias("cnt"))
     total = counted.agg(F.sum("cnt").alias("all"))  # one row
     return counted.crossJoin(F.broadcast(total)).select("type", "cnt", F.round(F.col("cnt") / F.col("all"), 6).alias("share"))
 

@@ -162,7 +162,7 @@ def layers(corpus: DataFrame) -> DataFrame:
 
 def exploded(corpus: DataFrame, layer: str = "words_str") -> DataFrame:
     """sent_id, split, frame, i, form, pos: one row per token of a layer."""
-    return corpus.select("sent_id", "split", "frame", F.posexplode(F.split(layer, " ")).alias("i", "item")).select("sent_id", "split", "frame", "i", F.split_part("item", F.lit("/"), F.lit(1)).alias("form"), F.split_part("item", F.lit("/"), F.lit(2)).alias("pos"))
+    return corpus.select("sent_id", "split", "frame", F.posexplode_outer(F.split(layer, " ")).alias("i", "item")).select("sent_id", "split", "frame", "i", F.split_part("item", F.lit("/"), F.lit(1)).alias("form"), F.split_part("item", F.lit("/"), F.lit(2)).alias("pos"))
 
 
 def system_entry() -> Column:

@@ -26,7 +26,7 @@ def trigram_rows(df: DataFrame, key: list[str], words: str = "words") -> DataFra
     line = F.concat(F.array(F.lit(EDGE), F.lit(EDGE)), F.col(words))
     rows = df.where(F.size(words) > 0).select(*key, line.alias("l"))
     cell = lambda i: F.struct(F.element_at("l", i).alias("w1"), F.element_at("l", i + 1).alias("w2"), F.element_at("l", i + 2).alias("w3"))
-    return rows.select(*key, F.inline(F.transform(F.sequence(F.lit(1), F.size("l") - 2), cell)))
+    return rows.select(*key, F.inline_outer(F.transform(F.sequence(F.lit(1), F.size("l") - 2), cell)))
 
 
 class TrigramModel:

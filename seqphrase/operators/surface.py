@@ -34,7 +34,7 @@ def ngrams(words: Column, n: int) -> Column:
 def ngram_counts(corpus: DataFrame, n: int, by: list[str] | None = None) -> DataFrame:
     """Counts of n adjacent words within a row: by..., w1..wn, cnt. Counted in the tasks before the shuffle."""
     by = by or []
-    rows = corpus.select(*by, F.explode(ngrams(F.col("words"), n)).alias("g"))
+    rows = corpus.select(*by, F.explode_outer(ngrams(F.col("words"), n)).alias("g")).where("g is not null")  # outer: no inferred filter that tokenises twice
     return rows.groupBy(*by, *[F.get("g", F.lit(i)).alias(f"w{i + 1}") for i in range(n)]).agg(F.count(F.lit(1)).alias("cnt"))
 
 

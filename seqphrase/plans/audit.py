@@ -35,7 +35,7 @@ SELECT lang, w1, w2, cnt FROM bi WHERE concat(w1, w2) IN (SELECT word FROM lx) A
 def always_split_lexicon_words(spark, sf_dir):
     """The lexicon is that of all languages; a pair counts where its own language never writes it as one."""
     corpus = surface.surface_corpus(spark, sf_dir)
-    lexicon = corpus.select(F.explode("words").alias("word")).distinct()
+    lexicon = corpus.select(F.explode_outer("words").alias("word")).distinct()
     return audit.always_split(corpus, lexicon, ["lang"])
 
 
@@ -53,7 +53,7 @@ def lexicon_reconcile(spark, sf_dir):
 @query(f"""WITH {T_SQL}, ws AS (SELECT DISTINCT lang, w FROM w WHERE length(w) >= 5), e AS (SELECT lang, w, left(w, 2) AS edge, 'prefix' AS side FROM ws UNION ALL SELECT lang, w, right(w, 2), 'suffix' FROM ws)
 SELECT lang, edge, side, count(*) AS n_words FROM e GROUP BY ALL HAVING count(*) >= 20""")
 def affix_candidates(spark, sf_dir):
-    words = surface.surface_corpus(spark, sf_dir).select("lang", F.explode("words").alias("word")).distinct()
+    words = surface.surface_corpus(spark, sf_dir).select("lang", F.explode_outer("words").alias("word")).distinct()
     return audit.affix_candidates(words, ["lang"], least=20)
 
 
@@ -62,9 +62,9 @@ r AS (SELECT form, string_agg(DISTINCT reading, ' | ' ORDER BY reading) AS readi
 def ambiguity_report(spark, sf_dir):
     """Word forms with several readings, as one word or as two."""
     words = grammar.layers(grammar.grammar_corpus(spark, sf_dir)).select("words")
-    single = words.select(F.explode("words").alias("t")).select(F.col("t.form").alias("form"), F.col("t.pos").alias("reading"), F.lit(True).alias("whole")).distinct()
+    single = words.select(F.explode_outer("words").alias("t")).select(F.col("t.form").alias("form"), F.col("t.pos").alias("reading"), F.lit(True).alias("whole")).distinct()
     show = lambda t: F.concat(t["form"], F.lit("/"), t["pos"])
-    pairs = words.select(F.explode(F.transform(F.sequence(F.lit(1), F.size("words") - 1), lambda i: F.struct(F.concat(F.element_at("words", i)["form"], F.element_at("words", i + 1)["form"]).alias("form"), F.concat_ws(" ", show(F.element_at("words", i)), show(F.element_at("words", i + 1))).alias("reading")))).alias("p"))
+    pairs = words.select(F.explode_outer(F.transform(F.sequence(F.lit(1), F.size("words") - 1), lambda i: F.struct(F.concat(F.element_at("words", i)["form"], F.element_at("words", i + 1)["form"]).alias("form"), F.concat_ws(" ", show(F.element_at("words", i)), show(F.element_at("words", i + 1))).alias("reading")))).alias("p"))
     both = single.unionByName(pairs.select("p.form", "p.reading", F.lit(False).alias("whole")).distinct())
     grouped = both.groupBy("form").agg(F.array_sort(F.collect_set("reading")).alias("r"), F.max("whole").alias("whole"))
     return grouped.where("whole and size(r) > 1").select("form", F.array_join("r", " | ").alias("readings"), F.size("r").cast("bigint").alias("n"))

@@ -44,7 +44,7 @@ def _through_tags(spark, sf_dir, scheme):
     rows = grammar.layers(corpus(spark, sf_dir))
     tags = codecs.spans_to_iob(F.col("base"), F.size("tokens"), scheme)
     back = rows.select("sent_id", tags.alias("tags")).withColumn("spans", codecs.iob_to_spans(F.col("tags")))
-    return back.select("sent_id", F.inline("spans"))
+    return back.select("sent_id", F.inline_outer("spans"))
 
 
 @query(f"WITH {G_SQL}, {_SPAN_ROWS} SELECT * FROM sp")
@@ -61,14 +61,14 @@ def iobes_spans(spark, sf_dir):
 @query(f"WITH {G_SQL}, {_SPAN_ROWS} SELECT CASE WHEN type IN ('ADVP', 'XDE') THEN 'XP' ELSE type END AS type, count(*) AS cnt FROM sp GROUP BY 1")
 def merge_xp(spark, sf_dir):
     rows = grammar.layers(corpus(spark, sf_dir))
-    return rows.select(F.explode(codecs.merge_xp(F.col("base"))).alias("s")).groupBy(F.col("s.type").alias("type")).agg(F.count(F.lit(1)).alias("cnt"))
+    return rows.select(F.explode_outer(codecs.merge_xp(F.col("base"))).alias("s")).groupBy(F.col("s.type").alias("type")).agg(F.count(F.lit(1)).alias("cnt"))
 
 
 @query(f"""WITH {G_SQL}, sp AS (SELECT sent_id, split_part(x, ':', 1) AS type, split_part(x, ':', 2)::INTEGER AS start, split_part(x, ':', 3)::INTEGER AS "end" FROM (SELECT sent_id, unnest(string_split(full_str, ' ')) AS x FROM g))
 SELECT * FROM sp a WHERE NOT EXISTS (SELECT 1 FROM sp b WHERE a.sent_id = b.sent_id AND a.start <= b.start AND b."end" <= a."end" AND b."end" - b.start < a."end" - a.start)""")
 def base_spans(spark, sf_dir):
     """Innermost spans of the full brackets; they equal the base layer."""
-    return grammar.layers(corpus(spark, sf_dir)).select("sent_id", F.inline(codecs.base_spans(F.col("full"))))
+    return grammar.layers(corpus(spark, sf_dir)).select("sent_id", F.inline_outer(codecs.base_spans(F.col("full"))))
 
 
 @query(f"WITH {GTOK4_SQL} SELECT pos, {_COARSE} AS coarse, count(*) AS cnt FROM g4 GROUP BY ALL")
@@ -107,7 +107,7 @@ def dm_rule_counts(spark, sf_dir):
 
 @query(f"""WITH {G_SQL} SELECT left(split_part(tokens_str, ' ', 5), 4) AS word, count(*) AS cnt FROM g WHERE frame = 7 GROUP BY 1""")
 def char_patterns(spark, sf_dir):
-    rows = constructed(spark, sf_dir).select(F.explode("tokens").alias("t")).where((F.length("t.form") == 4) & (F.col("t.pos") == "VH") & (F.size("t.parts") > 0))
+    rows = constructed(spark, sf_dir).select(F.explode_outer("tokens").alias("t")).where((F.length("t.form") == 4) & (F.col("t.pos") == "VH") & (F.size("t.parts") > 0))
     return rows.groupBy(F.col("t.form").alias("word")).agg(F.count(F.lit(1)).alias("cnt"))
 
 

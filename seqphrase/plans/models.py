@@ -68,14 +68,16 @@ def char_items(df: DataFrame, words: dict[str, str], text: str, keep: list[str])
             found = [lexicon.cover(t or "", entries, longest) for t in b.column(at[text]).to_pylist()]
             wl = pa.array([[str(n) for n, _ in f] for f in found], pa.list_(pa.string()))
             wt = pa.array([[lexicon.position_tag(n, i - s) if n else "X" for i, (n, s) in enumerate(f)] for f in found], pa.list_(pa.string()))
-            yield pa.RecordBatch.from_arrays([*[b.column(at[k]) for k in keep], b.column(at[text]), wl, wt], names=[*keep, "__text", "__wl", "__wt"])
+            rads = [chars.radicals(t or "") for t in b.column(at[text]).to_pylist()]
+            rad = pa.array([[str(r) for r in x] for x in rads], pa.list_(pa.string()))
+            same = pa.array([["1" if i and r and r == x[i - 1] else "0" for i, r in enumerate(x)] for x in rads], pa.list_(pa.string()))
+            yield pa.RecordBatch.from_arrays([*[b.column(at[k]) for k in keep], b.column(at[text]), wl, wt, rad, same], names=[*keep, "__text", "__wl", "__wt", "__r", "__s"])
 
     kinds = "".join(f"`{k}` {df.schema[k].dataType.simpleString()}, " for k in keep)
-    covered = df.select(*keep, F.col(text)).mapInArrow(run, kinds + "__text string, __wl array<string>, __wt array<string>")
-    cs = covered.withColumn("__c", chars.characters(F.col("__text"))).withColumn("__r", F.transform("__c", chars.radical_id))
-    zipped = F.arrays_zip(F.col("__c").alias("c"), F.col("__r").alias("r"), chars.same_radical(F.col("__r")).alias("s"), F.col("__wl").alias("wl"), F.col("__wt").alias("wt"))
-    item = lambda x: F.struct(x["c"].alias("c"), x["r"].cast("string").alias("b"), flag(x["s"]).alias("sb"), x["wl"].alias("wl"), x["wt"].alias("wt"), flag(chars.is_digit(x["c"], numerals=True)).alias("d"), flag(chars.is_punct(x["c"])).alias("pm"))
-    return cs.select(*keep, F.transform(zipped, item).alias("items"))
+    covered = df.select(*keep, F.col(text)).mapInArrow(run, kinds + "__text string, __wl array<string>, __wt array<string>, __r array<string>, __s array<string>")
+    zipped = F.arrays_zip(chars.characters(F.col("__text")).alias("c"), F.col("__r").alias("r"), F.col("__s").alias("s"), F.col("__wl").alias("wl"), F.col("__wt").alias("wt"))
+    item = lambda x: F.struct(x["c"].alias("c"), x["r"].alias("b"), x["s"].alias("sb"), x["wl"].alias("wl"), x["wt"].alias("wt"), flag(chars.is_digit(x["c"], numerals=True)).alias("d"), flag(chars.is_punct(x["c"])).alias("pm"))
+    return covered.select(*keep, F.transform(zipped, item).alias("items"))
 
 
 def word_items(df: DataFrame, words: dict[str, str], forms: str, keep: list[str]) -> DataFrame:
@@ -134,7 +136,7 @@ def numbered(tags, labels: list[str]):
 
 
 def tag_labels(spark, sf_dir) -> list[str]:
-    rows = gold(spark, sf_dir).where("split = 'train'").select(F.explode(F.array_distinct("words.pos")).alias("t")).distinct()
+    rows = gold(spark, sf_dir).where("split = 'train'").select(F.explode_outer(F.array_distinct("words.pos")).alias("t")).distinct()
     return kept(spark, sf_dir, "tags", lambda: sorted(r["t"] for r in rows.collect()))  # the tag set
 
 
@@ -248,7 +250,7 @@ def crf_bracket_report(spark, sf_dir):
 @query()
 def crf_nbest(spark, sf_dir):
     found = segment_model(spark, sf_dir).nbest(segment_rows(spark, sf_dir), ["sent_id"], N_BEST)
-    return found.select("sent_id", F.inline("nbest")).select("sent_id", "rank", "score", "loglik")
+    return found.select("sent_id", F.inline_outer("nbest")).select("sent_id", "rank", "score", "loglik")
 
 
 @query()
@@ -267,7 +269,7 @@ def candidates(spark, sf_dir, n: int, split: str | None = None) -> DataFrame:
     """sent_id, split, gold, gold_pos, candidates: N segmentations, each with its best tags and the sum of both log-likelihoods."""
     rows = segment_rows(spark, sf_dir).where(F.col("split") == split) if split else segment_rows(spark, sf_dir)
     found = segment_model(spark, sf_dir).nbest(rows, ["sent_id", "split", "gold"], n)
-    each = found.withColumn("plain", F.array_join("gold", "")).select("sent_id", "split", "gold", "plain", F.inline("nbest"))
+    each = found.withColumn("plain", F.array_join("gold", "")).select("sent_id", "split", "gold", "plain", F.inline_outer("nbest"))
     worded = each.select("sent_id", "split", "gold", "rank", F.col("loglik").alias("seg"), words_of().alias("forms"))
     tagged = tag_model(spark, sf_dir).nbest(with_ids(word_items(worded.withColumn("w", F.col("forms")), _system(spark, sf_dir), "w", ["sent_id", "split", "gold", "rank", "seg", "forms"]), templates.TAG), ["sent_id", "split", "gold", "rank", "seg", "forms"], 1)
     best = F.element_at("nbest", 1)
@@ -397,7 +399,7 @@ def parse_given_words(spark, sf_dir):
     """Words are given: candidates of tagging and compounds, the closest to the given words is kept, then chunked."""
     rows = tag_rows(spark, sf_dir)
     words = gold(spark, sf_dir).select("sent_id", F.col("words.form").alias("forms"))
-    best = tag_model(spark, sf_dir).nbest(rows.join(words, "sent_id"), ["sent_id", "forms"], 3).select("sent_id", "forms", F.inline("nbest"))
+    best = tag_model(spark, sf_dir).nbest(rows.join(words, "sent_id"), ["sent_id", "forms"], 3).select("sent_id", "forms", F.inline_outer("nbest"))
     built = compound.build_compounds(best.withColumn("words", pairs("forms", "tags")), compound.REDUPLICATED, keep=["sent_id", "forms", "rank", "loglik", "tags"])
     cands = built.groupBy("sent_id").agg(F.first("forms").alias("given"), F.array_sort(F.collect_list(F.struct((2 * F.col("rank") - 1).alias("rank"), F.col("loglik").alias("score"), F.col("tokens.form").alias("words"), F.transform("tokens", lambda t: F.struct(t["form"].alias("form"), t["pos"].alias("pos"))).alias("tagged")))).alias("merged"), F.array_sort(F.collect_list(F.struct((2 * F.col("rank")).alias("rank"), F.col("loglik").alias("score"), F.col("forms").alias("words"), pairs("forms", "tags").alias("tagged")))).alias("plain"))
     both = cands.select("sent_id", "given", F.concat("merged", "plain").alias("candidates"))
