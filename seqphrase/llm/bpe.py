@@ -30,13 +30,13 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from seqphrase.llm.common import batch_of, ddl_type, text_or_empty
+from seqphrase.llm.common import batch_of, ddl_type, text_or_empty, trimmed
 
 SPACE, LETTER, NUMBER, OTHER = 0, 1, 2, 3
 NEVER = np.int64(1) << 40
 LANE_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 #: Code points handled together, and words remembered between batches: both bound a worker's memory.
-SLICE_CHARS, CACHE_WORDS, LONG_WORD = 1_000_000, 600_000, 40
+SLICE_CHARS, CACHE_WORDS, LONG_WORD = 500_000, 400_000, 40
 
 
 def byte_characters() -> dict[str, int]:
@@ -131,9 +131,34 @@ class Vocabulary:
                 node = nxt
             accept[node] = i
         self.accept = np.array(accept, np.int32)
-        self.step = np.zeros((len(accept), 257), np.int32)
         at = np.array(list(children), np.int64)
-        self.step[at[:, 0], at[:, 1]] = list(children.values())
+        bits = int(len(at) * 4).bit_length()
+        self._edge_shift = np.uint64(64 - bits)
+        self._edge_key = np.full((1 << bits) + 64, -1, np.int64)
+        self._edge_to = np.zeros(len(self._edge_key), np.int32)  # 0: no such edge
+        keys = at[:, 0] * 257 + at[:, 1]
+        for key, slot, to in zip(keys.tolist(), self._edge_slot(keys).tolist(), children.values()):
+            while self._edge_key[slot] >= 0:
+                slot += 1
+            self._edge_key[slot], self._edge_to[slot] = key, to
+
+    def _edge_slot(self, key: np.ndarray) -> np.ndarray:
+        return ((key.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> self._edge_shift).astype(np.int64)
+
+    def step(self, node: np.ndarray, symbol: np.ndarray) -> np.ndarray:
+        """Next trie node of each pair, 0 where there is none."""
+        key = node * 257 + symbol
+        slot = self._edge_slot(key)
+        held = self._edge_key[slot]
+        out = np.where(held == key, self._edge_to[slot], 0).astype(np.int64)
+        off = np.flatnonzero((held != key) & (held >= 0))
+        while off.size:
+            slot[off] += 1
+            held = self._edge_key[slot[off]]
+            hit = held == key[off]
+            out[off[hit]] = self._edge_to[slot[off[hit]]]
+            off = off[~hit & (held >= 0)]
+        return out
 
     def _hash_pairs(self) -> None:
         """Open addressing over (left, right) pairs, so that ranks of many pairs are looked up at once."""
@@ -280,7 +305,7 @@ class Vocabulary:
         best, reach = np.full(len(sym), -1, np.int64), np.zeros(len(sym), np.int64)
         at, node, depth = np.arange(len(sym)), np.zeros(len(sym), np.int64), 0
         while at.size:
-            node = self.step[node, sym[at + depth]]
+            node = self.step(node, sym[at + depth])
             live = node > 0
             at, node, depth = at[live], node[live], depth + 1
             token = self.accept[node]
@@ -498,10 +523,10 @@ def encode(docs: DataFrame, vocab_path: str, id_col: str = "doc_id", text_col: s
                 yield pa.RecordBatch.from_arrays([keys.slice(lo, hi - lo), *part.columns], names=[batch.schema.names[0], *schema.names])
 
     out = f"`{id_col}` {ddl_type(docs, id_col)}, n_tokens bigint, ids binary" + ", decoded string" * with_decoded
-    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(run, out)
+    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(trimmed(run), out)
 
 
-def byte_slices(texts: pa.Array, most: int = 8_000_000):
+def byte_slices(texts: pa.Array, most: int = 4_000_000):
     """Row ranges of about ``most`` bytes of text, so that a batch of long rows stays small."""
     sizes = np.asarray(pa.compute.binary_length(texts).to_numpy(zero_copy_only=False), np.int64)
     lo, held = 0, 0

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import sys
 import tempfile
 import uuid
 
@@ -37,11 +39,44 @@ def stage_table(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def trimmed(run):
+    """Wraps a function over batches: at the end of a task, memory that it freed goes back to the system.
+
+    Workers outlive their tasks; without this they sit on the largest amount they ever held.
+    """
+
+    def inner(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            if sys.platform == "linux":
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return inner
+
+
 def text_or_empty(name: str):
     """A null text counts as the empty text."""
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
 
 
+def heaviest(df: DataFrame, count: str, most: int) -> DataFrame:
+    """Rows with the highest counts, at most ``most`` of them: all above a cut taken from a histogram of log counts.
+
+    Only the histogram, some hundred rows at any size of input, comes to the driver to find the cut;
+    rows of the bucket that would pass ``most`` are left out together, so ties need no order.
+    """
+    bucket = F.floor(F.log2(F.col(count)) * 16)
+    room, cut = most, None
+    for r in sorted(df.groupBy(bucket.alias("b")).agg(F.count(F.lit(1)).alias("n")).collect(), key=lambda r: -r["b"]):
+        room -= r["n"]
+        if room < 0:
+            break
+        cut = r["b"]
+    return df.where(bucket >= cut) if cut is not None else df.limit(0)
+
+
 def ddl_type(df: DataFrame, name: str) -> str:
     return df.schema[name].dataType.simpleString()
 

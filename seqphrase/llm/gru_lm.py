@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from seqphrase.llm.bpe import byte_slices
-from seqphrase.llm.common import ddl_type, stage_table, text_or_empty
+from seqphrase.llm.common import ddl_type, heaviest, stage_table, text_or_empty, trimmed
 
 HEAD, VOCABULARY, CLASSES, RARE_KINDS = 65_536, 2_048, 48, 16
 #: Counter entries before a task hands on its counts, and tokens scored together.
@@ -70,7 +70,7 @@ def word_counts(texts: DataFrame) -> DataFrame:
     def listed(held):
         return pa.RecordBatch.from_arrays([pa.array(list(held), pa.binary()).cast(pa.string()), pa.array(list(held.values()), pa.int64())], names=["word", "c"])
 
-    return texts.mapInArrow(run, "word string, c bigint").groupBy("word").agg(F.sum("c").alias("c"))
+    return texts.mapInArrow(trimmed(run), "word string, c bigint").groupBy("word").agg(F.sum("c").alias("c"))
 
 
 def sigmoid(x):
@@ -282,7 +282,8 @@ def build(docs: DataFrame, in_training: Column, text_col: str = "text", head: in
     counts = stage_table(word_counts(texts), "counts")
     sums = counts.where("word <> ''").groupBy(rare_kind_sql(F.col("word")).alias("kind")).agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("v")).collect()  # RARE_KINDS rows
     ends = counts.where("word = ''").agg(F.sum("c")).first()[0] or 0
-    top = [(r["word"].encode(), r["c"]) for r in counts.orderBy(F.desc("c"), "word").limit(head).collect()]  # at most `head` rows
+    top = [(r["word"].encode(), r["c"]) for r in heaviest(counts, "c", head).collect()]  # at most `head` rows
+    top.sort(key=lambda x: (-x[1], x[0]))
     lexicon = Lexicon(top, ends + sum(r["n"] for r in sums), (ends > 0) + sum(r["v"] for r in sums), {r["kind"]: (r["n"], r["v"]) for r in sums}, vocabulary)
     model = GatedModel(lexicon.tokens)
     if lexicon.total:
@@ -331,7 +332,7 @@ def score(docs: DataFrame, counts: DataFrame, lexicon: Lexicon, model: GatedMode
             yield finish()
 
     given = docs.select(F.col(id_col), text_or_empty(text_col).alias("__text"))
-    read = stage_table(given.mapInArrow(run, f"`{id_col}` {ddl_type(docs, id_col)}, __row bigint, n_tokens bigint, known bigint, base double, lm double, tail array<string>"), "read")
+    read = stage_table(given.mapInArrow(trimmed(run), f"`{id_col}` {ddl_type(docs, id_col)}, __row bigint, n_tokens bigint, known bigint, base double, lm double, tail array<string>"), "read")
     asked = read.select("__row", F.explode("tail").alias("word"))
     answer = asked.join(counts, "word", "left").groupBy("__row").agg(F.sum(F.log10(F.coalesce("c", F.lit(0)) + 1)).alias("__log"), F.count("c").alias("__known"))
     whole = read.drop("tail").join(answer, "__row", "left")

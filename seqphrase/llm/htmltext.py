@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from seqphrase.llm.common import ddl_type
+from seqphrase.llm.common import ddl_type, trimmed
 
 # Fixed values of HTML: elements without end tag, with unparsed content, and that break a line of text.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -191,7 +191,7 @@ def host_votes(pages: DataFrame, url_col: str = "url", html_col: str = "html") -
         return pa.RecordBatch.from_arrays([pa.array([k[0] for k in held], pa.string()), pa.array([k[1] for k in held], pa.string()), pa.array([v[0] for v in held.values()], pa.float64()), pa.array([v[1] for v in held.values()], pa.int64())], names=["host", "path", "score", "pages"])
 
     given = pages.select(host_of(url_col).alias("host"), F.coalesce(F.col(html_col), F.lit("")).alias("html"))
-    return given.mapInArrow(run, "host string, path string, score double, pages bigint").groupBy("host", "path").agg(F.sum("score").alias("score"), F.sum("pages").alias("pages"))
+    return given.mapInArrow(trimmed(run), "host string, path string, score double, pages bigint").groupBy("host", "path").agg(F.sum("score").alias("score"), F.sum("pages").alias("pages"))
 
 
 def winning_paths(summed: DataFrame) -> DataFrame:
@@ -212,4 +212,4 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
             text = [main_text(page, path) for page, path in zip(b.column(2).to_pylist(), b.column(3).to_pylist())]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(text, pa.string()), pa.array(map(len, text), pa.int64())], names=[id_col, url_col, "text", "n_chars"])
 
-    return joined.mapInArrow(run, f"`{id_col}` {ddl_type(pages, id_col)}, `{url_col}` {ddl_type(pages, url_col)}, text string, n_chars bigint")
+    return joined.mapInArrow(trimmed(run), f"`{id_col}` {ddl_type(pages, id_col)}, `{url_col}` {ddl_type(pages, url_col)}, text string, n_chars bigint")

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from seqphrase.llm.bpe import byte_slices, vocabulary
-from seqphrase.llm.common import batch_of, ddl_type, stage_table, text_or_empty
+from seqphrase.llm.common import batch_of, ddl_type, stage_table, text_or_empty, trimmed
 
 
 def plan_best_fit(histogram: dict[int, int], capacity: int) -> list[tuple[int, int, int, int, int, int]]:
@@ -95,7 +95,7 @@ def token_pieces(docs: DataFrame, vocab_path: str, capacity: int = 2048, end_id:
                 yield pa.RecordBatch.from_arrays([keys, *part.columns], names=[batch.schema.names[0], *schema.names])
 
     out = f"`{id_col}` {ddl_type(docs, id_col)}, piece int, start bigint, length bigint, ids_crc32 bigint, block bigint, local_rank bigint" + ", ids binary" * with_ids
-    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(run, out)
+    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(trimmed(run), out)
 
 
 def pack(pieces: DataFrame, capacity: int = 2048) -> DataFrame:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from seqphrase.llm.bpe import byte_slices
-from seqphrase.llm.common import ddl_type, text_or_empty
+from seqphrase.llm.common import ddl_type, text_or_empty, trimmed
 
 PASSAGE_WORDS = 48
 LOWER, UPPER, DIGIT, SHOUT, PIPE, SYMBOL, STOP, PUNCT, WIDE, BREAK, BLANK = range(11)
@@ -164,7 +164,8 @@ class ConstantModel:
 def train(docs: DataFrame, labels: DataFrame, sample_docs: int = 4000, label_col: str = "quality", id_col: str = "doc_id", text_col: str = "text"):
     """Learn from at most ``sample_docs`` labelled documents, picked by a hash of the id."""
     known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(id_col).agg(F.max(label_col).alias("__y"))
-    picked = known.orderBy(F.xxhash64(id_col), id_col).limit(sample_docs)  # ids and labels only, bounded by the parameter
+    share = min(1.0, sample_docs / max(1, known.count()))
+    picked = known.where(F.pmod(F.xxhash64(id_col), F.lit(1 << 20)) < int(share * (1 << 20))).limit(sample_docs)  # ids and labels only, bounded by the parameter
     bound = docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).join(F.broadcast(picked), id_col).select("__text", "__y")
 
     def describe(batches):
@@ -174,7 +175,7 @@ def train(docs: DataFrame, labels: DataFrame, sample_docs: int = 4000, label_col
                 parts = np.split(x, first[1:])
                 yield pa.RecordBatch.from_arrays([pa.array([p.astype("<f4").tobytes() for p in parts], pa.binary()), b.column(1).slice(lo, hi - lo).cast(pa.int32())], names=["x", "y"])
 
-    rows = bound.mapInArrow(describe, "x binary, y int").toArrow()
+    rows = bound.mapInArrow(trimmed(describe), "x binary, y int").toArrow()
     y = np.array(rows["y"].to_pylist(), np.float64)
     if len(np.unique(y)) < 2:
         return ConstantModel(float(y.mean()) if len(y) else 0.5)
@@ -198,4 +199,4 @@ def score(docs: DataFrame, model, id_col: str = "doc_id", text_col: str = "text"
                 yield pa.RecordBatch.from_arrays([part.column(i) for i in range(at)] + [pa.array(p, pa.float64())], names=[*kept, score_col])
 
     fields = ", ".join(f"`{c}` {ddl_type(docs, c)}" for c in kept)
-    return given.mapInArrow(run, f"{fields}, `{score_col}` double")
+    return given.mapInArrow(trimmed(run), f"{fields}, `{score_col}` double")
