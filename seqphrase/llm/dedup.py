@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from seqphrase.llm.common import ddl_type, stage_table, text_or_empty
+from seqphrase.llm.common import ddl_type, stage_table, text_or_empty, trimmed
 
 #: Fingerprints in one slice, about: bounds what one merging task holds.
 SLICE_ROWS = 1 << 18
@@ -98,7 +98,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             sha = [hashlib.sha256(normalised(t)).digest() for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), first_bits(sha), pa.array(sha, pa.binary())], names=[batch.schema.names[0], "fp", "sha"])
 
-    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(run, f"`{id_col}` {ddl_type(docs, id_col)}, fp bigint, sha binary")
+    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(trimmed(run), f"`{id_col}` {ddl_type(docs, id_col)}, fp bigint, sha binary")
 
 
 def first_bits(sha: list[bytes]) -> pa.Array:
@@ -119,7 +119,7 @@ def distinct_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             cols = [first_bits(sha), pa.array(sha, pa.binary()), pa.array(list(held), pa.binary()), pa.array([v[0] for v in held.values()], batch.schema.field(0).type), pa.array([v[1] for v in held.values()], pa.int64())]
             yield pa.RecordBatch.from_arrays(cols, names=["fp", "sha", "norm", "keep", "n"])
 
-    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(run, f"fp bigint, sha binary, norm binary, keep {ddl_type(docs, id_col)}, n bigint")
+    return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(trimmed(run), f"fp bigint, sha binary, norm binary, keep {ddl_type(docs, id_col)}, n bigint")
 
 
 def repeated_fingerprints(marks: DataFrame, rows: int) -> DataFrame:
