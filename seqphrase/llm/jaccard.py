@@ -8,9 +8,12 @@
 3. Round one tries each group's members against its first one. A parity bitmap of the class,
    as wide as its size band needs, bounds the overlap from above: bits that differ count
    elements that differ. Pairs within the bound are decided by intersecting sorted arrays.
-4. Round two takes the groups whose members are still in different components, cuts them into
-   tiles, and compares members across components under the same bound, by size band. No group
-   emits all its pairs: within a component no further pair can change the result.
+4. Later rounds take the groups whose members are still in different components, cut them into
+   tiles, and compare members across components under the same bound, by size band. A member
+   first names its few most promising partners in each other component; groups that have more
+   come again with sixty-four times as many, after the links found have joined components. No group
+   emits all its pairs: within a component no further pair can change the result, and the rounds
+   end only when no pair of different components is left untried.
 
 Nulls: a null text is empty; texts without words have no shingles and are linked with nothing, their
 component is their own id. A null id takes part in links but names a component only if no other
@@ -27,11 +30,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from seqphrase.llm.bpe import byte_slices
-from seqphrase.llm.common import ddl_type, stage_table, text_or_empty
+from seqphrase.llm.common import ddl_type, heaviest, stage_table, text_or_empty, trimmed
 
 #: Most shingles put last in the order (a broadcast of this bound), local count that reports one,
 #: postings a bucket, members a tile, shingles a task counts together.
-HEAVY, HEAVY_LOCAL, BUCKET_ROWS, TILE_ROWS, COUNTED = 65_536, 3, 1 << 19, 2048, 4_000_000
+HEAVY, HEAVY_LOCAL, BUCKET_ROWS, TILE_ROWS, COUNTED = 65_536, 3, 1 << 19, 2048, 1_500_000
+#: Partners that a member names in each other component in the first of the later rounds.
+FIRST_PARTNERS = 16
 U = np.uint64
 TURN = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], U)
 
@@ -108,19 +113,25 @@ def least_overlap(a, b, percent: int):
     return -(-percent * (a + b) // (100 + percent))
 
 
-def may_link(size_a, map_a: list[bytes], size_b, map_b: list[bytes], percent: int) -> np.ndarray:
-    """Pairs that the bit counts can't rule out: overlap <= (|a| + |b| - differing bits) / 2."""
+def overlap_bound(size_a, map_a: list[bytes], size_b, map_b: list[bytes], percent: int) -> np.ndarray:
+    """Most elements that pairs can share, from bit counts: (|a| + |b| - differing bits) / 2; -1 where that can't make a link."""
     size_a, size_b = np.asarray(size_a, np.int64), np.asarray(size_b, np.int64)
-    ok = 100 * np.minimum(size_a, size_b) >= percent * np.maximum(size_a, size_b)
+    near = 100 * np.minimum(size_a, size_b) >= percent * np.maximum(size_a, size_b)
+    bound = np.full(len(size_a), -1, np.int64)
     width = np.array([(len(x), len(y)) for x, y in zip(map_a, map_b)]).reshape(-1, 2)
-    for wa, wb in np.unique(width[ok], axis=0):
-        rows = np.flatnonzero(ok & (width[:, 0] == wa) & (width[:, 1] == wb))
+    for wa, wb in np.unique(width[near], axis=0):
+        rows = np.flatnonzero(near & (width[:, 0] == wa) & (width[:, 1] == wb))
         low = min(wa, wb)
         x = fold(np.frombuffer(b"".join(map_a[i] for i in rows), np.uint8).reshape(len(rows), wa), low)
         y = fold(np.frombuffer(b"".join(map_b[i] for i in rows), np.uint8).reshape(len(rows), wb), low)
-        differ = np.bitwise_count(x ^ y).sum(1, dtype=np.int64)
-        ok[rows] = (size_a[rows] + size_b[rows] - differ) // 2 >= least_overlap(size_a[rows], size_b[rows], percent)
-    return ok
+        most = (size_a[rows] + size_b[rows] - np.bitwise_count(x ^ y).sum(1, dtype=np.int64)) // 2
+        bound[rows] = np.where(most >= least_overlap(size_a[rows], size_b[rows], percent), most, -1)
+    return bound
+
+
+def may_link(size_a, map_a: list[bytes], size_b, map_b: list[bytes], percent: int) -> np.ndarray:
+    """Pairs that the bit counts can't rule out."""
+    return overlap_bound(size_a, map_a, size_b, map_b, percent) >= 0
 
 
 def text_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -161,7 +172,7 @@ def members_and_heavy(docs: DataFrame, words: int, id_col: str, text_col: str) -
         value, n = value[n >= HEAVY_LOCAL].view(np.int64), n[n >= HEAVY_LOCAL]
         return record([np.ones(len(value), np.int32), pa.nulls(len(value), key_type), value, pa.nulls(len(value), pa.int64()), n, pa.nulls(len(value), pa.binary())], key_type)
 
-    return text_of(docs, id_col, text_col).mapInArrow(run, f"kind int, id {ddl_type(docs, id_col)}, ref bigint, more bigint, n bigint, bitmap binary")
+    return text_of(docs, id_col, text_col).mapInArrow(trimmed(run), f"kind int, id {ddl_type(docs, id_col)}, ref bigint, more bigint, n bigint, bitmap binary")
 
 
 def prefix(s: np.ndarray, heavy: np.ndarray, rank: np.ndarray, percent: int) -> np.ndarray:
@@ -219,7 +230,7 @@ def shared_groups(docs: DataFrame, heavy: np.ndarray, rank: np.ndarray, buckets:
         rows = [np.frombuffer(x, np.int64) for x in lists]
         return pa.table({"gid": pa.array([digest(r)[0] for r in rows], pa.int64()), "refs": pa.array(rows, pa.list_(pa.int64()))})
 
-    posted = docs.select(text_or_empty(text_col).alias("text")).mapInArrow(post, "bucket bigint, token binary, ref binary")
+    posted = docs.select(text_or_empty(text_col).alias("text")).mapInArrow(trimmed(post), "bucket bigint, token binary, ref binary")
     return posted.groupBy("bucket").applyInArrow(meet, "gid bigint, refs array<bigint>")
 
 
@@ -240,6 +251,15 @@ def components(links: DataFrame, label: str = "links") -> DataFrame:
         mark = now
 
 
+def absorbed(roots: DataFrame, links: DataFrame) -> DataFrame:
+    """Components after more links: only the roots that the new links touch are searched again."""
+    top = lambda x: roots.select(F.col("ref").alias(x), F.col("root").alias(f"r{x}"))
+    raised = links.join(top("a"), "a", "left").join(top("b"), "b", "left").select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))
+    up = components(raised)
+    moved = roots.join(up.select(F.col("ref").alias("root"), F.col("root").alias("top")), "root", "left").select("ref", F.coalesce("top", "root").alias("root"))
+    return stage_table(moved.unionByName(up), "roots")
+
+
 def bounded(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) that sizes and bit counts leave."""
     side = lambda x: classes.select(F.col("ref").alias(x), F.col("n").alias(f"n{x}"), F.col("bitmap").alias(f"m{x}"))
@@ -266,7 +286,7 @@ def exact_links(docs: DataFrame, pairs: DataFrame, classes: DataFrame, words: in
                 sets = [s for s in shingle_sets(b.column(1).slice(lo, hi - lo).to_pylist(), words) if len(s)]
                 yield pa.RecordBatch.from_arrays([pa.array([digest(s)[0] for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["ref", "elements"])
 
-    sets = stage_table(texts.mapInArrow(read, "ref bigint, elements binary").join(ends, "ref", "left_semi").dropDuplicates(["ref"]), "sets")
+    sets = stage_table(texts.mapInArrow(trimmed(read), "ref bigint, elements binary").join(ends, "ref", "left_semi").dropDuplicates(["ref"]), "sets")
 
     def decide(batches):
         for t in batches:
@@ -279,11 +299,15 @@ def exact_links(docs: DataFrame, pairs: DataFrame, classes: DataFrame, words: in
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     paired = pairs.join(sets.select(F.col("ref").alias("a"), F.col("elements").alias("x")), "a").join(sets.select(F.col("ref").alias("b"), F.col("elements").alias("y")), "b")
-    return paired.select("a", "b", "x", "y").mapInArrow(decide, "a bigint, b bigint")
+    return paired.select("a", "b", "x", "y").mapInArrow(trimmed(decide), "a bigint, b bigint")
+
 
+def cross_pairs(groups: DataFrame, classes: DataFrame, roots: DataFrame, percent: int, most: int) -> DataFrame:
+    """gid, a, b: pairs of different components in a group that the bound leaves.
 
-def cross_pairs(groups: DataFrame, classes: DataFrame, roots: DataFrame, percent: int) -> DataFrame:
-    """Pairs of different components in a group that no round has tried and the bound leaves."""
+    A member names at most ``most`` partners in each other component, those with the highest
+    bound; a row without a and b says that the group has more.
+    """
     shown = groups.select("gid", F.size("refs").alias("size"), F.element_at("refs", 1).alias("leader"), F.explode("refs").alias("ref")).where("size > 2")
     labelled = shown.join(roots, "ref", "left").withColumn("root", F.coalesce("root", "ref"))
     mixed = labelled.groupBy("gid").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("gid")
@@ -299,19 +323,30 @@ def cross_pairs(groups: DataFrame, classes: DataFrame, roots: DataFrame, percent
         n, ref, root, salt = n[order], ref[order], root[order], salt[order]
         maps = [t["bitmap"][int(i)].as_py() for i in order]
         apart = key[1].as_py() != key[2].as_py()
-        a, b = [], []
+        a, b, more = [], [], False
         for i in range(len(n) - 1):  # sorted by size: partners lie in one band above
             stop = int(np.searchsorted(n, 100 * n[i] // percent, side="right"))
             j = np.arange(i + 1, stop)
             j = j[(root[j] != root[i]) & ((salt[j] != salt[i]) | (not apart))]
-            if len(j):
-                j = j[may_link(np.full(len(j), n[i]), [maps[i]] * len(j), n[j], [maps[x] for x in j], percent)]
-                a.append(np.minimum(ref[i], ref[j]))
-                b.append(np.maximum(ref[i], ref[j]))
-        join = lambda x: np.concatenate(x) if x else np.empty(0, np.int64)
-        return pa.table({"a": join(a), "b": join(b)})
-
-    return tiled.select("gid", "s", "t", "ref", "root", "salt", "n", "bitmap").groupBy("gid", "s", "t").applyInArrow(compare, "a bigint, b bigint").distinct()
+            if not len(j):
+                continue
+            bound = overlap_bound(np.full(len(j), n[i]), [maps[i]] * len(j), n[j], [maps[x] for x in j], percent)
+            j, bound = j[bound >= 0], bound[bound >= 0]
+            if not len(j):
+                continue
+            best = np.lexsort((ref[j], -bound, root[j]))
+            j = j[best]
+            place = np.arange(len(j)) - np.searchsorted(root[j], root[j])
+            more |= bool((place >= most).any())
+            j = j[place < most]
+            a.append(np.minimum(ref[i], ref[j]))
+            b.append(np.maximum(ref[i], ref[j]))
+        gid = key[0].as_py()
+        left, right = (np.concatenate(x).tolist() if x else [] for x in (a, b))
+        ends = [None] * more
+        return pa.table({"gid": pa.array([gid] * (len(left) + more), pa.int64()), "a": pa.array(left + ends, pa.int64()), "b": pa.array(right + ends, pa.int64())})
+
+    return tiled.select("gid", "s", "t", "ref", "root", "salt", "n", "bitmap").groupBy("gid", "s", "t").applyInArrow(compare, "gid bigint, a bigint, b bigint")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -321,7 +356,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
     full = members.where("n > 0").groupBy("ref").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("bitmap").alias("bitmap"), F.min("more").alias("lo"), F.max("more").alias("hi"))
     sure = F.when(F.col("lo") == F.col("hi"), F.col("n")).otherwise(F.raise_error(F.lit("two sets share a 64-bit digest")).cast("bigint"))
     classes = stage_table(full.select("ref", "id", sure.alias("n"), "bitmap"), "classes")
-    top = read.where("kind = 1").groupBy("ref").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "ref").limit(HEAVY).collect()  # at most HEAVY rows
+    frequent = stage_table(read.where("kind = 1").groupBy("ref").agg(F.sum("n").alias("n")), "frequent")
+    top = sorted(heaviest(frequent, "n", HEAVY).collect(), key=lambda r: (-r["n"], r["ref"]))  # at most HEAVY rows
     heavy = np.array([r["ref"] for r in top], np.int64).view(U)
     rank = np.arange(len(heavy), 0, -1).astype(U)
     order = np.argsort(heavy)
@@ -332,10 +368,18 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
     tried = stage_table(bounded(stars, classes, percent), "stars")
     links = stage_table(exact_links(docs, tried, classes, words, percent, id_col, text_col), "links")
     roots = components(links)
-    rest = stage_table(cross_pairs(groups, classes, roots, percent), "rest")
-    if not rest.isEmpty():
-        links = links.unionByName(stage_table(exact_links(docs, rest, classes, words, percent, id_col, text_col), "links"))
-        roots = components(links)
+    most = FIRST_PARTNERS
+    while True:
+        found = stage_table(cross_pairs(groups, classes, roots, percent, most), "cross")
+        rest = stage_table(found.where("a is not null").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti"), "rest")
+        if not rest.isEmpty():
+            tried = tried.unionByName(rest)
+            roots = absorbed(roots, stage_table(exact_links(docs, rest, classes, words, percent, id_col, text_col), "links"))
+        more = found.where("a is null").select("gid").distinct()
+        if more.isEmpty():
+            break
+        groups = stage_table(groups.join(more, "gid", "left_semi"), "groups")  # the other groups have shown all their pairs
+        most *= 64
     named = members.join(roots, "ref", "left").select("id", "n", F.coalesce("root", "ref").alias("root"))
     least = named.where("root is not null").groupBy("root").agg(F.min("id").alias("least"))
     out = named.join(least, "root", "left")
