@@ -5,10 +5,12 @@ HEAD most frequent words, a fixed bound, travel to the tasks; all other words of
 answered by a join with the stored counts, so nothing that grows with the corpus is broadcast.
 
 *Model*: a GRU over the VOCABULARY most frequent words and RARE_KINDS kinds of other words (by
-letters, last character and length), learned in numpy by truncated backpropagation from at most
-``sample_docs`` documents and ``sample_tokens`` tokens. The next token is predicted as class, then
-member of the class; a rare word is its kind times its add-one share among the counted words of
-that kind, so that the probabilities of a text are proper. A text starts from the zero state,
+letters, last character and length), learned in numpy by truncated backpropagation. A warm start
+on the driver reads about ``sample_docs`` documents, drawn evenly; from there every
+task learns from all tokens of all its training documents, and the weights of the tasks, stored as
+a table, are averaged by their tokens. The next token is predicted as class, then member of the
+class; a rare word is its kind times its add-one share among the counted words of that kind, so
+that the probabilities of a text are proper. A text starts from the zero state,
 which is carried across windows to its end token: the score is of the complete document.
 
 Nulls: a null text is empty and is its end token alone; a null id counts as the empty text in
@@ -18,6 +20,7 @@ the window, not with the text. Without training rows every count is zero.
 
 from __future__ import annotations
 
+import copy
 from collections import Counter
 
 import numpy as np
@@ -32,6 +35,8 @@ from seqphrase.llm.common import ddl_type, heaviest, stage_table, text_or_empty,
 HEAD, VOCABULARY, CLASSES, RARE_KINDS = 65_536, 2_048, 48, 16
 #: Counter entries before a task hands on its counts, and tokens scored together.
 COUNTER_WORDS, GROUP_TOKENS, WINDOW, OUTPUT_ROWS = 500_000, 1_500_000, 64, 40_000
+#: Tokens of a task learned together, streams side by side, step size after the warm start; slices of the weights, and tasks that one group averages.
+BLOCK_TOKENS, STREAMS, LATER_RATE, SLICES, TASKS_A_GROUP = 1_000_000, 256, 0.003, 32, 64
 END = b""
 LAST_MARKS = frozenset(b".,;:!?|#$%&*\"')]}-")
 
@@ -105,8 +110,8 @@ class GatedModel:
         c = np.tanh(x[:, 2 * n :] + g * r[:, 2 * n :])
         return h + z * (c - h), (h, r, z, g, c)
 
-    def log_prob(self, h: np.ndarray, target: np.ndarray, grads: dict | None = None, scale: float = 1.0):
-        """Natural log probability of each target after state h; with ``grads`` also the gradient on h."""
+    def log_prob(self, h: np.ndarray, target: np.ndarray, grads: dict | None = None, scale: np.ndarray | None = None):
+        """Natural log probability of each target after state h; with ``grads`` also the gradient on h, each row times its ``scale``."""
         p, cls, member = self.p, target // self.members, target % self.members
         a = h @ p["wc"].T + p["bc"]
         a -= a.max(1, keepdims=True)
@@ -118,7 +123,7 @@ class GatedModel:
         if grads is not None:
             d = e / s[:, None]
             d[row, cls] -= 1
-            d *= scale
+            d *= scale[:, None]
             grads["wc"] += d.T @ h
             grads["bc"] += d.sum(0)
             dh = d @ p["wc"]
@@ -138,14 +143,14 @@ class GatedModel:
             if grads is not None:
                 d = e / s[:, None]
                 d[inner, member[rows]] -= 1
-                d *= scale
+                d *= scale[rows, None]
                 grads["wm"][k] += d.T @ hk
                 grads["bm"][k] += d.sum(0)
                 dh[rows] += d @ p["wm"][k]
         return out, dh
 
-    def window(self, h: np.ndarray, inputs: np.ndarray, targets: np.ndarray, fresh: np.ndarray):
-        """Loss, gradients and last state of a window (steps x streams); ``fresh`` resets a stream's state before a step."""
+    def window(self, h: np.ndarray, inputs: np.ndarray, targets: np.ndarray, fresh: np.ndarray, real: np.ndarray | None = None):
+        """Loss, gradients and last state of a window (steps x streams); ``fresh`` resets a stream's state before a step, targets that are not ``real`` are padding."""
         n, p, steps = self.hidden, self.p, len(inputs)
         grads = {k: np.zeros_like(v) for k, v in p.items()}
         kept, states = [], []
@@ -154,51 +159,75 @@ class GatedModel:
             h, memo = self.step(h, inputs[t])
             kept.append(memo)
             states.append(h)
-        flat = np.concatenate(states)
-        lp, dflat = self.log_prob(flat, targets.reshape(-1), grads, 1.0 / flat.shape[0])
+        weight = np.ones(targets.size, np.float32) if real is None else real.reshape(-1).astype(np.float32)
+        weight /= weight.sum()
+        lp, dflat = self.log_prob(np.concatenate(states), targets.reshape(-1), grads, weight)
         dstate, dh = dflat.reshape(steps, -1, n), np.zeros_like(h)
+        gates, recs = np.empty((2, steps, len(h), 3 * n), np.float32)
         for t in range(steps - 1, -1, -1):
             dh = dh + dstate[t]
             prev, r, z, g, c = kept[t]
-            dz, dc = dh * (c - prev), dh * z
-            da = dc * (1 - c * c)
-            dg = da * r[:, 2 * n :]
-            gate = np.concatenate([dz * z * (1 - z), dg * g * (1 - g), da], axis=1)
-            rec = gate.copy()
-            rec[:, 2 * n :] *= g
-            grads["u"] += prev.T @ rec
-            grads["b"] += gate.sum(0)
-            np.add.at(grads["e"], inputs[t], gate)
+            da = dh * z * (1 - c * c)
+            gate, rec = gates[t], recs[t]
+            gate[:, :n] = dh * (c - prev) * z * (1 - z)
+            gate[:, n : 2 * n] = da * r[:, 2 * n :] * g * (1 - g)
+            gate[:, 2 * n :] = da
+            rec[:, : 2 * n] = gate[:, : 2 * n]
+            rec[:, 2 * n :] = da * g
             dh = (dh * (1 - z) + rec @ p["u"].T) * ~fresh[t][:, None]
-        return -lp.mean(), grads, h
-
-    def fit(self, docs: list[np.ndarray], end: int, streams: int = 32, steps: int = 32, epochs: int = 3, rate: float = 0.01, clip: float = 1.0) -> GatedModel:
-        """Truncated backpropagation: windows of ``steps`` tokens, the state carried from one to the next."""
+        grads["u"] += np.concatenate([k[0] for k in kept]).T @ recs.reshape(-1, 3 * n)
+        gates = gates.reshape(-1, 3 * n)
+        grads["b"] += gates.sum(0)
+        token = inputs.reshape(-1)
+        order = np.argsort(token, kind="stable")
+        first = np.flatnonzero(np.diff(token[order], prepend=-1))
+        grads["e"][token[order[first]]] += np.add.reduceat(gates[order], first, axis=0)
+        return -(lp * weight).sum(), grads, h
+
+    def fit(self, docs: list[np.ndarray], end: int, streams: int = 32, steps: int = 32, epochs: int = 3, rate: float = 0.01, clip: float = 1.0, memory: dict | None = None) -> GatedModel:
+        """Truncated backpropagation: windows of ``steps`` tokens, the state carried from one to the next.
+
+        Every token is a target once an epoch: streams are padded to equal length, the last window may
+        be shorter. ``memory`` keeps the optimiser's moments from one call to the next.
+        """
         line = np.concatenate([np.append(d, end) for d in docs]) if docs else np.empty(0, np.int64)
-        streams = max(1, min(streams, len(line) // (2 * steps)))
-        if len(line) < 2 * steps:
+        if not len(line):
             return self
-        long = len(line) // streams
-        target = line[: long * streams].reshape(streams, long).T
+        streams = max(1, min(streams, len(line) // (2 * steps)))
+        long = -(-len(line) // streams)
+        real = (np.arange(long * streams) < len(line)).reshape(streams, long).T
+        target = np.append(line, np.full(long * streams - len(line), end)).reshape(streams, long).T
         given = np.concatenate([np.full((1, streams), end), target[:-1]])
         given[0, 1:] = target[-1, :-1]
-        moment = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in self.p.items()}
-        n = 0
+        memory = {} if memory is None else memory
+        moment = memory.setdefault("moment", {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in self.p.items()})
         for epoch in range(epochs):
             h = np.zeros((streams, self.hidden), np.float32)
-            for lo in range(0, long - steps + 1, steps):
+            for lo in range(0, long, steps):
                 x = given[lo : lo + steps]
-                _, grads, h = self.window(h, x, target[lo : lo + steps], x == end)
+                if not real[lo : lo + steps].any():
+                    break
+                _, grads, h = self.window(h, x, target[lo : lo + steps], x == end, real[lo : lo + steps])
                 norm = np.sqrt(sum(float((g * g).sum()) for g in grads.values()))
-                n += 1
+                n = memory["n"] = memory.get("n", 0) + 1
                 for k, g in grads.items():
-                    g = g * min(1.0, clip / (norm + 1e-12))
+                    g *= min(1.0, clip / (norm + 1e-12))
                     m, v = moment[k]
                     m += 0.1 * (g - m)
                     v += 0.001 * (g * g - v)
                     self.p[k] = self.p[k] - (rate * 0.5**epoch * (m / (1 - 0.9**n)) / (np.sqrt(v / (1 - 0.999**n)) + 1e-8)).astype(np.float32)
         return self
 
+    def flat(self) -> np.ndarray:
+        return np.concatenate([v.reshape(-1) for v in self.p.values()])
+
+    def with_flat(self, values: np.ndarray) -> GatedModel:
+        at = 0
+        for k, v in self.p.items():
+            self.p[k] = values[at : at + v.size].reshape(v.shape).astype(np.float32)
+            at += v.size
+        return self
+
     def score(self, docs: list[np.ndarray], end: int) -> np.ndarray:
         """Natural log probability of every complete document with its end token.
 
@@ -252,11 +281,12 @@ class Lexicon:
             i = self.id.get(w)
             lc = float(np.log10(c + 1))
             self.known[w] = (i, lc, 0.0) if i is not None else (len(model) + rare_kind(w), lc, lc - float(self.kind_mass[rare_kind(w)]))
+        self.token = {w: at[0] for w, at in self.known.items()}
         self.first_rare = len(model)
 
     def ids(self, words: list[bytes]) -> np.ndarray:
-        known = self.known
-        return np.array([known[w][0] if w in known else self.first_rare + rare_kind(w) for w in words], np.int64)
+        get = self.token.get
+        return np.array([i if (i := get(w)) is not None else self.first_rare + rare_kind(w) for w in words], np.int64)
 
     def read(self, words: list[bytes]) -> tuple[np.ndarray, float, float, list[bytes]]:
         """(token ids, sum of log10(c + 1) over head words, constant part of the score, words that the head lacks)."""
@@ -276,6 +306,44 @@ class Lexicon:
         return np.array(ids, np.int64), base, float(extra), tail
 
 
+def learn_everywhere(texts: DataFrame, lexicon: Lexicon, model: GatedModel) -> GatedModel:
+    """Every task goes on from ``model`` over all tokens of its texts; the mean of the tasks' weights, by tokens.
+
+    A task hands on its weights in SLICES rows; TASKS_A_GROUP tasks are averaged first, then the groups.
+    """
+    end = lexicon.id[END]
+
+    def run(batches):
+        mine, memory, block, held, tokens = copy.deepcopy(model), {}, [], 0, 0
+        for b in batches:
+            for lo, hi in byte_slices(b.column(0), 2_000_000):
+                for text in b.column(0).slice(lo, hi - lo).to_pylist():
+                    block.append(lexicon.ids(words_of(text)))
+                    held += len(block[-1]) + 1
+                    if held >= BLOCK_TOKENS:
+                        mine.fit(block, end, streams=STREAMS, epochs=1, rate=LATER_RATE, memory=memory)
+                        block, held, tokens = [], 0, tokens + held
+        mine.fit(block, end, streams=STREAMS, epochs=1, rate=LATER_RATE, memory=memory)
+        tokens += held
+        if tokens:
+            parts = [p.tobytes() for p in np.array_split(mine.flat(), SLICES)]
+            task = TaskContext.get().partitionId()
+            yield pa.RecordBatch.from_arrays([pa.array(range(SLICES), pa.int64()), pa.array([task] * SLICES, pa.int64()), pa.array([tokens] * SLICES, pa.int64()), pa.array(parts, pa.binary())], names=["slice", "task", "tokens", "weights"])
+
+    def mean(t):
+        order = np.argsort(t["task"].to_numpy(), kind="stable")
+        tokens, weights = t["tokens"].to_numpy(), t["weights"].to_pylist()
+        whole = sum(np.frombuffer(weights[i], np.float32).astype(np.float64) * (tokens[i] / tokens.sum()) for i in order)
+        return pa.table({"slice": t["slice"][:1], "task": [int(t["task"][int(order[0])].as_py())], "tokens": [int(tokens.sum())], "weights": pa.array([whole.astype(np.float32).tobytes()], pa.binary())})
+
+    kind = "slice bigint, task bigint, tokens bigint, weights binary"
+    stored = stage_table(texts.mapInArrow(trimmed(run), kind), "weights")
+    grouped = stored.groupBy("slice", F.floor(F.col("task") / TASKS_A_GROUP)).applyInArrow(lambda t: mean(t), kind)
+    rows = grouped.groupBy("slice").applyInArrow(lambda t: mean(t), kind).collect()  # SLICES rows, one model
+    rows.sort(key=lambda r: r["slice"])
+    return model.with_flat(np.concatenate([np.frombuffer(r["weights"], np.float32) for r in rows])) if rows else model
+
+
 def build(docs: DataFrame, in_training: Column, text_col: str = "text", head: int = HEAD, vocabulary: int = VOCABULARY, sample_docs: int = 400, sample_tokens: int = 250_000, epochs: int = 3):
     """(stored counts, lexicon, model) from the rows where ``in_training`` holds."""
     texts = docs.where(in_training).select(text_or_empty(text_col).alias("__text"))
@@ -289,13 +357,13 @@ def build(docs: DataFrame, in_training: Column, text_col: str = "text", head: in
     if lexicon.total:
         model.start_from(lexicon.model_counts)
         sample, held = [], 0
-        share = min(1.0, 3.0 * sample_docs / ends)
-        for r in texts.sample(fraction=share, seed=17).limit(sample_docs).collect():  # bounded by sample_docs
-            ids = lexicon.ids(words_of(r[0]))[: sample_tokens // 20]
+        drawn = texts.sample(fraction=min(1.0, sample_docs / ends), seed=17).collect()  # about sample_docs rows of all partitions; a warm start only
+        for i in np.random.default_rng(17).permutation(len(drawn)):
             if held < sample_tokens:
-                sample.append(ids)
-                held += len(ids) + 1
+                sample.append(lexicon.ids(words_of(drawn[i][0])))
+                held += len(sample[-1]) + 1
         model.fit(sample, lexicon.id[END], epochs=epochs)
+        model = learn_everywhere(texts, lexicon, model)
     return counts, lexicon, model
 
 

@@ -280,6 +280,34 @@ def test_language_model(spark):
     assert gru_lm.score(docs.limit(0), counts, lexicon, model).count() == 0
 
 
+def test_language_model_learns_from_all_documents_to_their_ends(spark):
+    from pyspark.sql import functions as F
+
+    first, second, third = ([f"{c}{i}" for i in range(8)] for c in "abc")
+    cycle = lambda words, n: " ".join(words[i % 8] for i in range(n))
+    # The table is ordered by source; one long document changes far behind its beginning.
+    texts = [cycle(first, 400)] * 500 + [cycle(second, 400)] * 500 + [cycle(first, 14_000) + " " + cycle(third, 400_000)]
+    docs = docs_of(spark, texts).coalesce(3)
+    counts, lexicon, model = gru_lm.build(docs, F.lit(True))
+    per_token = [model.score([lexicon.ids(gru_lm.words_of(cycle(w, 400)))], lexicon.id[b""])[0] / 401 for w in (first, second, third)]
+    assert min(per_token[:2]) > -0.5 and per_token[2] > -4, per_token  # unseen words cost about 9
+
+
+def test_language_model_gradient():
+    rng = np.random.default_rng(2)
+    model = gru_lm.GatedModel(13, hidden=4, classes=3)
+    model.p = {k: v.astype(np.float64) for k, v in model.p.items()}
+    x, y, fresh, real = rng.integers(0, 13, (6, 3)), rng.integers(0, 13, (6, 3)), rng.random((6, 3)) < 0.2, np.arange(18).reshape(6, 3) < 16
+    grads = model.window(np.zeros((3, 4)), x, y, fresh, real)[1]
+    for k, w in model.p.items():
+        i = np.unravel_index(int(np.abs(grads[k]).argmax()), w.shape)
+        w[i] += 1e-5
+        up = model.window(np.zeros((3, 4)), x, y, fresh, real)[0]
+        w[i] -= 2e-5
+        assert (up - model.window(np.zeros((3, 4)), x, y, fresh, real)[0]) / 2e-5 == pytest.approx(grads[k][i], rel=1e-3, abs=1e-6)
+        w[i] += 1e-5
+
+
 def test_language_model_probabilities_add_up():
     model = gru_lm.GatedModel(23, hidden=5, classes=4)
     h = np.random.default_rng(0).normal(size=(1, 5)).astype(np.float32)
