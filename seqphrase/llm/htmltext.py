@@ -8,7 +8,7 @@ page that lacks it uses its own best container. Votes are few rows per page and
 the shuffle; hosts, however large, never meet in one task.
 
 Nulls: null html gives the empty text; a null url belongs to the host "". Markup that never ends
-reaches to the end of the page. Pages that repeat are extracted each. Empty tables give empty tables.
+reaches to the end of the page, but a head ends before the first thing that cannot stand in it. Pages that repeat are extracted each. Empty tables give empty tables.
 """
 
 from __future__ import annotations
@@ -25,7 +25,9 @@ from seqphrase.llm.common import ddl_type, trimmed
 
 # Fixed values of HTML: elements without end tag, with unparsed content, and that break a line of text.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = ("script", "style", "noscript", "template", "svg", "iframe", "object", "canvas", "math", "textarea", "select", "button", "audio", "video", "head", "title")
+RAW = ("script", "style", "noscript", "template", "svg", "iframe", "object", "canvas", "math", "textarea", "select", "button", "audio", "video", "title")
+#: What may stand in a head; anything else ends it.
+IN_HEAD = frozenset("html head base basefont bgsound link meta".split())
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
 CONTAINER = frozenset("article body center div main section table tbody td tr blockquote".split())
 ENDS_P = BLOCK - {"html", "body"}
@@ -37,7 +39,7 @@ SKIP_WORDS = frozenset(
     "ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner nav navbar navigation menu breadcrumb breadcrumbs sidebar aside footer header masthead "
     "cookie cookies consent gdpr notice notices popup modal newsletter subscribe subscription signup login share sharing social related recommended comment comments reply replies respond disqus discussion pagination pager toolbar widget contentinfo complementary search".split()
 )
-MARKUP = re.compile(r"<!--.*?(?:-->|\Z)|<(?P<raw>" + "|".join(RAW) + r")\b[^>]*?(?:/>|>.*?(?:</(?P=raw)\s*>|\Z))|<(?P<end>/)?(?P<tag>[a-zA-Z][\w:-]*)(?P<rest>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*(?:>|\Z)", re.S | re.I)
+MARKUP = re.compile(r"<!--.*?(?:-->|\Z)|<(?P<raw>" + "|".join(RAW) + r")(?=[\s/>])[^>]*?(?:/>|>.*?(?:</(?P=raw)\s*>|\Z))|<(?P<end>/)?(?P<tag>[a-zA-Z][\w:-]*)(?P<rest>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*(?:>|\Z)", re.S | re.I)
 ATTRIBUTE = re.compile(r"""\b(class|id|role|hidden|aria-hidden)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+)))?""", re.I)
 HOST = r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/:?#]*)"
 
@@ -85,9 +87,17 @@ def blocks_of(page: str):
             flush()
         del stack[k:]
 
+    def end_head():
+        k = next((i for i in range(len(stack) - 1, 0, -1) if stack[i].tag == "head"), 0)
+        if k:
+            flush()
+            close(k)
+
     at = 0
     for m in MARKUP.finditer(page):
         if m.start() > at:
+            if stack[-1].tag == "head" and page[at : m.start()].strip():
+                end_head()
             piece.append(page[at : m.start()])
             linked += (m.start() - at) * stack[-1].link
         at = m.end()
@@ -104,6 +114,8 @@ def blocks_of(page: str):
                 if not barrier:
                     close(k)
             continue
+        if tag not in IN_HEAD:
+            end_head()
         if tag in BLOCK:
             flush()
         if tag == "br" or tag in VOID:
@@ -130,6 +142,8 @@ def blocks_of(page: str):
         if tag in CONTAINER:
             nodes.append(node)
     if at < len(page):
+        if page[at:].strip():
+            end_head()
         piece.append(page[at:])
     flush()
     return blocks, nodes

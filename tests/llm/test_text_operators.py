@@ -221,6 +221,16 @@ def test_html_consensus(spark):
     assert html.unescape("&copy;") not in rows[0]["text"]
 
 
+@pytest.mark.parametrize("extra", ["video-player", "svg-icon", "button-group", "title-bar"])
+def test_html_ends_raw_elements_and_heads(extra):
+    text = "Running text of the article that must not be lost with what stands before it."
+    for head in ("<head><title>t</title>", "<head><title>t</title><meta charset=x><script>'</head>'</script></head>"):
+        page = f"<html>{head}<body><article><p>Before.</p><{extra} src='a'></{extra}><p>{text}</p></article></body></html>"
+        assert htmltext.main_text(page, None) == f"Before.\n\n{text}", page
+    assert htmltext.main_text(f"<head><title>t</title><style>p {{}}</style><div><p>{text}</div>", None) == text
+    assert htmltext.main_text(f"<div><video src='a'><p>no</p></video><header-less>{text}</header-less></div>", None) == text
+
+
 def test_quality_learns_and_takes_odd_texts(spark):
     rng = random.Random(3)
     good = lambda: " ".join(rng.choice("the of and river stone walks over green hill".split()) for _ in range(rng.randint(30, 120))) + "."
