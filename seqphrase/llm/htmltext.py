@@ -2,7 +2,8 @@
 
 Every page scores its containers: how much of the page's running text a container holds, and how
 much of what it holds is running text. Containers are named by their generalised path (tags and
-classes from the root, digits folded), so that pages of one template agree. Spark sums the scores
+classes from the root, digits folded; the root itself is one), so that pages of one template agree.
+Names such as "comments" speak against an element, but its text decides: see ``settle``. Spark sums the scores
 per host and path, and each page is then extracted again from the path that won on its host; a
 page that lacks it uses its own best container. Votes are few rows per page and are summed before
 the shuffle; hosts, however large, never meet in one task.
@@ -44,34 +45,102 @@ ATTRIBUTE = re.compile(r"""\b(class|id|role|hidden|aria-hidden)\s*(?:=\s*(?:"([^
 HOST = r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/:?#]*)"
 
 
+#: How much an element's name speaks against it; only hidden elements and heads are left out whatever they hold.
+NO_DOUBT, OF_TEXT, WEAK, STRONG = range(4)
+#: Elements of running text, and words that are subjects of sections as well.
+TEXT_TAGS = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd pre blockquote figcaption figure td th tr tbody table caption".split())
+SUBJECTS = frozenset("discussion related notice notices search promotion replies comment sharing complementary".split())
+
+
 class Node:
-    __slots__ = ("tag", "path", "skip", "link", "text", "plain")
+    """An open element; ``doubts`` are it and the elements around it whose names speak against them."""
+
+    __slots__ = ("tag", "path", "hidden", "link", "doubt", "doubts", "text", "plain", "skip")
 
-    def __init__(self, tag, path, skip, link):
-        self.tag, self.path, self.skip, self.link, self.text, self.plain = tag, path, skip, link, 0, 0
+    def __init__(self, tag, path, hidden, link, doubt=NO_DOUBT, around=()):
+        self.tag, self.path, self.hidden, self.link, self.doubt, self.text, self.plain, self.skip = tag, path, hidden, link, doubt, 0, 0, hidden
+        self.doubts = (*around, self) if doubt else around
 
 
-def classes_of(rest: str) -> tuple[str, bool]:
-    """Generalised class part of a path, and whether the element is not of the article."""
+def classes_of(rest: str) -> tuple[str, bool, int]:
+    """Generalised class part of a path, whether the element is hidden, and how much its name speaks against it.
+
+    Strong: a whole name of class, id or role consists of skip words; weak: some of its words are.
+    """
     if not rest or "=" not in rest and "hidden" not in rest:
-        return "", False
-    name, skip = "", False
+        return "", False, NO_DOUBT
+    name, hidden, doubt, subject = "", False, NO_DOUBT, False
     for key, a, b, c in ATTRIBUTE.findall(rest):
         key, value = key.lower(), (a or b or c).lower()
         if key == "hidden" or key == "aria-hidden" and value == "true":
-            skip = True
+            hidden = True
         elif key in ("class", "id", "role"):
-            skip = skip or not SKIP_WORDS.isdisjoint(re.split(r"[^a-z]+", value))
+            for one in value.split():
+                words = {w for w in re.split(r"[^a-z]+", one) if w}
+                if not SKIP_WORDS.isdisjoint(words):
+                    doubt = max(doubt, STRONG if words <= SKIP_WORDS else WEAK)
             if key == "class":
                 name = "".join("." + re.sub(r"\d+", "0", w) for w in sorted(value.split()))
-    return name, skip
+    return name, hidden, doubt
+
+
+def doubt_of(tag: str, rest: str, doubt: int, inside: list[Node]) -> int:
+    """An element's doubt by its name, weaker for running text and for sections of an article named after a subject."""
+    if tag in ("html", "body"):
+        return NO_DOUBT
+    if tag in SKIP_TAGS:
+        return WEAK if tag == "form" else STRONG
+    if not doubt or tag in TEXT_TAGS:
+        return min(doubt, OF_TEXT)
+    if tag == "section" and any(n.tag in ("article", "main") for n in inside):
+        values = " ".join(a or b or c for key, a, b, c in ATTRIBUTE.findall(rest) if key.lower() in ("class", "id", "role")).lower()
+        return OF_TEXT if SKIP_WORDS.intersection(re.split(r"[^a-z]+", values)) <= SUBJECTS else doubt
+    return doubt
+
+
+def settle(blocks: list, nodes: list[Node]) -> list:
+    """Decides from what doubted elements hold which are skipped; blocks then say so.
+
+    Running text is skipped where links make half of it; a weak doubt, where the element does not
+    hold most of the page's plain text; a strong one, where it does not hold more than three
+    quarters, or an article or main beside it has plain text of its own.
+    """
+    total = article = 0
+    for text, chain, top, linked in blocks:
+        if not top.hidden:
+            plain = len(text) - linked
+            total += plain
+            if all(d.doubt != STRONG for d in top.doubts):
+                article += plain * any(n.tag in ("article", "main") for n in chain)
+            for d in top.doubts:
+                d.text += len(text)
+                d.plain += plain
+
+    def out(d: Node) -> bool:
+        if d.doubt == OF_TEXT:
+            return 2 * d.plain < d.text or not d.plain
+        return 2 * d.plain <= total if d.doubt == WEAK else 4 * d.plain <= 3 * total or article > 0
+
+    known: dict[int, bool] = {}
+
+    def skipped(n: Node) -> bool:
+        if n.hidden:
+            return True
+        for d in n.doubts:
+            if id(d) not in known:
+                known[id(d)] = out(d)
+        return any(known[id(d)] for d in n.doubts)
+
+    for n in nodes:
+        n.skip = skipped(n)
+    return [(text, chain, skipped(top), linked) for text, chain, top, linked in blocks]
 
 
 def blocks_of(page: str):
     """(blocks, nodes): blocks are (text, chain of open containers, skipped, characters in links), in page order."""
     root = Node("", "", False, False)
-    stack, chains = [root], {0: ()}
-    blocks, nodes, piece, linked = [], [], [], 0
+    stack = [root]
+    blocks, nodes, piece, linked = [], [root], [], 0
 
     def flush():
         nonlocal piece, linked
@@ -79,7 +148,7 @@ def blocks_of(page: str):
             text = " ".join(entities.unescape("".join(piece)).split())
             if text:
                 top = stack[-1]
-                blocks.append((text, [n for n in stack if n.tag in CONTAINER], top.skip, min(linked, len(text))))
+                blocks.append((text, [n for n in stack if n is root or n.tag in CONTAINER], top, min(linked, len(text))))
             piece, linked = [], 0
 
     def close(k: int):
@@ -135,9 +204,10 @@ def blocks_of(page: str):
                     break
         if m["rest"].endswith("/") and tag not in BLOCK:
             continue
-        name, skip = classes_of(m["rest"])
+        name, hidden, doubt = classes_of(m["rest"])
         top = stack[-1]
-        node = Node(tag, f"{top.path}/{tag}{name}" if tag in BLOCK else top.path, top.skip or tag in SKIP_TAGS or skip and tag not in ("html", "body"), top.link or tag == "a")
+        hidden = tag not in ("html", "body") and (hidden or tag == "head")
+        node = Node(tag, f"{top.path}/{tag}{name}" if tag in BLOCK else top.path, top.hidden or hidden, top.link or tag == "a", doubt_of(tag, m["rest"], doubt, stack), top.doubts)
         stack.append(node)
         if tag in CONTAINER:
             nodes.append(node)
@@ -146,12 +216,15 @@ def blocks_of(page: str):
             end_head()
         piece.append(page[at:])
     flush()
-    return blocks, nodes
+    return settle(blocks, nodes), nodes
 
 
 def votes(page: str) -> dict[str, float]:
     """Score of each container path: the harmonic mean of coverage and purity of running text."""
-    blocks, _ = blocks_of(page)
+    return scores_of(blocks_of(page)[0])
+
+
+def scores_of(blocks: list) -> dict[str, float]:
     good, every, total = defaultdict(int), defaultdict(int), 0
     for text, chain, skip, linked in blocks:
         plain = 0 if skip else len(text) - linked
@@ -174,11 +247,12 @@ def best_path(scores: dict[str, float]) -> str | None:
 
 
 def main_text(page: str, path: str | None) -> str:
-    """Blocks inside containers of ``path`` that are not marked as something else."""
+    """Blocks inside containers of ``path`` that are not marked as something else; all such blocks of the page where no path has any."""
     blocks, nodes = blocks_of(page)
     if path is None or all(n.path != path or n.skip for n in nodes):
-        path = best_path(votes(page))
-    return "\n\n".join(text for text, chain, skip, _ in blocks if not skip and any(n.path == path for n in chain)) if path else ""
+        path = best_path(scores_of(blocks))
+    chosen = [text for text, chain, skip, _ in blocks if not skip and any(n.path == path for n in chain)]
+    return "\n\n".join(chosen or [text for text, _, skip, _ in blocks if not skip])
 
 
 def host_of(url_col: str):

@@ -231,6 +231,28 @@ def test_html_ends_raw_elements_and_heads(extra):
     assert htmltext.main_text(f"<div><video src='a'><p>no</p></video><header-less>{text}</header-less></div>", None) == text
 
 
+@pytest.mark.parametrize(
+    "open_, close",
+    [("<div class='layout has-sidebar'>", "</div>"), ("<main class='no-comments'>", "</main>"), ("<div id='content-header-wrap'><div>", "</div></div>"), ("<form><div>", "</div></form>"), ("<div class=comments>", "</div>"), ("", ""), ("<article>", "</article>")],
+)
+def test_html_names_do_not_outweigh_text(open_, close):
+    long = "Running text of the article, which holds far more words than all that stands around it on this page does."
+    inner = f"<h1 id='search'>Head</h1><p>{long}</p><section id='discussion'><h2 id='related-work'>Discussion</h2><p class='notice'>{long}</p></section>"
+    if "article" not in open_ and "main" not in open_:
+        inner = inner.replace("<section id='discussion'>", "").replace("</section>", "")
+    page = f"<html><body><nav><a href=x>Home</a></nav>{open_}{inner}<div class='share-bar'>Share</div>{close}<footer>All rights</footer></body></html>"
+    want = f"Head\n\n{long}\n\nDiscussion\n\n{long}"
+    assert htmltext.main_text(page, None) == want
+    assert htmltext.main_text(page.replace("<html><body>", "").replace("</body></html>", ""), None) == want
+
+
+def test_html_long_comments_stay_out():
+    long = "A reader says at length what came to mind while reading. " * 20
+    page = f"<body><article><h1>Head</h1><p>The article is short.</p><section id=comments><p>{long}</p></section></article><div class=comments><p>{long}</p></div></body>"
+    assert htmltext.main_text(page, None) == "Head\n\nThe article is short."
+    assert htmltext.main_text(f"<p hidden>{long}</p><p>Seen", None) == "Seen"
+
+
 def test_quality_learns_and_takes_odd_texts(spark):
     rng = random.Random(3)
     good = lambda: " ".join(rng.choice("the of and river stone walks over green hill".split()) for _ in range(rng.randint(30, 120))) + "."
