@@ -21,18 +21,38 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return scored.where(F.col("__score") >= LEAST_QUALITY).drop("__score")
 
 
+def row_key(docs: DataFrame, null_last: bool):
+    """Binary key of a row: sorts by doc_id, then by a digest of all columns. Only rows equal in every column share it."""
+    digits = F.hex(F.col("doc_id").cast("bigint").bitwiseXOR(F.lit(-(1 << 63)).cast("bigint")))
+    order = F.coalesce(F.concat(F.lit("00" if null_last else "01"), F.lpad(digits, 16, "0")), F.lit("01" if null_last else "00"))
+    text = [F.col(f"`{c}`").cast("string") for c in docs.columns]
+    whole = F.concat(*[F.coalesce(F.concat(F.octet_length(v).cast("string"), F.lit(":"), v), F.lit("-")) for v in text])
+    return F.unhex(F.concat(order, F.substring(F.sha2(whole, 256), 1, 32)))
+
+
+def one_of_each(docs: DataFrame, keyed: DataFrame, groups: DataFrame, survives: str) -> DataFrame:
+    """Rows of ``docs`` whose key survives in ``groups`` (key in doc_id); of rows equal in every column one."""
+    states = groups.groupBy(F.col("doc_id").alias("__gone")).agg(F.max(F.expr(survives)).alias("stays"), F.count(F.lit(1)).alias("n"))
+    gone = stage_table(states.where("not stays or n > 1").select("__gone", "stays"), "gone")
+    kept = keyed.join(gone, keyed["__key"] == gone["__gone"], "left_anti")
+    again = gone.where("stays")
+    if not again.isEmpty():
+        kept = kept.unionByName(keyed.join(again, keyed["__key"] == again["__gone"], "left_semi").dropDuplicates(["__key"]))
+    return kept.select(*[F.col(f"`{c}`") for c in docs.columns])
+
+
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts the row with the largest id stays."""
-    groups = dedup.duplicate_groups(docs)
-    gone = stage_table(groups.where("not kept").select(F.col("doc_id").alias("__gone")), "gone")
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["__gone"]), "left_anti")
+    """Of equal texts one row stays: of the largest id, a null id being the least; of these by a digest of the row."""
+    keyed = docs.withColumn("__key", row_key(docs, null_last=False))
+    groups = dedup.duplicate_groups(keyed.select(F.col("__key").alias("doc_id"), "text"))
+    return one_of_each(docs, keyed, groups, "kept")
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates stays: the one with the smallest id."""
-    groups = jaccard.near_duplicates(docs)
-    gone = stage_table(groups.where("doc_id <> component_id or doc_id is null and component_id is not null").select(F.col("doc_id").alias("__gone")), "gone")
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["__gone"]), "left_anti")
+    """Of each group of near duplicates one row stays: of the smallest id, a null id being the last; of these by a digest of the row."""
+    keyed = docs.withColumn("__key", row_key(docs, null_last=True))
+    groups = jaccard.near_duplicates(keyed.select(F.col("__key").alias("doc_id"), "text"))
+    return one_of_each(docs, keyed, groups, "doc_id = component_id")
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

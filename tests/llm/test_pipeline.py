@@ -67,6 +67,27 @@ def test_stages_take_empty_tables(spark, small):
         assert stage(spark, docs, sf_dir).count() == 0, name
 
 
+def test_dedup_stages_keep_one_row_of_each_text_whatever_the_ids(spark, small):
+    sf_dir, _ = small
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefghijk") for _ in range(6))
+    a, b, c, d, e = (" ".join(word() for _ in range(60)) for _ in range(5))
+    kind = "doc_id bigint, text string, lang string, source string, n_chars bigint"
+    rows = [
+        (1, a, "en", "s", 1), (None, a.upper(), "en", "s", 1), (None, b, "en", "s", 1), (None, b, None, "s", 1),  # null ids: one copy, one clean text twice
+        (7, a, "en", "s", 1), (7, c, "en", "s", 1),  # an id with two texts, one of them a copy of 1's
+        (8, d, "en", "s", 1), (8, d, "en", "s", 1), (-9, d, "en", "s", 1), (9, e, "en", "s", 1), (9, e, "de", "s", 1),  # repeated rows
+    ]
+    stages = dict(corpus_pipeline.STAGES)
+    show = lambda df: sorted(((r["doc_id"], r["text"].lower()) for r in df.collect()), key=repr)
+    got = stages["exact_dedup"](spark, spark.createDataFrame(rows, kind).repartition(3), sf_dir)
+    assert show(got) == sorted([(7, a), (None, b), (7, c), (8, d), (9, e)], key=repr)
+    near = [(i, t if k % 2 else t + " more", *rest) for k, (i, t, *rest) in enumerate(rows)]
+    for given in (rows, near):
+        got = stages["near_dedup"](spark, spark.createDataFrame(given, kind).repartition(3), sf_dir)
+        assert [(i, t.removesuffix(" more")) for i, t in show(got)] == sorted([(1, a), (None, b), (7, c), (-9, d), (9, e)], key=repr)
+
+
 def test_quality_query_columns(spark, small):
     sf_dir, texts = small
     rows = queries.op7_quality_attention(spark, sf_dir).collect()
