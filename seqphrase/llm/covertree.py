@@ -1,8 +1,9 @@
-"""Exact top-k inner products by searching two cover trees against each other.
+"""Exact top-k inner products by searching two trees of covering balls against each other.
 
 Vectors are dealt to blocks around pivots; a pivot's block is split by a hash of the id where it
-is large, so that no group of equal vectors meets in one task. Each block becomes a cover tree,
-and the queries of a block another one. A pair of nodes is passed over when the largest inner
+is large, so that no group of equal vectors meets in one task. Each block becomes a tree of balls
+(centre the mean of the rows, measured covering radius; not a cover tree with levels of halving
+scale and separation), and the queries of a block another one. A pair of nodes is passed over when the largest inner
 product that their covering radii allow is below the worst kth score of the node's queries. The
 first round searches each query group in the blocks of its own pivot and gives it kth scores; the
 second visits only blocks whose radii could still beat them. Scores are integers held in doubles;
