@@ -7,6 +7,7 @@ import sys
 import tempfile
 import uuid
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -39,6 +40,46 @@ def stage_table(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop_staged(df: DataFrame) -> None:
+    """Delete the files of a table that ``stage_table`` gave, once everything derived from it is stored."""
+    spark = df.sparkSession
+    folders = {f.rsplit("/", 1)[0] for f in df.inputFiles()}
+    for folder in folders:
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def whole_groups(batches, keys: list[str]):
+    """(table, cuts) of batches sorted by ``keys``: whole groups of equal keys, group i from cuts[i] to cuts[i + 1]."""
+
+    def starts(t):
+        new = np.zeros(t.num_rows, bool)
+        new[0] = True
+        for k in keys:
+            c = t[k].to_numpy()
+            new[1:] |= c[1:] != c[:-1]
+        return np.flatnonzero(new)
+
+    def same(held, t):
+        return all(held[k][0].as_py() == t[k][t.num_rows - 1].as_py() for k in keys)
+
+    held: list = []
+    for b in batches:
+        if not b.num_rows:
+            continue
+        if held and same(held[0], b):  # one group holds the whole batch
+            held.append(b)
+            continue
+        t = pa.Table.from_batches([*held, b]).combine_chunks()
+        cuts = starts(t)
+        if len(cuts) > 1:
+            yield t.slice(0, int(cuts[-1])), cuts
+        held = t.slice(int(cuts[-1])).combine_chunks().to_batches()
+    if held:
+        t = pa.Table.from_batches(held).combine_chunks()
+        yield t, np.append(starts(t), t.num_rows)
+
+
 def trimmed(run):
     """Wraps a function over batches: at the end of a task, memory that it freed goes back to the system.
 

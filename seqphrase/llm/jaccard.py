@@ -2,22 +2,25 @@
 
 1. Texts become sets of 64-bit hashes of distinct shingles. Equal sets are one class, known by a
    digest; everything below works on classes, so copies cost one row each.
-2. Classes that share a token of their prefix (the rarest hashes, as many as a link must touch) form
-   groups. Shingles that many texts share come last in that order, so shared passages do not
-   make groups unless a text has little else.
-3. Round one tries each group's members against its first one. A parity bitmap of the class,
-   as wide as its size band needs, bounds the overlap from above: bits that differ count
-   elements that differ. Pairs within the bound are decided by intersecting sorted arrays.
-4. Later rounds take the groups whose members are still in different components, cut them into
-   tiles, and compare members across components under the same bound, by size band. A member
-   first names its few most promising partners in each other component; groups that have more
-   come again with sixty-four times as many, after the links found have joined components. No group
-   emits all its pairs: within a component no further pair can change the result, and the rounds
-   end only when no pair of different components is left untried.
+2. Classes of one size band that share a token of their prefix (the rarest hashes, as many as a link must
+   touch; the smaller of two needs fewer) form groups. Shingles that many texts share come last in that order, so shared passages do not
+   make groups unless a text has little else. Postings of a hot token are dealt to several tasks.
+3. Groups are cut into tiles of bounded size. Inside a tile members are sorted by size, so that the
+   partners of one lie in one band; parity bitmaps of the classes bound overlaps from above (bits
+   that differ count elements that differ). A tile hands on a spanning forest of the pairs within the
+   bound, never all of them; its trees, joined over all tiles, are blocks: no link leaves a block.
+4. The texts of blocks, and of no others, are read once more, by tiles of a block. There a pair within
+   the bound is decided by intersecting sorted arrays, unless links have joined its ends already.
+   A tile hands on a spanning forest of the links.
+5. Groups and blocks of one tile are finished with that. Of those with more, members outside the
+   largest tree meet the other tiles, again only across trees. Every pair of a group is thus compared
+   or known to be connected, and a tile hands on fewer rows than it has members.
 
 Nulls: a null text is empty; texts without words have no shingles and are linked with nothing, their
 component is their own id. A null id takes part in links but names a component only if no other
-id is there. Repeated rows are copies. Very long texts are taken whole. Empty tables give empty tables.
+id is there. Repeated rows, and ids that repeat with other texts, are rows like others: each is returned
+with its own set. Ties need no order. Very long texts are taken whole. Empty tables give empty tables.
+Columns other than id and text are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -30,13 +33,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from seqphrase.llm.bpe import byte_slices
-from seqphrase.llm.common import ddl_type, heaviest, stage_table, text_or_empty, trimmed
+from seqphrase.llm.common import ddl_type, drop_staged, heaviest, stage_table, text_or_empty, trimmed, whole_groups
 
 #: Most shingles put last in the order (a broadcast of this bound), local count that reports one,
-#: postings a bucket, members a tile, shingles a task counts together.
-HEAVY, HEAVY_LOCAL, BUCKET_ROWS, TILE_ROWS, COUNTED = 65_536, 3, 1 << 19, 2048, 1_500_000
-#: Partners that a member names in each other component in the first of the later rounds.
-FIRST_PARTNERS = 16
+#: postings a bucket, members a tile and their shingles, shingles a task counts together.
+HEAVY, HEAVY_LOCAL, BUCKET_ROWS, TILE_ROWS, TILE_SHINGLES, COUNTED = 65_536, 3, 1 << 19, 2048, 4_000_000, 1_500_000
+#: Bits of the filter on ids whose texts are read again (8 MB, at any size of input), and of a slice of it.
+ID_BITS, SLICE_BITS = 1 << 26, 1 << 15
 U = np.uint64
 TURN = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], U)
 
@@ -95,8 +98,8 @@ def digest(s: np.ndarray) -> tuple[int, int]:
 
 
 def parity_bitmap(s: np.ndarray) -> bytes:
-    """Parity of the set's hashes per bit; a power of two of bits, at least as many as elements (64 at least)."""
-    bits = 1 << max(6, (len(s) - 1).bit_length())
+    """Parity of the set's hashes per bit; a power of two of bits, at least twice as many as elements (64 at least)."""
+    bits = 1 << max(6, (2 * len(s) - 1).bit_length())
     return np.packbits((np.bincount((s & U(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(bool)).tobytes()
 
 
@@ -175,63 +178,90 @@ def members_and_heavy(docs: DataFrame, words: int, id_col: str, text_col: str) -
     return text_of(docs, id_col, text_col).mapInArrow(trimmed(run), f"kind int, id {ddl_type(docs, id_col)}, ref bigint, more bigint, n bigint, bitmap binary")
 
 
-def prefix(s: np.ndarray, heavy: np.ndarray, rank: np.ndarray, percent: int) -> np.ndarray:
-    """The rarest hashes of a set, as many as any link must share one of."""
+def prefix(s: np.ndarray, heavy: np.ndarray, rank: np.ndarray, percent: int) -> tuple[np.ndarray, int]:
+    """The rarest hashes of a set, as many as any link must share one of; and how many of them suffice towards sets no smaller."""
     length = len(s) + (-percent * len(s) // 100) + 1
     key = s >> U(1)
     if len(heavy):
         at = np.minimum(np.searchsorted(heavy, s), len(heavy) - 1)
         hit = heavy[at] == s
         key[hit] = (U(1) << U(63)) | rank[at[hit]]
-    return s[np.argsort(key, kind="stable")[:length]]
+    return s[np.argsort(key, kind="stable")[:length]], len(s) + (-2 * percent * len(s) // (100 + percent)) + 1
 
 
-def shared_groups(docs: DataFrame, heavy: np.ndarray, rank: np.ndarray, buckets: int, words: int, percent: int, id_col: str, text_col: str) -> DataFrame:
-    """``refs``: classes that share a prefix token, each list once per bucket."""
+def partnered(token: np.ndarray, size: np.ndarray, inner: np.ndarray, percent: int) -> np.ndarray:
+    """Postings, sorted by token and size, that have a partner: within the band, the smaller of the two in its ``inner`` prefix."""
+    above, below = np.zeros((2, len(token)), bool)
+    above[:-1] = inner[:-1] & (token[1:] == token[:-1]) & (percent * size[1:] <= 100 * size[:-1])
+    last = np.maximum.accumulate(np.where(inner, np.arange(len(token)), -1))[:-1]  # the nearest inner posting before each
+    below[1:] = (last >= 0) & (token[last] == token[1:]) & (percent * size[1:] <= 100 * size[last])
+    return above | below
+
+
+def shared_groups(docs: DataFrame, heavy: np.ndarray, rank: np.ndarray, hot: dict[int, int], buckets: int, words: int, percent: int, text_col: str) -> DataFrame:
+    """``gid``, ``part``, ``size``, ``refs``: classes of one size band that share a prefix token, each list once per bucket.
+
+    ``hot`` names the tokens (hash, count) whose postings are too many for one bucket: they are dealt
+    to several, each of which gives a part of the group; ``size`` is then the count, at least the number of members.
+    """
+    hot_tokens = np.array(sorted(hot), U)
+
+    def is_hot(t):
+        return np.isin(t, hot_tokens) if len(hot_tokens) else np.zeros(len(t), bool)
 
     def post(batches):
         seen: set = set()
-        token, ref, count = [], [], 0
+        token, ref, size, count = [], [], [], 0
 
         def flush():
-            t, r = np.concatenate(token), np.concatenate(ref)
-            where = (t % U(buckets)).astype(np.int64)
+            t, r, n = np.concatenate(token), np.concatenate(ref), np.concatenate(size)
+            where = (np.where(is_hot(t), mix(t ^ mix(r.view(U))), t) % U(buckets)).astype(np.int64)
             order = np.argsort(where, kind="stable")
-            t, r, where = t[order], r[order], where[order]
+            where = where[order]
             cuts = np.append(np.flatnonzero(np.diff(where, prepend=-1)), len(where))
             spans = list(zip(cuts[:-1], cuts[1:]))
-            return pa.RecordBatch.from_arrays([pa.array([int(where[a]) for a, _ in spans], pa.int64()), pa.array([t[a:b].tobytes() for a, b in spans], pa.binary()), pa.array([r[a:b].tobytes() for a, b in spans], pa.binary())], names=["bucket", "token", "ref"])
+            packed = [pa.array([x[order[a:b]].tobytes() for a, b in spans], pa.binary()) for x in (t, r, n)]
+            return pa.RecordBatch.from_arrays([pa.array([int(where[a]) for a, _ in spans], pa.int64()), *packed], names=["bucket", "token", "ref", "size"])
 
         for b in batches:
             for lo, hi in byte_slices(b.column(0), 2_000_000):
                 for s in shingle_sets(b.column(0).slice(lo, hi - lo).to_pylist(), words):
                     if len(s) and (m := digest(s)[0]) not in seen:
                         seen.add(m)
-                        p = prefix(s, heavy, rank, percent)
+                        p, few = prefix(s, heavy, rank, percent)
                         token.append(p)
                         ref.append(np.full(len(p), m, np.int64))
+                        size.append((2 * len(s) + (np.arange(len(p)) < few)).astype(np.int32))  # the last bit marks the inner prefix
                         count += len(p)
                 if count >= COUNTED:
                     yield flush()
-                    token, ref, count = [], [], 0
+                    token, ref, size, count = [], [], [], 0
         if token:
             yield flush()
 
     def meet(key, t):
-        token = np.frombuffer(b"".join(t["token"].to_pylist()), U)
-        ref = np.frombuffer(b"".join(t["ref"].to_pylist()), np.int64)
-        order = np.lexsort((ref, token))
-        token, ref = token[order], ref[order]
+        token, ref, size = (np.frombuffer(b"".join(t[c].to_pylist()), kind) for c, kind in (("token", U), ("ref", np.int64), ("size", np.int32)))
+        order = np.lexsort((ref, size >> 1, token))
+        token, ref, size = token[order], ref[order], size[order]
         new = np.concatenate([[True], (token[1:] != token[:-1]) | (ref[1:] != ref[:-1])])
-        token, ref = token[new], ref[new]
-        cuts = np.append(np.flatnonzero(np.concatenate([[True], token[1:] != token[:-1]])), len(token))
-        many = np.flatnonzero(np.diff(cuts) > 1)
-        lists = {ref[cuts[i] : cuts[i + 1]].tobytes() for i in many}
+        token, ref, size, inner = token[new], ref[new], (size[new] >> 1).astype(np.int64), (size[new] & 1).astype(bool)
+        split = is_hot(token)
+        keep = partnered(token, size, inner, percent) & ~split
+        whole, own, n = token[keep], ref[keep], size[keep]
+        apart = np.concatenate([[True], (whole[1:] != whole[:-1]) | (percent * n[1:] > 100 * n[:-1])]) if len(n) else np.empty(0, bool)
+        cuts = np.append(np.flatnonzero(apart), len(n))
+        lists = {np.sort(own[a:b]).tobytes() for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())}
         rows = [np.frombuffer(x, np.int64) for x in lists]
-        return pa.table({"gid": pa.array([digest(r)[0] for r in rows], pa.int64()), "refs": pa.array(rows, pa.list_(pa.int64()))})
+        gids, parts, sizes = [digest(r)[0] for r in rows], [0] * len(rows), [len(r) for r in rows]
+        for x in np.unique(token[split]):
+            rows.append(ref[token == x])
+            gids.append(int(mix(np.array([x], U)).view(np.int64)[0]))
+            parts.append(key[0].as_py() + 1)
+            sizes.append(hot[int(x)])
+        return pa.table({"gid": pa.array(gids, pa.int64()), "part": pa.array(parts, pa.int64()), "size": pa.array(sizes, pa.int64()), "refs": pa.array(rows, pa.list_(pa.int64()))})
 
-    posted = docs.select(text_or_empty(text_col).alias("text")).mapInArrow(trimmed(post), "bucket bigint, token binary, ref binary")
-    return posted.groupBy("bucket").applyInArrow(meet, "gid bigint, refs array<bigint>")
+    posted = docs.select(text_or_empty(text_col).alias("text")).mapInArrow(trimmed(post), "bucket bigint, token binary, ref binary, size binary")
+    return posted.groupBy("bucket").applyInArrow(meet, "gid bigint, part bigint, size bigint, refs array<bigint>").dropDuplicates(["gid", "part"])
 
 
 def components(links: DataFrame, label: str = "links") -> DataFrame:
@@ -244,7 +274,8 @@ def components(links: DataFrame, label: str = "links") -> DataFrame:
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         down = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(down, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
-        edges = stage_table(small, label)
+        before, edges = edges, stage_table(small, label)
+        drop_staged(before)
         now = edges.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if now == mark:
             return edges.select(F.col("u").alias("ref"), F.col("v").alias("root"))
@@ -260,93 +291,177 @@ def absorbed(roots: DataFrame, links: DataFrame) -> DataFrame:
     return stage_table(moved.unionByName(up), "roots")
 
 
-def bounded(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) that sizes and bit counts leave."""
-    side = lambda x: classes.select(F.col("ref").alias(x), F.col("n").alias(f"n{x}"), F.col("bitmap").alias(f"m{x}"))
+class Tile:
+    """Members of a tile, sorted by size: bitmaps as matrices by width, sets where the links are asked for."""
+
+    def __init__(self, n: np.ndarray, maps: list[bytes], percent: int, sets: list[np.ndarray] | None = None):
+        self.n, self.maps, self.percent, self.sets = n, maps, percent, sets
+        self.width = np.fromiter((len(x) for x in maps), np.int64, len(maps))
+        self.stop = np.searchsorted(n, 100 * n // percent, side="right")
+        self.matrices: dict[int, tuple] = {}
+
+    def bits(self, width: int) -> tuple:
+        """(first row, matrix) of the members with bitmaps of ``width`` bytes and those twice as wide, folded; a band holds no others."""
+        if width not in self.matrices:
+            lo, mid, hi = (int(np.searchsorted(self.width, w, side="left")) for w in (width, 2 * width, 4 * width))
+            raw = lambda a, b, w: np.frombuffer(b"".join(self.maps[a:b]), np.uint8).reshape(b - a, w)
+            self.matrices[width] = lo, np.concatenate([raw(lo, mid, width), fold(raw(mid, hi, 2 * width), width)]).view(U)
+        return self.matrices[width]
+
+    def within_bound(self, i: int, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Of the members ``j``, none smaller than ``i``, those that may link with it, and their bounds."""
+        first, rows = self.bits(int(self.width[i]))
+        both = self.n[i] + self.n[j]
+        most = (both - np.bitwise_count(rows[j - first] ^ rows[i - first]).sum(1, dtype=np.int64)) // 2
+        ok = most >= least_overlap(self.n[i], self.n[j], self.percent)
+        return j[ok], most[ok]
+
+    def linked(self, i: int, j: np.ndarray) -> np.ndarray:
+        """Of the members ``j`` those that link with ``i``, by intersecting sorted arrays."""
+        mine, out, lo = self.sets[i], [], 0
+        while lo < len(j):
+            hi = lo + max(1, int(np.searchsorted(np.cumsum(self.n[j[lo:]]), 2_000_000)))
+            theirs = np.concatenate([self.sets[x] for x in j[lo:hi]])
+            size = self.n[j[lo:hi]]
+            hit = mine[np.minimum(np.searchsorted(mine, theirs), len(mine) - 1)] == theirs
+            both = np.add.reduceat(hit, np.cumsum(size) - size, dtype=np.int64)
+            out.append(j[lo:hi][100 * both >= self.percent * (len(mine) + size - both)])
+            lo = hi
+        return np.concatenate(out) if out else j
+
+    def forest(self, tree: np.ndarray, side: np.ndarray | None = None) -> list[tuple[int, int]]:
+        """Pairs that join trees; ``tree`` is overwritten. With ``side``, only pairs of different sides are compared."""
+        joined = []
+        for i in range(len(self.n) - 1):
+            j = np.arange(i + 1, self.stop[i])
+            j = j[tree[j] != tree[i]] if side is None else j[(tree[j] != tree[i]) & (side[j] != side[i])]
+            if not len(j):
+                continue
+            j, most = self.within_bound(i, j)
+            if not len(j):
+                continue
+            if self.sets is not None:
+                j = j[np.lexsort((-most, tree[j]))]
+                best = np.unique(tree[j], return_index=True)[1]
+                sure = self.linked(i, j[best])  # the most promising of each tree first
+                rest = j[~np.isin(tree[j], tree[sure])]
+                rest = rest[~np.isin(rest, j[best])]
+                j = np.concatenate([sure, self.linked(i, rest)]) if len(rest) else sure
+            for k in j.tolist():
+                if tree[k] != tree[i]:
+                    joined.append((i, k))
+                    tree[tree == tree[k]] = tree[i]
+        return joined
+
+
+def spanning(rows: DataFrame, percent: int, words: int | None = None) -> DataFrame:
+    """(a, b): a forest of each tile's pairs: within the bound, or linked where ``words`` says that rows hold texts.
+
+    Rows: gid, tile (keys of a tile), ref, tree, side, and n, bitmap or else text. A side of -1 is compared
+    with all. Tiles pass through the tasks one after the other, sorted; rows of a class that repeat are one.
+    """
+    first = ["gid", "tile"]
 
     def run(batches):
-        for t in batches:
-            c = {n: t.column(i) for i, n in enumerate(t.schema.names)}
-            ok = may_link(c["na"].to_numpy(), c["ma"].to_pylist(), c["nb"].to_numpy(), c["mb"].to_pylist(), percent) if t.num_rows else np.empty(0, bool)
-            yield pa.RecordBatch.from_arrays([c["a"], c["b"]], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-    return pairs.join(side("a"), "a").join(side("b"), "b").mapInArrow(run, "a bigint, b bigint")
-
-
-def exact_links(docs: DataFrame, pairs: DataFrame, classes: DataFrame, words: int, percent: int, id_col: str, text_col: str) -> DataFrame:
-    """Pairs whose sorted arrays meet the threshold. Only texts of the pairs' classes are read into sets again."""
-    ends = pairs.select(F.col("a").alias("ref")).unionByName(pairs.select(F.col("b").alias("ref"))).distinct()
-    wanted = classes.join(ends, "ref").select("id", "ref")
-    base = text_of(docs, id_col, text_col)
-    texts = base.join(wanted.select("id").distinct(), "id", "left_semi").unionByName(base.where("id is null"))
+        for t, cuts in whole_groups(batches, first):
+            a, b = [], []
+            ref, tree, side = (t[c].to_numpy() for c in ("ref", "tree", "side"))
+            held = None if words else (t["n"].to_numpy(), t["bitmap"].to_pylist())
+            for lo, hi in zip(cuts[:-1], cuts[1:]):
+                at = lo + np.unique(ref[lo:hi], return_index=True)[1]
+                sets = None
+                if words:
+                    sets = shingle_sets(t["text"].slice(lo, hi - lo).take(pa.array(at - lo)).to_pylist(), words)
+                    n = np.fromiter((len(x) for x in sets), np.int64, len(sets))
+                else:
+                    n = held[0][at]
+                if len(at) < 2:
+                    continue
+                order = np.argsort(n, kind="stable")
+                at, n = at[order], n[order]
+                if words:
+                    sets = [sets[k] for k in order]
+                    maps = [parity_bitmap(x) for x in sets]
+                else:
+                    maps = [held[1][k] for k in at]
+                apart = side[at] if side[lo] >= 0 else None
+                for i, k in Tile(n, maps, percent, sets).forest(tree[at].copy(), apart):
+                    a.append(ref[at[i]])
+                    b.append(ref[at[k]])
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    what = ["text"] if words else ["n", "bitmap"]
+    dealt = rows.select(*first, "ref", "tree", "side", *what).repartition(*first).sortWithinPartitions(*first)
+    return dealt.mapInArrow(trimmed(run), "a bigint, b bigint")
+
+
+def first_tiles(rows: DataFrame) -> DataFrame:
+    """Members (gid, ref, tiles, leader) dealt to the tiles of their group by hash; the leader is in each."""
+    mine = F.pmod(F.xxhash64("ref"), F.col("tiles")).cast("bigint")
+    every = F.when((F.col("tiles") > 1) & (F.col("ref") == F.col("leader")), F.sequence(F.lit(0).cast("bigint"), F.col("tiles") - 1)).otherwise(F.array(mine))
+    return rows.withColumn("tile", F.explode(every)).withColumn("tree", F.col("ref")).withColumn("side", F.lit(-1).cast("bigint"))
+
+
+def later_tiles(rows: DataFrame, roots: DataFrame) -> DataFrame:
+    """Of groups with several tiles: members outside the largest tree against the rest, by pairs of tiles.
+
+    With r tiles of outsiders and k of all, a member of the largest tree goes to r tiles and an outsider to r + k.
+    """
+    several = rows.where("tiles > 1").join(roots, "ref", "left").withColumn("tree", F.coalesce("root", "ref")).drop("root")
+    sizes = several.groupBy("gid", "tree").agg(F.count(F.lit(1)).alias("n"), F.max("tiles").alias("most"))
+    shape = sizes.groupBy("gid").agg(F.max_by("tree", F.struct("n", "tree")).alias("main"), F.sum("n").alias("all"), F.max("n").alias("inside"), F.max("most").alias("most")).where("all > inside")
+    outer = F.ceil((F.col("all") - F.col("inside")) * F.col("most") / F.col("all")).cast("bigint")
+    # One row of a group's shape for each of its tiles, so that members of a hot group meet it in many tasks.
+    shape = shape.select("gid", "main", outer.alias("outer"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("most") - 1)).alias("place"))
+    placed = several.withColumn("place", F.pmod(F.xxhash64("ref"), F.col("tiles")).cast("bigint")).join(shape, ["gid", "place"])
+    own = F.pmod(F.xxhash64("ref", F.lit(1)), F.col("outer")).cast("bigint")
+    zero = F.lit(0).cast("bigint")
+    inside = F.transform(F.sequence(zero, F.col("outer") - 1), lambda i: F.struct((i * F.col("tiles") + F.col("place")).alias("tile"), F.lit(1).cast("bigint").alias("side")))
+    to_main = F.transform(F.sequence(zero, F.col("tiles") - 1), lambda j: F.struct((own * F.col("tiles") + j).alias("tile"), zero.alias("side")))
+    among = F.transform(F.sequence(zero, F.col("outer") - 1), lambda j: F.struct((-1 - F.least(own, j) * F.col("outer") - F.greatest(own, j)).alias("tile"), F.when(own == j, F.lit(-1)).otherwise(own).cast("bigint").alias("side")))
+    # In a tile of one outsider tile with itself all are compared; in one of two, only members of different ones.
+    return placed.withColumn("to", F.explode(F.when(F.col("tree") == F.col("main"), inside).otherwise(F.concat(to_main, among)))).withColumn("tile", F.col("to.tile")).withColumn("side", F.col("to.side"))
+
+
+def connected(rows: DataFrame, percent: int, words: int | None, label: str) -> DataFrame:
+    """``ref``, ``root`` of all members that are connected in some group of ``rows``, over all groups."""
+    links = stage_table(spanning(first_tiles(rows), percent, words), label)
+    roots = components(links, label)
+    drop_staged(links)
+    if rows.where("tiles > 1").isEmpty():
+        return roots
+    links = stage_table(spanning(later_tiles(rows, roots), percent, words), label)
+    return roots if links.isEmpty() else absorbed(roots, links)
+
+
+def id_filter(ids: DataFrame) -> np.ndarray:
+    """Bit per hash of the ids, ID_BITS of them; other ids may share a bit."""
+    at = F.pmod(F.xxhash64("id"), F.lit(ID_BITS))
+    # Bitmaps of slices are built in the tasks; at most ID_BITS / SLICE_BITS rows of 4 KB come back.
+    parts = ids.select((F.floor(at / SLICE_BITS)).alias("slice"), (at % SLICE_BITS).alias("bit")).groupBy("slice").agg(F.expr("bitmap_construct_agg(bit)").alias("bits")).collect()
+    whole = np.zeros(ID_BITS // 8, np.uint8)
+    for r in parts:
+        whole[int(r["slice"]) * SLICE_BITS // 8 :][: len(r["bits"])] = np.frombuffer(r["bits"], np.uint8)
+    return whole
+
+
+def texts_of(docs: DataFrame, blocks: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
+    """Rows of ``blocks`` with the text of their class. A filter of fixed size on ids keeps the other texts out of the shuffle."""
+    wanted = id_filter(blocks.select("id"))
 
     def read(batches):
+        seen: set = set()
         for b in batches:
+            at = b.column(0).to_numpy()
+            b = b.filter(pa.array((wanted[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool)))
             for lo, hi in byte_slices(b.column(1), 2_000_000):
-                sets = [s for s in shingle_sets(b.column(1).slice(lo, hi - lo).to_pylist(), words) if len(s)]
-                yield pa.RecordBatch.from_arrays([pa.array([digest(s)[0] for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["ref", "elements"])
-
-    sets = stage_table(texts.mapInArrow(trimmed(read), "ref bigint, elements binary").join(ends, "ref", "left_semi").dropDuplicates(["ref"]), "sets")
-
-    def decide(batches):
-        for t in batches:
-            a, b, x, y = (t.column(i).to_pylist() for i in range(4))
-            keep = []
-            for p, q in zip(x, y):
-                p, q = np.frombuffer(p, U), np.frombuffer(q, U)
-                both = len(np.intersect1d(p, q, assume_unique=True))
-                keep.append(100 * both >= percent * (len(p) + len(q) - both))
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
-
-    paired = pairs.join(sets.select(F.col("ref").alias("a"), F.col("elements").alias("x")), "a").join(sets.select(F.col("ref").alias("b"), F.col("elements").alias("y")), "b")
-    return paired.select("a", "b", "x", "y").mapInArrow(trimmed(decide), "a bigint, b bigint")
+                texts = b.column(1).slice(lo, hi - lo)
+                refs = [digest(s)[0] if len(s) else None for s in shingle_sets(texts.to_pylist(), words)]
+                new = [r is not None and r not in seen and not seen.add(r) for r in refs]
+                yield pa.RecordBatch.from_arrays([pa.array(refs, pa.int64()), texts], names=["ref", "text"]).filter(pa.array(new, pa.bool_()))
 
-
-def cross_pairs(groups: DataFrame, classes: DataFrame, roots: DataFrame, percent: int, most: int) -> DataFrame:
-    """gid, a, b: pairs of different components in a group that the bound leaves.
-
-    A member names at most ``most`` partners in each other component, those with the highest
-    bound; a row without a and b says that the group has more.
-    """
-    shown = groups.select("gid", F.size("refs").alias("size"), F.element_at("refs", 1).alias("leader"), F.explode("refs").alias("ref")).where("size > 2")
-    labelled = shown.join(roots, "ref", "left").withColumn("root", F.coalesce("root", "ref"))
-    mixed = labelled.groupBy("gid").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("gid")
-    open_rows = labelled.join(mixed, "gid", "left_semi").where("ref <> leader").join(classes.select("ref", "n", "bitmap"), "ref")
-    k = F.ceil(F.col("size") / TILE_ROWS).cast("int")
-    salt = F.pmod(F.xxhash64("ref"), k).cast("int")
-    tiled = open_rows.withColumn("salt", salt).withColumn("other", F.explode(F.sequence(F.lit(0), k - 1)))
-    tiled = tiled.withColumn("s", F.least("salt", "other")).withColumn("t", F.greatest("salt", "other"))
-
-    def compare(key, t):
-        n, ref, root, salt = (t[c].to_numpy() for c in ("n", "ref", "root", "salt"))
-        order = np.lexsort((ref, n))
-        n, ref, root, salt = n[order], ref[order], root[order], salt[order]
-        maps = [t["bitmap"][int(i)].as_py() for i in order]
-        apart = key[1].as_py() != key[2].as_py()
-        a, b, more = [], [], False
-        for i in range(len(n) - 1):  # sorted by size: partners lie in one band above
-            stop = int(np.searchsorted(n, 100 * n[i] // percent, side="right"))
-            j = np.arange(i + 1, stop)
-            j = j[(root[j] != root[i]) & ((salt[j] != salt[i]) | (not apart))]
-            if not len(j):
-                continue
-            bound = overlap_bound(np.full(len(j), n[i]), [maps[i]] * len(j), n[j], [maps[x] for x in j], percent)
-            j, bound = j[bound >= 0], bound[bound >= 0]
-            if not len(j):
-                continue
-            best = np.lexsort((ref[j], -bound, root[j]))
-            j = j[best]
-            place = np.arange(len(j)) - np.searchsorted(root[j], root[j])
-            more |= bool((place >= most).any())
-            j = j[place < most]
-            a.append(np.minimum(ref[i], ref[j]))
-            b.append(np.maximum(ref[i], ref[j]))
-        gid = key[0].as_py()
-        left, right = (np.concatenate(x).tolist() if x else [] for x in (a, b))
-        ends = [None] * more
-        return pa.table({"gid": pa.array([gid] * (len(left) + more), pa.int64()), "a": pa.array(left + ends, pa.int64()), "b": pa.array(right + ends, pa.int64())})
-
-    return tiled.select("gid", "s", "t", "ref", "root", "salt", "n", "bitmap").groupBy("gid", "s", "t").applyInArrow(compare, "gid bigint, a bigint, b bigint")
+    given = text_of(docs, id_col, text_col).select(F.pmod(F.xxhash64("id"), F.lit(ID_BITS)).alias("at"), "text")
+    return given.mapInArrow(trimmed(read), "ref bigint, text string").join(blocks.drop("id"), "ref")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -362,25 +477,24 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
     rank = np.arange(len(heavy), 0, -1).astype(U)
     order = np.argsort(heavy)
     postings = (classes.agg(F.sum("n")).first()[0] or 0) * (100 - percent) // 100
-    groups = shared_groups(docs, heavy[order], rank[order], int(postings // BUCKET_ROWS) + 1, words, percent, id_col, text_col)
-    groups = stage_table(groups.dropDuplicates(["gid"]), "groups")
-    stars = groups.select(F.element_at("refs", 1).alias("a"), F.explode(F.slice("refs", 2, 1 << 30)).alias("b")).distinct()
-    tried = stage_table(bounded(stars, classes, percent), "stars")
-    links = stage_table(exact_links(docs, tried, classes, words, percent, id_col, text_col), "links")
-    roots = components(links)
-    most = FIRST_PARTNERS
-    while True:
-        found = stage_table(cross_pairs(groups, classes, roots, percent, most), "cross")
-        rest = stage_table(found.where("a is not null").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti"), "rest")
-        if not rest.isEmpty():
-            tried = tried.unionByName(rest)
-            roots = absorbed(roots, stage_table(exact_links(docs, rest, classes, words, percent, id_col, text_col), "links"))
-        more = found.where("a is null").select("gid").distinct()
-        if more.isEmpty():
-            break
-        groups = stage_table(groups.join(more, "gid", "left_semi"), "groups")  # the other groups have shown all their pairs
-        most *= 64
-    named = members.join(roots, "ref", "left").select("id", "n", F.coalesce("root", "ref").alias("root"))
-    least = named.where("root is not null").groupBy("root").agg(F.min("id").alias("least"))
-    out = named.join(least, "root", "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("least", "id").alias("component_id"))
+    hot = {int(np.int64(r["ref"]).view(U)): int(r["n"]) for r in top if r["n"] > BUCKET_ROWS}
+    groups = shared_groups(docs, heavy[order], rank[order], hot, int(postings // BUCKET_ROWS) + 1, words, percent, text_col)
+    drop_staged(frequent)
+    leader = F.when(F.col("part") == 0, F.element_at("refs", 1))
+    members_of = groups.select("gid", leader.alias("leader"), F.ceil(F.col("size") / TILE_ROWS).cast("bigint").alias("tiles"), F.explode("refs").alias("ref"))
+    grouped = stage_table(members_of.join(classes.select("ref", "n", "bitmap"), "ref"), "groups")
+    block = connected(grouped, percent, None, "bounds")
+    drop_staged(grouped)
+    block = block.unionByName(block.select(F.col("root").alias("ref"), "root").distinct())
+    inside = stage_table(block.join(classes.select("ref", "id", "n"), "ref"), "blocks")
+    shape = inside.groupBy("root").agg(F.greatest(F.ceil(F.count(F.lit(1)) / TILE_ROWS), F.ceil(F.sum("n") / TILE_SHINGLES)).cast("bigint").alias("tiles"))
+    several = shape.where("tiles > 1")  # at most one row per TILE_ROWS classes
+    blocks = inside.join(several, "root", "left").select(F.col("root").alias("gid"), F.col("root").alias("leader"), F.coalesce("tiles", F.lit(1).cast("bigint")).alias("tiles"), "ref", "id")
+    read_again = stage_table(texts_of(docs, blocks, words, id_col, text_col), "texts")
+    roots = connected(read_again, percent, words, "links")
+    drop_staged(read_again)
+    top_of = classes.select("ref", "id").join(roots, "ref", "left").withColumn("root", F.coalesce("root", "ref"))
+    least = top_of.groupBy("root").agg(F.min("id").alias("least"))
+    named = top_of.join(least, "root").select("ref", F.col("least").alias("component_id"))
+    out = members.join(named, "ref", "left")
+    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("ref").isNull(), F.col("id")).otherwise(F.col("component_id")).alias("component_id"))

@@ -151,6 +151,34 @@ def test_jaccard_components(spark, monkeypatch):
     assert jaccard.near_duplicates(docs_of(spark, []).limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("tile_rows, bucket_rows", [(8, 1 << 19), (5, 6), (2048, 6)])
+def test_jaccard_large_groups_equal_brute_force(spark, monkeypatch, tile_rows, bucket_rows):
+    """A group of many tiles whose members fall into one large, some small components and single texts; tokens of several buckets."""
+    rng = random.Random(31)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(4))
+    base = [word() for _ in range(60)]
+    near = lambda b, k: " ".join(word() if i in at else w for at in [rng.sample(range(len(b)), k)] for i, w in enumerate(b))
+    texts = [near(base, rng.randint(0, 3)) for _ in range(70)]
+    for _ in range(6):  # clusters around texts too far from the base, yet with common shingles
+        other = base[:40] + [word() for _ in range(20)]
+        texts += [near(other, 1) for _ in range(6)]
+    texts += [" ".join(base[:45] + [word() for _ in range(15)]) for _ in range(20)]
+    texts += texts[:4] + ["one two", "one two", "", None]
+    rng.shuffle(texts)
+    monkeypatch.setattr(jaccard, "TILE_ROWS", tile_rows)
+    monkeypatch.setattr(jaccard, "BUCKET_ROWS", bucket_rows)
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.near_duplicates(docs_of(spark, texts).repartition(3)).collect()}
+    assert got == components_by_hand(texts)
+
+
+def test_jaccard_null_and_repeated_ids(spark):
+    a, b = " ".join(f"w{i}" for i in range(40)), " ".join(f"v{i}" for i in range(40))
+    rows = [(None, a), (None, b), (5, a + " more"), (5, b + " more"), (5, "alone in the world of texts"), (None, "alone too"), (9, a), (9, a)]
+    got = jaccard.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string").repartition(2)).collect()
+    want = [(None, 36, 5), (None, 36, 5), (5, 37, 5), (5, 37, 5), (5, 2, 5), (None, 1, None), (9, 36, 5), (9, 36, 5)]
+    assert sorted(map(tuple, got), key=repr) == sorted(want, key=repr)
+
+
 def test_bitmap_bound_never_excludes_a_link():
     rng = np.random.default_rng(8)
     for _ in range(200):
