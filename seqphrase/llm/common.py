@@ -13,6 +13,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _local_dirs: dict[str, str] = {}
+#: Bits of a filter on hashes (8 MB, at any size of input), and of one of its slices.
+FILTER_BITS, SLICE_BITS = 1 << 26, 1 << 15
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -49,6 +51,40 @@ def drop_staged(df: DataFrame) -> None:
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def filter_bit(*columns):
+    """Place of a row's hash in a filter of FILTER_BITS bits."""
+    return F.pmod(F.xxhash64(*columns), F.lit(FILTER_BITS))
+
+
+def filter_slices(rows: DataFrame, bit) -> DataFrame:
+    """``slice``, ``bits``: the bits set by ``rows``, at most FILTER_BITS / SLICE_BITS rows of 4 KB, built in the tasks."""
+    return rows.select(F.floor(bit / SLICE_BITS).alias("slice"), (bit % SLICE_BITS).alias("bit")).groupBy("slice").agg(F.expr("bitmap_construct_agg(bit)").alias("bits"))
+
+
+def filter_bytes(rows: DataFrame, bit) -> np.ndarray:
+    """The filter as an array, for Python code in the tasks."""
+    whole = np.zeros(FILTER_BITS // 8, np.uint8)
+    for r in filter_slices(rows, bit).collect():
+        whole[int(r["slice"]) * SLICE_BITS // 8 :][: len(r["bits"])] = np.frombuffer(r["bits"], np.uint8)
+    return whole
+
+
+def bits_set(whole: np.ndarray, at: np.ndarray) -> np.ndarray:
+    return (whole[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool)
+
+
+def split_by_filter(df: DataFrame, key: str, rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(rows of ``df`` whose key may be among those of ``rows``, rows whose key is not), without moving any of them.
+
+    A filter of fixed size (8 MB) is broadcast, so that an exact join needs to shuffle the first part only.
+    """
+    bits = filter_slices(rows, filter_bit(key)).select(F.col("slice").alias("__slice"), F.col("bits").alias("__bits"))
+    held = F.expr("coalesce(shiftright(cast(conv(hex(substring(__bits, cast(__bit div 8 as int) + 1, 1)), 16, 10) as int), cast(__bit % 8 as int)) & 1 = 1, false)")
+    placed = df.withColumn("__slice", F.floor(filter_bit(key) / SLICE_BITS)).withColumn("__bit", filter_bit(key) % SLICE_BITS)
+    marked = placed.join(F.broadcast(bits), "__slice", "left").withColumn("__held", held).drop("__slice", "__bit", "__bits")
+    return marked.where("__held").drop("__held"), marked.where("not __held").drop("__held")
+
+
 def whole_groups(batches, keys: list[str]):
     """(table, cuts) of batches sorted by ``keys``: whole groups of equal keys, group i from cuts[i] to cuts[i + 1]."""
 

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from seqphrase.llm.common import ddl_type, stage_table, text_or_empty, trimmed
+from seqphrase.llm.common import FILTER_BITS, bits_set, ddl_type, filter_bytes, stage_table, text_or_empty, trimmed
 
 #: Fingerprints in one slice, about: bounds what one merging task holds.
 SLICE_ROWS = 1 << 18
@@ -105,8 +105,16 @@ def first_bits(sha: list[bytes]) -> pa.Array:
     return pa.array(np.frombuffer(b"".join(s[:8] for s in sha), ">i8").astype(np.int64))
 
 
-def distinct_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """fp, sha, ``norm`` (the normalised text), ``keep`` (largest id), ``n``: copies within a batch are one row already."""
+def place_of(fp: np.ndarray) -> np.ndarray:
+    """Place of a fingerprint in the filter: its own low bits, as it is a hash."""
+    return fp & np.int64(FILTER_BITS - 1)
+
+
+def distinct_texts(docs: DataFrame, wanted: np.ndarray, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """fp, sha, ``norm`` (the normalised text), ``keep`` (largest id), ``n``: copies within a batch are one row already.
+
+    Texts whose fingerprint the filter ``wanted`` rules out are not copies of others and stay in their task.
+    """
 
     def run(batches):
         for batch in batches:
@@ -116,7 +124,10 @@ def distinct_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                 at[0] = key if at[0] is None or key is not None and key > at[0] else at[0]
                 at[1] += 1
             sha = [hashlib.sha256(t).digest() for t in held]
-            cols = [first_bits(sha), pa.array(sha, pa.binary()), pa.array(list(held), pa.binary()), pa.array([v[0] for v in held.values()], batch.schema.field(0).type), pa.array([v[1] for v in held.values()], pa.int64())]
+            fp = first_bits(sha)
+            some = np.flatnonzero(bits_set(wanted, place_of(fp.to_numpy())))
+            texts, values = list(held), list(held.values())
+            cols = [fp.take(pa.array(some)), pa.array([sha[i] for i in some], pa.binary()), pa.array([texts[i] for i in some], pa.binary()), pa.array([values[i][0] for i in some], batch.schema.field(0).type), pa.array([values[i][1] for i in some], pa.int64())]
             yield pa.RecordBatch.from_arrays(cols, names=["fp", "sha", "norm", "keep", "n"])
 
     return docs.select(F.col(id_col), text_or_empty(text_col).alias("__text")).mapInArrow(trimmed(run), f"fp bigint, sha binary, norm binary, keep {ddl_type(docs, id_col)}, n bigint")
@@ -145,8 +156,9 @@ def repeated_fingerprints(marks: DataFrame, rows: int) -> DataFrame:
 def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per input row: id, keep_id (largest id of the equal texts), group_size, kept, text_sha256."""
     marks = stage_table(fingerprints(docs, id_col, text_col), "fingerprints")
-    repeated = repeated_fingerprints(marks, marks.count())
-    suspects = distinct_texts(docs, id_col, text_col).join(repeated, "fp", "left_semi")
+    repeated = stage_table(repeated_fingerprints(marks, marks.count()), "repeated")
+    wanted = filter_bytes(repeated, F.col("fp").bitwiseAND(FILTER_BITS - 1))
+    suspects = distinct_texts(docs, wanted, id_col, text_col).join(repeated, "fp", "left_semi")
     verified = suspects.groupBy("fp", "sha", "norm").agg(F.max("keep").alias("__keep"), F.sum("n").alias("__size"))
     classes = verified.groupBy("fp", "sha").agg(F.max("__keep").alias("__keep"), F.max("__size").alias("__size"), F.count(F.lit(1)).alias("__texts"))
     classes = classes.withColumn("__size", F.when(F.col("__texts") == 1, F.col("__size")).otherwise(F.raise_error(F.lit("two texts share a SHA-256 digest")).cast("bigint"))).drop("__texts")

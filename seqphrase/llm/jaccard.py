@@ -33,13 +33,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from seqphrase.llm.bpe import byte_slices
-from seqphrase.llm.common import ddl_type, drop_staged, heaviest, stage_table, text_or_empty, trimmed, whole_groups
+from seqphrase.llm.common import bits_set, ddl_type, drop_staged, filter_bit, filter_bytes, heaviest, stage_table, text_or_empty, trimmed, whole_groups
 
 #: Most shingles put last in the order (a broadcast of this bound), local count that reports one,
 #: postings a bucket, members a tile and their shingles, shingles a task counts together.
 HEAVY, HEAVY_LOCAL, BUCKET_ROWS, TILE_ROWS, TILE_SHINGLES, COUNTED = 65_536, 3, 1 << 19, 2048, 4_000_000, 1_500_000
-#: Bits of the filter on ids whose texts are read again (8 MB, at any size of input), and of a slice of it.
-ID_BITS, SLICE_BITS = 1 << 26, 1 << 15
 U = np.uint64
 TURN = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], U)
 
@@ -434,33 +432,21 @@ def connected(rows: DataFrame, percent: int, words: int | None, label: str) -> D
     return roots if links.isEmpty() else absorbed(roots, links)
 
 
-def id_filter(ids: DataFrame) -> np.ndarray:
-    """Bit per hash of the ids, ID_BITS of them; other ids may share a bit."""
-    at = F.pmod(F.xxhash64("id"), F.lit(ID_BITS))
-    # Bitmaps of slices are built in the tasks; at most ID_BITS / SLICE_BITS rows of 4 KB come back.
-    parts = ids.select((F.floor(at / SLICE_BITS)).alias("slice"), (at % SLICE_BITS).alias("bit")).groupBy("slice").agg(F.expr("bitmap_construct_agg(bit)").alias("bits")).collect()
-    whole = np.zeros(ID_BITS // 8, np.uint8)
-    for r in parts:
-        whole[int(r["slice"]) * SLICE_BITS // 8 :][: len(r["bits"])] = np.frombuffer(r["bits"], np.uint8)
-    return whole
-
-
 def texts_of(docs: DataFrame, blocks: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
     """Rows of ``blocks`` with the text of their class. A filter of fixed size on ids keeps the other texts out of the shuffle."""
-    wanted = id_filter(blocks.select("id"))
+    wanted = filter_bytes(blocks.select("id"), filter_bit("id"))
 
     def read(batches):
         seen: set = set()
         for b in batches:
-            at = b.column(0).to_numpy()
-            b = b.filter(pa.array((wanted[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool)))
+            b = b.filter(pa.array(bits_set(wanted, b.column(0).to_numpy())))
             for lo, hi in byte_slices(b.column(1), 2_000_000):
                 texts = b.column(1).slice(lo, hi - lo)
                 refs = [digest(s)[0] if len(s) else None for s in shingle_sets(texts.to_pylist(), words)]
                 new = [r is not None and r not in seen and not seen.add(r) for r in refs]
                 yield pa.RecordBatch.from_arrays([pa.array(refs, pa.int64()), texts], names=["ref", "text"]).filter(pa.array(new, pa.bool_()))
 
-    given = text_of(docs, id_col, text_col).select(F.pmod(F.xxhash64("id"), F.lit(ID_BITS)).alias("at"), "text")
+    given = text_of(docs, id_col, text_col).select(filter_bit("id").alias("at"), "text")
     return given.mapInArrow(trimmed(read), "ref bigint, text string").join(blocks.drop("id"), "ref")
 
 
