@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from seqphrase.llm import dedup, jaccard, packing, quality
-from seqphrase.llm.common import crc32_of_id, stage_table
+from seqphrase.llm.common import crc32_of_id, split_by_filter, stage_table
 from seqphrase.llm.queries import WORD_VOCABULARY, tokenizer_file
 
 #: Documents that score below are rejected.
@@ -34,10 +34,11 @@ def one_of_each(docs: DataFrame, keyed: DataFrame, groups: DataFrame, survives:
     """Rows of ``docs`` whose key survives in ``groups`` (key in doc_id); of rows equal in every column one."""
     states = groups.groupBy(F.col("doc_id").alias("__gone")).agg(F.max(F.expr(survives)).alias("stays"), F.count(F.lit(1)).alias("n"))
     gone = stage_table(states.where("not stays or n > 1").select("__gone", "stays"), "gone")
-    kept = keyed.join(gone, keyed["__key"] == gone["__gone"], "left_anti")
+    unsure, sure = split_by_filter(keyed, "__key", gone.select(F.col("__gone").alias("__key")))
+    kept = sure.unionByName(unsure.join(gone, unsure["__key"] == gone["__gone"], "left_anti"))
     again = gone.where("stays")
     if not again.isEmpty():
-        kept = kept.unionByName(keyed.join(again, keyed["__key"] == again["__gone"], "left_semi").dropDuplicates(["__key"]))
+        kept = kept.unionByName(unsure.join(again, unsure["__key"] == again["__gone"], "left_semi").dropDuplicates(["__key"]))
     return kept.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
