@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import copy
 from collections import Counter
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -102,87 +103,115 @@ class GatedModel:
         self.p["bc"] = np.log(by_class.sum(1) + 1e-9).astype(np.float32)
         self.p["bm"] = np.where(by_class > 0, np.log(np.maximum(by_class, 1e-9)), -1e9).astype(np.float32)
 
-    def step(self, h: np.ndarray, token: np.ndarray):
-        n, p = self.hidden, self.p
-        x, r = p["e"][token] + p["b"], h @ p["u"]
+    def inputs(self) -> np.ndarray:
+        """What each token adds to the gates: a row per token."""
+        return self.p["e"] + self.p["b"]
+
+    def step(self, h: np.ndarray, x: np.ndarray):
+        """Next state from rows of ``inputs``; and the parts that backpropagation needs."""
+        n = self.hidden
+        r = h @ self.p["u"]
         zr = sigmoid(x[:, : 2 * n] + r[:, : 2 * n])
         z, g = zr[:, :n], zr[:, n:]
         c = np.tanh(x[:, 2 * n :] + g * r[:, 2 * n :])
         return h + z * (c - h), (h, r, z, g, c)
 
+    @staticmethod
+    def exponents(h: np.ndarray, w: np.ndarray, b: np.ndarray):
+        """(logits less a shift, their exponentials, sums by row). States lie in [-1, 1], so that the weights bound the logits."""
+        a = h @ w.T + b
+        reach = float(np.abs(w).sum(1).max())
+        a -= b.max() + reach if reach < 30 else a.max(1, keepdims=True)
+        e = np.exp(a)
+        return a, e, e @ np.ones(e.shape[1], e.dtype)
+
     def log_prob(self, h: np.ndarray, target: np.ndarray, grads: dict | None = None, scale: np.ndarray | None = None):
         """Natural log probability of each target after state h; with ``grads`` also the gradient on h, each row times its ``scale``."""
         p, cls, member = self.p, target // self.members, target % self.members
-        a = h @ p["wc"].T + p["bc"]
-        a -= a.max(1, keepdims=True)
-        e = np.exp(a)
-        s = e.sum(1)
+        order = np.argsort(cls.astype(np.int16), kind="stable")  # rows of a class lie together
+        h, cls, member = h[order], cls[order], member[order]
+        cuts = np.searchsorted(cls, np.arange(self.classes + 1))
         row = np.arange(len(h))
-        out = (a[row, cls] - np.log(s)).astype(np.float64)
+        a, e, s = self.exponents(h, p["wc"], p["bc"])
+        lp = a[row, cls].astype(np.float64) - np.log(s)
         dh = None
         if grads is not None:
-            d = e / s[:, None]
-            d[row, cls] -= 1
-            d *= scale[:, None]
-            grads["wc"] += d.T @ h
-            grads["bc"] += d.sum(0)
-            dh = d @ p["wc"]
-        order = np.argsort(cls, kind="stable")
-        cuts = np.searchsorted(cls[order], np.arange(self.classes + 1))
-        for k in range(self.classes):
-            rows = order[cuts[k] : cuts[k + 1]]
-            if not len(rows):
-                continue
-            hk = h[rows]
-            m = hk @ p["wm"][k].T + p["bm"][k]
-            m -= m.max(1, keepdims=True)
-            e = np.exp(m)
-            s = e.sum(1)
-            inner = np.arange(len(rows))
-            out[rows] += m[inner, member[rows]] - np.log(s)
+            scale = scale[order]
+            e *= (scale / s)[:, None]
+            e[row, cls] -= scale
+            grads["wc"] += e.T @ h
+            grads["bc"] += e.sum(0)
+            dh = e @ p["wc"]
+        for k in np.flatnonzero(np.diff(cuts)).tolist():
+            lo, hi = cuts[k], cuts[k + 1]
+            hk = h[lo:hi]
+            a, e, s = self.exponents(hk, p["wm"][k], p["bm"][k])
+            inner = row[: hi - lo]
+            lp[lo:hi] += a[inner, member[lo:hi]] - np.log(s)
             if grads is not None:
-                d = e / s[:, None]
-                d[inner, member[rows]] -= 1
-                d *= scale[rows, None]
-                grads["wm"][k] += d.T @ hk
-                grads["bm"][k] += d.sum(0)
-                dh[rows] += d @ p["wm"][k]
-        return out, dh
+                e *= (scale[lo:hi] / s)[:, None]
+                e[inner, member[lo:hi]] -= scale[lo:hi]
+                grads["wm"][k] += e.T @ hk
+                grads["bm"][k] += e.sum(0)
+                dh[lo:hi] += e @ p["wm"][k]
+        back = np.empty_like(order)
+        back[order] = row
+        return lp[back], dh if dh is None else dh[back]
 
     def window(self, h: np.ndarray, inputs: np.ndarray, targets: np.ndarray, fresh: np.ndarray, real: np.ndarray | None = None):
         """Loss, gradients and last state of a window (steps x streams); ``fresh`` resets a stream's state before a step, targets that are not ``real`` are padding."""
-        n, p, steps = self.hidden, self.p, len(inputs)
+        n, p, steps, wide = self.hidden, self.p, len(inputs), h.shape[0]
         grads = {k: np.zeros_like(v) for k, v in p.items()}
-        kept, states = [], []
-        for t in range(steps):
-            h = h * ~fresh[t][:, None]
-            h, memo = self.step(h, inputs[t])
-            kept.append(memo)
-            states.append(h)
-        weight = np.ones(targets.size, np.float32) if real is None else real.reshape(-1).astype(np.float32)
+        going = ~fresh[:, :, None]
+        x, kind = self.inputs()[inputs], h.dtype
+        prev, c = np.empty((2, steps, wide, n), kind)
+        r, zr, states = np.empty((steps, wide, 3 * n), kind), np.empty((steps, wide, 2 * n), kind), np.empty((steps, wide, n), kind)
+        for t in range(steps):  # as ``step``, into arrays of the window
+            before, gate, cand = prev[t], zr[t], c[t]
+            np.multiply(h, going[t], out=before)
+            np.matmul(before, p["u"], out=r[t])
+            np.add(x[t, :, : 2 * n], r[t, :, : 2 * n], out=gate)
+            np.negative(gate, out=gate)
+            np.exp(gate, out=gate)
+            gate += 1
+            np.reciprocal(gate, out=gate)
+            np.multiply(gate[:, n:], r[t, :, 2 * n :], out=cand)
+            cand += x[t, :, 2 * n :]
+            np.tanh(cand, out=cand)
+            h = np.subtract(cand, before, out=states[t])
+            h *= gate[:, :n]
+            h += before
+        z, g = zr[:, :, :n], zr[:, :, n:]
+        weight = np.ones(targets.size, h.dtype) if real is None else real.reshape(-1).astype(h.dtype)
         weight /= weight.sum()
-        lp, dflat = self.log_prob(np.concatenate(states), targets.reshape(-1), grads, weight)
-        dstate, dh = dflat.reshape(steps, -1, n), np.zeros_like(h)
-        gates, recs = np.empty((2, steps, len(h), 3 * n), np.float32)
+        lp, dflat = self.log_prob(states.reshape(-1, n), targets.reshape(-1), grads, weight)
+        dstate = dflat.reshape(steps, wide, n)
+        # How a state's gradient spreads, for all steps at once: to the candidate, the update gate, the reset gate; and past the step.
+        candidate = z * (1 - c * c)
+        past = 1 - z
+        spread = np.empty((steps, wide, 3, n), kind)
+        np.multiply((c - prev) * z, past, out=spread[:, :, 0])
+        np.multiply(candidate, g, out=spread[:, :, 2])
+        np.multiply(spread[:, :, 2], r[:, :, 2 * n :] * (1 - g), out=spread[:, :, 1])
+        past *= going
+        ut, dh = np.ascontiguousarray(p["u"].T), np.zeros_like(h)
+        rec, every, through = np.empty((steps, wide, 3 * n), kind), np.empty((steps, wide, n), kind), np.empty((wide, n), kind)
         for t in range(steps - 1, -1, -1):
-            dh = dh + dstate[t]
-            prev, r, z, g, c = kept[t]
-            da = dh * z * (1 - c * c)
-            gate, rec = gates[t], recs[t]
-            gate[:, :n] = dh * (c - prev) * z * (1 - z)
-            gate[:, n : 2 * n] = da * r[:, 2 * n :] * g * (1 - g)
-            gate[:, 2 * n :] = da
-            rec[:, : 2 * n] = gate[:, : 2 * n]
-            rec[:, 2 * n :] = da * g
-            dh = (dh * (1 - z) + rec @ p["u"].T) * ~fresh[t][:, None]
-        grads["u"] += np.concatenate([k[0] for k in kept]).T @ recs.reshape(-1, 3 * n)
-        gates = gates.reshape(-1, 3 * n)
+            here = np.add(dh, dstate[t], out=every[t])
+            np.multiply(spread[t], here[:, None, :], out=rec[t].reshape(wide, 3, n))
+            np.matmul(rec[t], ut, out=through)
+            through *= going[t]
+            np.multiply(here, past[t], out=dh)
+            dh += through
+        grads["u"] += prev.reshape(-1, n).T @ rec.reshape(-1, 3 * n)
+        np.multiply(every, candidate, out=rec[:, :, 2 * n :])  # from here on the gradients of the gates' inputs
+        gates = rec.reshape(-1, 3 * n)
         grads["b"] += gates.sum(0)
         token = inputs.reshape(-1)
         order = np.argsort(token, kind="stable")
         first = np.flatnonzero(np.diff(token[order], prepend=-1))
         grads["e"][token[order[first]]] += np.add.reduceat(gates[order], first, axis=0)
-        return -(lp * weight).sum(), grads, h
+        return -(lp * weight).sum(), grads, h.copy()
 
     def fit(self, docs: list[np.ndarray], end: int, streams: int = 32, steps: int = 32, epochs: int = 3, rate: float = 0.01, clip: float = 1.0, memory: dict | None = None) -> GatedModel:
         """Truncated backpropagation: windows of ``steps`` tokens, the state carried from one to the next.
@@ -208,14 +237,22 @@ class GatedModel:
                 if not real[lo : lo + steps].any():
                     break
                 _, grads, h = self.window(h, x, target[lo : lo + steps], x == end, real[lo : lo + steps])
-                norm = np.sqrt(sum(float((g * g).sum()) for g in grads.values()))
+                norm = np.sqrt(sum(float(np.vdot(g, g)) for g in grads.values()))
                 n = memory["n"] = memory.get("n", 0) + 1
                 for k, g in grads.items():
                     g *= min(1.0, clip / (norm + 1e-12))
                     m, v = moment[k]
-                    m += 0.1 * (g - m)
-                    v += 0.001 * (g * g - v)
-                    self.p[k] = self.p[k] - (rate * 0.5**epoch * (m / (1 - 0.9**n)) / (np.sqrt(v / (1 - 0.999**n)) + 1e-8)).astype(np.float32)
+                    m *= 0.9
+                    m += 0.1 * g
+                    v *= 0.999
+                    g *= g
+                    g *= 0.001
+                    v += g
+                    root = np.sqrt(v)
+                    root += 1e-8 * np.sqrt(1 - 0.999**n)
+                    np.divide(m, root, out=root)
+                    root *= rate * 0.5**epoch * np.sqrt(1 - 0.999**n) / (1 - 0.9**n)
+                    self.p[k] = self.p[k] - root
         return self
 
     def flat(self) -> np.ndarray:
@@ -242,9 +279,10 @@ class GatedModel:
         alive = np.searchsorted(-size, -np.arange(size[0]), side="left")  # documents longer than t
         h, total = np.zeros((len(docs), self.hidden), np.float32), np.zeros(len(docs))
         token, states, rows, wanted, held = np.full(len(docs), end), [], [], [], 0
+        x = self.inputs()
         for t in range(int(size[0])):
             b = int(alive[t])
-            h, _ = self.step(h[:b], token[:b])
+            h, _ = self.step(h[:b], x[token[:b]])
             token = line[begin[:b] + t]
             states.append(h)
             rows.append(b)
@@ -275,35 +313,33 @@ class Lexicon:
             sums[k][1] -= 1
         self.kind_mass = np.array([np.log10(sums[k][0] + sums[k][1] + 1) for k in range(RARE_KINDS)])
         self.model_counts = np.array([self.count.get(w, 0) for w in model] + [sums[k][0] for k in range(RARE_KINDS)], np.float64)
-        # What a head word adds: token id, log10(c + 1), and its constant part in the score.
-        self.known = {}
-        for w, c in head:
-            i = self.id.get(w)
-            lc = float(np.log10(c + 1))
-            self.known[w] = (i, lc, 0.0) if i is not None else (len(model) + rare_kind(w), lc, lc - float(self.kind_mass[rare_kind(w)]))
-        self.token = {w: at[0] for w, at in self.known.items()}
+        # What a head word adds, by its place: token id, log10(c + 1), and its constant part in the score. Other words have the last place.
         self.first_rare = len(model)
+        self.at = {w: i for i, (w, _) in enumerate(head)}
+        self.log = np.array([np.log10(c + 1) for _, c in head] + [0.0])
+        rare = np.array([-1 if w in self.id else rare_kind(w) for w, _ in head] + [-1])
+        self.token = np.where(rare >= 0, self.first_rare + rare, [self.id.get(w, 0) for w, _ in head] + [0])
+        self.constant = np.where(rare >= 0, self.log - self.kind_mass[rare], 0.0)
+
+    def places(self, words: list[bytes]) -> np.ndarray:
+        return np.fromiter(map(self.at.get, words, repeat(len(self.at))), np.int64, len(words))
 
     def ids(self, words: list[bytes]) -> np.ndarray:
-        get = self.token.get
-        return np.array([i if (i := get(w)) is not None else self.first_rare + rare_kind(w) for w in words], np.int64)
+        place = self.places(words)
+        ids = self.token[place]
+        other = np.flatnonzero(place == len(self.at))
+        ids[other] = [self.first_rare + rare_kind(words[i]) for i in other.tolist()]
+        return ids
 
     def read(self, words: list[bytes]) -> tuple[np.ndarray, float, float, list[bytes]]:
         """(token ids, sum of log10(c + 1) over head words, constant part of the score, words that the head lacks)."""
-        get, ids, tail = self.known.get, [], []
-        base = extra = 0.0
-        for w in words:
-            at = get(w)
-            if at is None:
-                k = rare_kind(w)
-                ids.append(self.first_rare + k)
-                extra -= self.kind_mass[k]
-                tail.append(w)
-            else:
-                ids.append(at[0])
-                base += at[1]
-                extra += at[2]
-        return np.array(ids, np.int64), base, float(extra), tail
+        place = self.places(words)
+        ids = self.token[place]
+        other = np.flatnonzero(place == len(self.at))
+        tail = [words[i] for i in other.tolist()]
+        kinds = np.fromiter(map(rare_kind, tail), np.int64, len(tail))
+        ids[other] = self.first_rare + kinds
+        return ids, float(self.log[place].sum()), float(self.constant[place].sum() - self.kind_mass[kinds].sum()), tail
 
 
 def learn_everywhere(texts: DataFrame, lexicon: Lexicon, model: GatedModel) -> GatedModel:
