@@ -386,6 +386,25 @@ def test_licences(spark):
     assert len(rows) == len(files) and licenses.scan(df.limit(0)).count() == 0
 
 
+def test_licence_lines_are_found(spark):
+    lines = {
+        "All rights reserved.": "Proprietary", "Copyright (c) 2020 Foo Inc. All rights reserved.": "Proprietary", "Released under the MIT License.": "MIT",
+        "# Licensed under the MIT license. See LICENSE file in the project root.": "MIT", "Licensed under the Apache License, Version 2.0.": "Apache-2.0",
+        "Licensed under CC BY-NC 4.0.": "CC-BY-NC-4.0", "This work is licensed under the GNU General Public License, version 3.": "GPL-3.0",
+        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.": "GPL-3.0",
+        "Subject to the terms of the Mozilla Public License, v. 2.0. More follows here.": "MPL-2.0", "a licence to print money": None, "": None,
+    }
+    prose = "the quick brown fox jumps over many lazy dogs and sleeps\n" * 20
+    rows = [(i, f"d{i}/a.txt", f"{prose}{x}\n{prose}") for i, x in enumerate(lines)]
+    rows += rows[:1] + [(99, "d0/b.txt", "nothing"), (100, "LICENCE.txt", prose + "Released under the ISC License")]  # prose with a notice covers no directory, a licence file does
+    got = licenses.scan(spark.createDataFrame(rows, "doc_id bigint, path string, text string")).collect()
+    assert len(got) == len(rows)
+    found = {r["doc_id"]: (r["header_licence"], r["inherited_from"]) for r in got}
+    for i, (x, want) in enumerate(lines.items()):
+        assert found[i] == (want, None if want else ""), x
+    assert found[99] == (None, "")
+
+
 def test_cover_tree_search(spark):
     rng = np.random.default_rng(1)
     vectors = [[float(x) for x in v] for v in np.concatenate([rng.normal(size=(150, 6)) * 0.05 + rng.normal(size=(1, 6)) for _ in range(3)])]
