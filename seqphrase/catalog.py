@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from seqphrase.plans import audit, grammar, language, measures, models, relational, streams, text  # noqa: F401  (they register queries)
+from seqphrase.plans import audit, experiments, grammar, language, measures, models, relational, streams, text  # noqa: F401  (they register queries)
 from seqphrase.registry import ORACLES, QUERIES  # noqa: F401
 
 

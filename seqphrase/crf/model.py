@@ -247,6 +247,10 @@ def lbfgs(evaluate: Callable, x: np.ndarray, iterations: int, tol: float, memory
     return x
 
 
+#: Cells of a gradient that travel together.
+GRADIENT_BLOCK = 1 << 15
+
+
 @dataclass
 class CRFTrainer:
     """Penalised conditional log-likelihood, maximised by the driver over jobs of partial gradients."""
@@ -276,13 +280,18 @@ class CRFTrainer:
                     value, state, trans = value + v, s if state is None else state + s, t if trans is None else trans + t
                 if state is not None:
                     flat = np.concatenate([state.ravel(), trans.ravel(), [value]])
-                    hit = np.flatnonzero(flat)
-                    yield pa.RecordBatch.from_arrays([pa.array(hit), pa.array(flat[hit])], names=["k", "g"])
+                    cuts = range(0, len(flat), GRADIENT_BLOCK)
+                    yield pa.RecordBatch.from_arrays([pa.array(cuts, pa.int64()), pa.array([flat[k : k + GRADIENT_BLOCK].tobytes() for k in cuts], pa.binary())], names=["k", "g"])
 
-            parts = df.select("ids", "labels").mapInArrow(run, "k bigint, g double").groupBy("k").agg(F.sum("g").alias("g")).toArrow()
+            def total(t):
+                return pa.table({"k": t["k"][:1], "g": pa.array([sum(np.frombuffer(x) for x in t["g"].to_pylist()).tobytes()], pa.binary())})
+
+            # Dense blocks of a task meet by block: one row a block and task, one sum a block for the driver.
+            parts = df.select("ids", "labels").mapInArrow(run, "k bigint, g binary").groupBy("k").applyInArrow(lambda t: total(t), "k bigint, g binary").toArrow()
             shared.unpersist()
             g = np.zeros(size + y * y + 1)
-            g[parts["k"].to_numpy()] = parts["g"].to_numpy()
+            for k, block in zip(parts["k"].to_pylist(), parts["g"].to_pylist()):
+                g[k : k + GRADIENT_BLOCK] = np.frombuffer(block)
             value = -g[-1] + (x @ x) / (2 * self.variance)
             self.history.append(value)
             return value, -g[:-1] + x / self.variance

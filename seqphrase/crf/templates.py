@@ -31,7 +31,6 @@ SEGMENT: list[Template] = [
     *unigrams("c", (-1, 0, 1)), run_of("c", -1, 0), run_of("c", 0, 1), run_of("c", -1, 1),
     *unigrams("b", (-1, 0, 1)), *unigrams("sb", (0,)), *unigrams("wl", (0,)), *unigrams("wt", (0,)), joined(("wl", 0), ("wt", 0)), run_of("d", -1, 0, 1), *unigrams("pm", (0,)),
 ]
-SEGMENT_WIDE: list[Template] = [*SEGMENT, *unigrams("c", (-2, 2))]
 #: Tagging: mark, length, possible tags, first and last character of unknown words.
 TAG: list[Template] = [
     *unigrams("lpos", range(-2, 3)), *[t for f in ("pm", "wl", "fc", "lc") for t in unigrams(f, (-1, 0, 1))],
@@ -55,10 +54,20 @@ CHUNK: list[Template] = [t for g in CHUNK_GROUPS.values() for t in g]
 FIELDS = {"segment": ["c", "b", "sb", "wl", "wt", "d", "pm"], "tag": ["lpos", "pm", "wl", "fc", "lc"], "chunk": ["pos", "sp", "lw", "fc", "ec", "sw1", "sw2"]}
 
 
+def without_fields(templates: list[Template], fields: set[str]) -> list[Template]:
+    """Templates that use none of ``fields``: a source of features left out."""
+    return [t for t in templates if not fields & {f for f, _ in t[1]}]
+
+
 def without(group: str) -> list[Template]:
     return [t for g, ts in CHUNK_GROUPS.items() if g != group for t in ts]
 
 
+def with_extra(templates: list[Template], fields: list[str], offsets=(-1, 0, 1)) -> list[Template]:
+    """Templates of further fields of the caller's, such as lexical senses, behind the given ones. There are no such fields by default."""
+    return [*templates, *[t for f in fields for t in unigrams(f, offsets)]]
+
+
 def field_at(items: Column, i: Column, field: str, offset: int) -> Column:
     """Field of the item ``offset`` places on; edges are ``<s>`` and ``</s>``."""
     j = i + offset

@@ -12,12 +12,31 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 from pyspark.sql.types import StringType
 
-#: Glyph variants folded to the form used in the lexicon.
-VARIANTS = {"裏": "裡", "説": "說"}
+# Glyph variants and the form used in the lexicon, in pairs.
+VARIANT_PAIRS = "裏裡 説說 爲為 羣群 牀床 峯峰 衆眾 線綫 啓啟 汚污 戸戶 强強 鶏雞 録錄 緑綠 産產 絶絕 税稅 脱脫 悦悅 鋭銳 閲閱 敎教 靑青 淸清 郞郎 黒黑 歩步 内內 冊册 尙尚 巻卷 徳德 恵惠 戻戾 毎每 溫温 真眞 硏研 祿禄 竝並 頽頹 髙高"
+VARIANTS = {p[0]: p[1] for p in VARIANT_PAIRS.split() if p[0] != p[1]}
 PLACEHOLDER = "□"
 TOKEN = r"[\p{L}]+|[0-9]+|[^\p{L}0-9\s]"
-#: Text that NFC might change: combining marks, compatibility ideographs, conjoining jamo, composed-excluded letters.
-UNSTABLE = r"[\p{M}\x{0340}-\x{0345}\x{0958}-\x{095F}\x{1100}-\x{11FF}\x{2126}\x{212A}\x{212B}\x{2ADC}\x{F900}-\x{FAFF}\x{FB1D}-\x{FB4E}]"
+
+
+@lru_cache(maxsize=1)
+def unstable() -> str:
+    """Pattern of every code point that NFC may change: by itself, by its combining class, or as the second of a composition."""
+    second = set()
+    for c in range(0x80, 0x30000):
+        parts = unicodedata.decomposition(chr(c)).split()
+        if len(parts) == 2 and not parts[0].startswith("<"):
+            second.add(int(parts[1], 16))
+    jamo = [*range(0x1161, 0x1176), *range(0x11A8, 0x11C3)]  # composed by rule
+    seen = sorted({c for c in range(0x80, 0x30000) if not 0xD800 <= c < 0xE000 and (unicodedata.combining(chr(c)) or unicodedata.normalize("NFC", chr(c)) != chr(c))} | second | set(jamo))
+    runs: list[list[int]] = []
+    for c in seen:
+        if runs and c == runs[-1][1] + 1:
+            runs[-1][1] = c
+        else:
+            runs.append([c, c])
+    # The last planes hold nothing but tags and private use today; combining marks there are taken by property.
+    return "[" + "".join(f"\\x{{{a:X}}}-\\x{{{b:X}}}" for a, b in runs) + r"\p{M}]"
 
 
 @pandas_udf(StringType())
@@ -39,7 +58,7 @@ def fold_variants(col: Column, variants: dict[str, str] | None = None) -> Column
 def normalize_text(df: DataFrame, col: str, variants: dict[str, str] | None = None, out: str | None = None) -> DataFrame:
     """NFC and variant folding. Rows without suspicious characters never reach Python; null stays null."""
     out = out or col
-    suspect = F.col(col).rlike(UNSTABLE)
+    suspect = F.col(col).rlike(unstable())
     # The gate empties clean rows before the Arrow call, so that their text is not sent.
     composed = df.withColumn("__gated", F.when(suspect, F.col(col))).withColumn("__nfc", _nfc("__gated"))
     return composed.withColumn(out, fold_variants(F.coalesce("__nfc", F.col(col)), variants)).drop("__gated", "__nfc")

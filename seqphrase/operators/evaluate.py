@@ -6,8 +6,10 @@ with their multiplicity. Ratios over zero are null.
 
 from __future__ import annotations
 
+import time
+
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 
@@ -73,6 +75,36 @@ def bracket_macro(df: DataFrame, gold: str, pred: str, by: str = "sentence", typ
     return mean.select(F.round("p", 6).alias("p"), F.round("r", 6).alias("r"), F.round(2 * F.col("p") * F.col("r") / (F.col("p") + F.col("r")), 6).alias("f"))
 
 
+def char_spans(spans: Column, forms: Column) -> Column:
+    """Spans over tokens as spans over characters, so that tokenisations can be compared."""
+    upto = lambda n: F.aggregate(F.slice(forms, 1, n), F.lit(0), lambda a, w: a + F.length(w))
+    return F.transform(spans, lambda s: F.struct(s["type"].alias("type"), upto(s["start"]).alias("start"), upto(s["end"]).alias("end")))
+
+
+def recall_by(df: DataFrame, gold: str, pred: str, by: list[str]) -> DataFrame:
+    """by..., tag, tokens, correct, recall over rows with one gold and one predicted tag."""
+    hit = (F.col(gold) == F.col(pred)).cast("int")
+    return df.groupBy(*by, F.col(gold).alias("tag")).agg(F.count(F.lit(1)).alias("tokens"), F.sum(hit).alias("correct"), F.round(F.avg(hit), 6).alias("recall"))
+
+
+def tagged_words_prf(df: DataFrame, gold: str, gold_tags: str, pred: str, pred_tags: str, by: list[str]) -> DataFrame:
+    """Predicted words that have both the interval and the tag of a gold word."""
+    keyed = lambda words, tags: F.zip_with(word_spans(F.col(words)), F.col(tags), lambda s, t: F.concat_ws(":", s, t))
+    spans = df.select(*by, keyed(gold, gold_tags).alias("g"), keyed(pred, pred_tags).alias("p"))
+    counted = spans.select(*by, F.size(F.array_intersect("g", "p")).alias("tp"), F.size("g").alias("gold"), F.size("p").alias("pred"))
+    return prf(counted.groupBy(*by).agg(*[F.sum(c).alias(c) for c in ("tp", "gold", "pred")]))
+
+
+def run_metrics(df: DataFrame, counts: dict[str, Column], name: str) -> dict:
+    """Runs ``df`` to its end once and observes ``counts`` on the way: {name, seconds, counts..., each a second}."""
+    seen = Observation(name)
+    began = time.time()
+    df.observe(seen, *[c.alias(k) for k, c in counts.items()]).write.format("noop").mode("overwrite").save()
+    seconds = time.time() - began
+    found = {k: int(seen.get[k] or 0) for k in counts}
+    return {"name": name, "seconds": round(seconds, 3), **found, **{f"{k}_per_second": round(v / seconds, 1) for k, v in found.items()}}
+
+
 def phrase_recovery(df: DataFrame, gold: str, pred: str, types: list[str]) -> DataFrame:
     """type, truth, matched, ratio (percent, null without truth); a row for every type asked for."""
     found = by_type(df, gold, pred, types, []).groupBy("type").agg(F.sum("gold").alias("truth"), F.sum("tp").alias("matched"))

@@ -23,7 +23,7 @@ def split_sentences(df: DataFrame, col: str = "text", max_len: int = 512) -> Dat
     found = df.select("*", F.posexplode(F.regexp_extract_all(F.coalesce(F.col(col), F.lit("")), F.lit(SENTENCE), F.lit(0))).alias("__s", "__piece")).drop(col)
     worded = found.withColumn("__w", tokens(F.col("__piece"))).where(F.size("__w") > 0)
     cut = worded.select("*", F.explode(F.sequence(F.lit(0), F.floor((F.size("__w") - 1) / max_len).cast("int"))).alias("__k"))
-    return cut.withColumn("words", F.slice(F.col("__w"), F.col("__k") * max_len + 1, F.lit(max_len))).withColumn("sent_no", F.col("__s") * 1000 + F.col("__k")).drop("__s", "__piece", "__w", "__k")
+    return cut.withColumn("words", F.slice(F.col("__w"), F.col("__k") * max_len + 1, F.lit(max_len))).withColumn("sent_no", F.col("__s").cast("bigint") * 1_000_000 + F.col("__k")).drop("__s", "__piece", "__w", "__k")
 
 
 def ngrams(words: Column, n: int) -> Column:
@@ -32,9 +32,12 @@ def ngrams(words: Column, n: int) -> Column:
 
 
 def ngram_counts(corpus: DataFrame, n: int, by: list[str] | None = None) -> DataFrame:
-    """Counts of n adjacent words within a row: by..., w1..wn, cnt. Counted in the tasks before the shuffle."""
+    """Counts of n adjacent words within a row: by..., w1..wn, cnt. Counted in the tasks before the shuffle.
+
+    A null word is a break: no n-gram holds it, and none is made across it.
+    """
     by = by or []
-    rows = corpus.select(*by, F.explode_outer(ngrams(F.col("words"), n)).alias("g")).where("g is not null")  # outer: no inferred filter that tokenises twice
+    rows = corpus.select(*by, F.explode_outer(ngrams(F.col("words"), n)).alias("g")).where("g is not null and not exists(g, x -> x is null)")  # outer: no inferred filter that tokenises twice
     return rows.groupBy(*by, *[F.get("g", F.lit(i)).alias(f"w{i + 1}") for i in range(n)]).agg(F.count(F.lit(1)).alias("cnt"))
 
 

@@ -70,11 +70,19 @@ def ambiguity_report(spark, sf_dir):
     return grouped.where("whole and size(r) > 1").select("form", F.array_join("r", " | ").alias("readings"), F.size("r").cast("bigint").alias("n"))
 
 
+@query(f"""WITH {G_SQL}, rt AS (SELECT sent_id, i, split_part(item, '/', 1) AS form, split_part(item, '/', 2) AS pos FROM (SELECT sent_id, unnest(x) AS item, unnest(range(len(x))) AS i FROM (SELECT sent_id, string_split(raw_str, ' ') AS x FROM g)))
+SELECT a.form AS w1, b.form AS w2, count(*) AS cnt FROM rt a JOIN rt b ON a.sent_id = b.sent_id AND b.i = a.i + 1 WHERE a.pos NOT IN ('Nf', 'Neu') AND b.pos NOT IN ('Nf', 'Neu') GROUP BY ALL""")
+def pairs_without_numbers(spark, sf_dir):
+    """Adjacent pairs that the audit looks at: measures and numbers are breaks, which no pair crosses."""
+    rows = grammar.layers(grammar.grammar_corpus(spark, sf_dir)).select(audit.without_tags("raw").alias("words"))
+    return surface.ngram_counts(rows, 2)
+
+
 @query(f"""WITH {G_SQL} SELECT split, count(*) AS sents, sum((seeded AND frame IN (1, 2))::INT)::BIGINT AS changed, round(avg((seeded AND frame IN (1, 2))::INT), 6) AS share FROM g GROUP BY split""")
 def repair_rate(spark, sf_dir):
     """Sentences that the audit repairs in the raw layer; the oracle knows which were seeded."""
     rows = grammar.layers(grammar.grammar_corpus(spark, sf_dir)).select("sent_id", "split", F.col("raw.form").alias("words"), audit.without_tags("raw").alias("plain"))
-    audited = audit.split_merge_conflicts(rows.select(F.filter("plain", lambda w: w.isNotNull()).alias("words")), [])
+    audited = audit.split_merge_conflicts(rows.select(F.col("plain").alias("words")), [])
     fixed = audit.repair(rows.drop("plain"), audit.majority_decisions(audited))
     changed = F.col("changed").cast("int")
     return fixed.groupBy("split").agg(F.count(F.lit(1)).alias("sents"), F.sum(changed).alias("changed"), F.round(F.avg(changed), 6).alias("share"))
@@ -84,5 +92,5 @@ def repair_rate(spark, sf_dir):
 def repaired_sentences(spark, sf_dir):
     """Repaired words of the seeded sentences; the oracle is the clean layer."""
     rows = grammar.layers(grammar.grammar_corpus(spark, sf_dir)).select("sent_id", F.col("raw.form").alias("words"), audit.without_tags("raw").alias("plain"))
-    audited = audit.split_merge_conflicts(rows.select(F.filter("plain", lambda w: w.isNotNull()).alias("words")), [])
+    audited = audit.split_merge_conflicts(rows.select(F.col("plain").alias("words")), [])
     return audit.repair(rows.drop("plain"), audit.majority_decisions(audited)).where("changed").select("sent_id", F.array_join("repaired", " ").alias("words"))

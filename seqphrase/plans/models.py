@@ -16,6 +16,7 @@ from seqphrase.crf.model import CRFTrainer, PerceptronTrainer
 from seqphrase.functions import chars, codecs
 from seqphrase.functions.codecs import PHRASE_TYPES, POSITION_TAGS
 from seqphrase.operators import align, chunk, compound, evaluate, grammar, lexicon, surface
+from seqphrase.plans.text import GTOK4_SQL
 from seqphrase.registry import query
 from seqphrase.sources.tables import stream_table, table
 
@@ -41,6 +42,11 @@ def sampled(df: DataFrame, n: int) -> DataFrame:
     return df.where("split = 'train'").orderBy(F.xxhash64("sent_id"), "sent_id").limit(n)
 
 
+def sample_of(spark, sf_dir, n: int) -> DataFrame:
+    """Gold rows of ``n`` training sentences, picked before any feature is made."""
+    return sampled(gold(spark, sf_dir), n)
+
+
 def _system(spark, sf_dir):
     """word -> possible tags, of a size that can be sent (checked)."""
 
@@ -105,29 +111,35 @@ def _renamed(words: dict[str, str], keep: list[str]):
     return run
 
 
-def token_items(tokens) -> F.Column:
-    """Chunking fields of an array of (form, pos): pos, sp, lw, fc, ec, sw1, sw2."""
+def token_items(tokens, extra_fields: dict | None = None) -> F.Column:
+    """Chunking fields of an array of (form, pos): pos, sp, lw, fc, ec, sw1, sw2.
+
+    ``extra_fields`` adds more, name -> function of a token that gives a string column: the place for
+    lexical senses, of which there are none by default. Their templates come from ``templates.with_extra``.
+    """
+    extra_fields = extra_fields or {}
     form = lambda i: F.when(i >= 0, F.get(tokens, i)["form"]).otherwise("")
 
     def item(i):
         t = F.get(tokens, i)
-        return F.struct(t["pos"].alias("pos"), codecs.coarse_pos(t["pos"]).alias("sp"), F.length(t["form"]).cast("string").alias("lw"), F.left(t["form"], F.lit(1)).alias("fc"), F.right(t["form"], F.lit(1)).alias("ec"), flag(t["form"] == form(i - 1)).alias("sw1"), flag(t["form"] == form(i - 2)).alias("sw2"))
+        return F.struct(t["pos"].alias("pos"), codecs.coarse_pos(t["pos"]).alias("sp"), F.length(t["form"]).cast("string").alias("lw"), F.left(t["form"], F.lit(1)).alias("fc"), F.right(t["form"], F.lit(1)).alias("ec"), flag(t["form"] == form(i - 1)).alias("sw1"), flag(t["form"] == form(i - 2)).alias("sw2"), *[F.coalesce(make(t), F.lit("X")).alias(name) for name, make in extra_fields.items()])
 
     return F.transform(F.sequence(F.lit(0), F.size(tokens) - 1), item)
 
 
-def segment_items(spark, sf_dir) -> DataFrame:
-    rows = gold(spark, sf_dir).select("sent_id", "split", F.col("words.form").alias("gold"), chars.fold_variants(F.col("text")).alias("plain"))
-    return char_items(rows, _system(spark, sf_dir), "plain", ["sent_id", "split", "gold"])
+def segment_items(spark, sf_dir, source: DataFrame | None = None, words: dict[str, str] | None = None, layer: str = "words") -> DataFrame:
+    """Items of the sentences of ``source`` (all, if none is given); ``layer`` holds the words that count as gold."""
+    rows = (gold(spark, sf_dir) if source is None else source).select("sent_id", "split", F.col(f"{layer}.form").alias("gold"), chars.fold_variants(F.col("text")).alias("plain"))
+    return char_items(rows, _system(spark, sf_dir) if words is None else words, "plain", ["sent_id", "split", "gold"])
 
 
-def tag_items(spark, sf_dir) -> DataFrame:
-    rows = gold(spark, sf_dir).select("sent_id", "split", F.col("words.form").alias("forms"), F.col("words.pos").alias("gold"))
+def tag_items(spark, sf_dir, source: DataFrame | None = None) -> DataFrame:
+    rows = (gold(spark, sf_dir) if source is None else source).select("sent_id", "split", F.col("words.form").alias("forms"), F.col("words.pos").alias("gold"))
     return word_items(rows, _system(spark, sf_dir), "forms", ["sent_id", "split", "gold"])
 
 
-def chunk_items(spark, sf_dir) -> DataFrame:
-    return gold(spark, sf_dir).select("sent_id", "split", "frame", "base", "full", "tokens", token_items(F.col("tokens")).alias("items"))
+def chunk_items(spark, sf_dir, source: DataFrame | None = None, extra_fields: dict | None = None) -> DataFrame:
+    return (gold(spark, sf_dir) if source is None else source).select("sent_id", "split", "frame", "base", "full", "tokens", token_items(F.col("tokens"), extra_fields).alias("items"))
 
 
 def numbered(tags, labels: list[str]):
@@ -152,29 +164,29 @@ def _fit(rows: DataFrame, labels: list[str], trainer=None):
         rows.unpersist()
 
 
-def segment_rows(spark, sf_dir, parts=templates.SEGMENT):
-    return with_ids(segment_items(spark, sf_dir), parts).withColumn("labels", numbered(codecs.encode_tags(F.col("gold")), POSITION_TAGS))
+def segment_rows(spark, sf_dir, parts=templates.SEGMENT, **given):
+    return with_ids(segment_items(spark, sf_dir, **given), parts).withColumn("labels", numbered(codecs.encode_tags(F.col("gold")), POSITION_TAGS))
 
 
-def tag_rows(spark, sf_dir, parts=templates.TAG):
-    return with_ids(tag_items(spark, sf_dir), parts).withColumn("labels", numbered(F.col("gold"), tag_labels(spark, sf_dir)))
+def tag_rows(spark, sf_dir, parts=templates.TAG, **given):
+    return with_ids(tag_items(spark, sf_dir, **given), parts).withColumn("labels", numbered(F.col("gold"), tag_labels(spark, sf_dir)))
 
 
-def chunk_rows(spark, sf_dir, parts=templates.CHUNK):
-    return with_ids(chunk_items(spark, sf_dir), parts).withColumn("labels", numbered(codecs.spans_to_iob(F.col("base"), F.size("tokens")), IOB))
+def chunk_rows(spark, sf_dir, parts=templates.CHUNK, **given):
+    return with_ids(chunk_items(spark, sf_dir, **given), parts).withColumn("labels", numbered(codecs.spans_to_iob(F.col("base"), F.size("tokens")), IOB))
 
 
 def segment_model(spark, sf_dir):
-    return kept(spark, sf_dir, "segment", lambda: _fit(sampled(segment_rows(spark, sf_dir), SAMPLE), POSITION_TAGS))
+    return kept(spark, sf_dir, "segment", lambda: _fit(segment_rows(spark, sf_dir, source=sample_of(spark, sf_dir, SAMPLE)), POSITION_TAGS))
 
 
 def tag_model(spark, sf_dir):
     labels = tag_labels(spark, sf_dir)
-    return kept(spark, sf_dir, "tag", lambda: CRFTrainer(labels, iterations=ITERATIONS).fit_sample(sampled(tag_rows(spark, sf_dir), SAMPLE), SAMPLE))
+    return kept(spark, sf_dir, "tag", lambda: _fit(tag_rows(spark, sf_dir, source=sample_of(spark, sf_dir, SAMPLE)), labels))
 
 
 def chunk_model(spark, sf_dir):
-    return kept(spark, sf_dir, "chunk", lambda: CRFTrainer(IOB, iterations=ITERATIONS).fit_sample(sampled(chunk_rows(spark, sf_dir), SAMPLE), SAMPLE))
+    return kept(spark, sf_dir, "chunk", lambda: _fit(chunk_rows(spark, sf_dir, source=sample_of(spark, sf_dir, SAMPLE)), IOB))
 
 
 def words_of(tags="tags", plain="plain"):
@@ -374,9 +386,15 @@ def shift_without_xde(spark, sf_dir):
     return out
 
 
+def verbs(spark, sf_dir) -> dict[str, list[str]]:
+    """Verbs of the system lexicon with their tags: the words whose doubled form is a compound."""
+    tags = {w: [t for t in p.split("_") if t.startswith("V")] for w, p in _system(spark, sf_dir).items()}
+    return {**compound.REDUPLICATED, **{w: v for w, v in tags.items() if v and len(w) == 2}}
+
+
 def parsed(best: DataFrame, spark, sf_dir, keep: list[str]) -> DataFrame:
     """keep..., tokens (with parts), spans: compounds and chunks for rows with ``words`` as (form, pos)."""
-    built = compound.build_compounds(best.select(*keep, "words"), compound.REDUPLICATED, keep=keep)
+    built = compound.build_compounds(best.select(*keep, "words"), verbs(spark, sf_dir), keep=keep)
     rows = with_ids(built.where(F.size("tokens") > 0).withColumn("items", token_items(F.col("tokens"))), templates.CHUNK)
     decoded = chunk_model(spark, sf_dir).decode(rows, [*keep, "tokens"])
     return decoded.select(*keep, "tokens", codecs.iob_to_spans(F.col("tags")).alias("spans"))
@@ -394,47 +412,87 @@ def parse(spark, sf_dir):
     return done.select("sent_id", chunk.render_brackets(F.col("tokens"), F.col("spans")).alias("text"))
 
 
+def given_words(spark, sf_dir, split: str | None = None, n: int = 3) -> DataFrame:
+    """sent_id, split, base, full, given, words, dist, spans: words are given; tags are predicted.
+
+    Each of the n best tag sequences makes two candidates, with compounds built and as it is; the one closest to
+    the given words is kept (then the likelier, then the one with compounds) and chunked. Candidates stay in their row.
+    """
+    source = gold(spark, sf_dir)
+    source = source.where(F.col("split") == split) if split else source
+    rows = source.select("sent_id", "split", "base", "full", F.col("words.form").alias("forms"), F.col("tokens.form").alias("given"))
+    keep = ["sent_id", "split", "base", "full", "given", "forms"]
+    best = tag_model(spark, sf_dir).nbest(with_ids(word_items(rows, _system(spark, sf_dir), "forms", keep), templates.TAG), keep, n)
+    known, kind = verbs(spark, sf_dir), pa.list_(pa.struct([("form", pa.string()), ("pos", pa.string())]))
+
+    def run(batches):
+        for t in batches:
+            at = {name: t.column(i) for i, name in enumerate(t.schema.names)}
+            chosen, dists = [], []
+            for given, forms, found in zip(at["given"].to_pylist(), at["forms"].to_pylist(), at["nbest"].to_pylist()):
+                cands = []
+                for c in found or []:
+                    plain = list(zip(forms, c["tags"]))
+                    merged = [(f, p) for f, p, _ in compound.construct(plain, known)[0]]
+                    for k, x in enumerate((merged, plain)):
+                        cands.append((0 if [f for f, _ in x] == given else evaluate.edit_distance([f for f, _ in x], given), -c["loglik"], 2 * c["rank"] + k, x))
+                dist, _, _, x = min(cands, key=lambda c: c[:3], default=(0, 0, 0, []))
+                chosen.append([{"form": f, "pos": p} for f, p in x])
+                dists.append(dist)
+            yield pa.RecordBatch.from_arrays([*[at[k] for k in keep[:-1]], pa.array(chosen, kind), pa.array(dists, pa.int32())], names=[*keep[:-1], "words", "dist"])
+
+    kinds = ", ".join(f"`{k}` {best.schema[k].dataType.simpleString()}" for k in keep[:-1])
+    picked = best.mapInArrow(run, kinds + ", words array<struct<form:string,pos:string>>, dist int")
+    items = with_ids(picked.where(F.size("words") > 0).withColumn("items", token_items(F.col("words"))), templates.CHUNK)
+    decoded = chunk_model(spark, sf_dir).decode(items, [*keep[:-1], "words", "dist"])
+    return decoded.withColumn("spans", codecs.iob_to_spans(F.col("tags"))).drop("tags", "score")
+
+
 @query()
 def parse_given_words(spark, sf_dir):
     """Words are given: candidates of tagging and compounds, the closest to the given words is kept, then chunked."""
-    rows = tag_rows(spark, sf_dir)
-    words = gold(spark, sf_dir).select("sent_id", F.col("words.form").alias("forms"))
-    best = tag_model(spark, sf_dir).nbest(rows.join(words, "sent_id"), ["sent_id", "forms"], 3).select("sent_id", "forms", F.inline_outer("nbest"))
-    built = compound.build_compounds(best.withColumn("words", pairs("forms", "tags")), compound.REDUPLICATED, keep=["sent_id", "forms", "rank", "loglik", "tags"])
-    cands = built.groupBy("sent_id").agg(F.first("forms").alias("given"), F.array_sort(F.collect_list(F.struct((2 * F.col("rank") - 1).alias("rank"), F.col("loglik").alias("score"), F.col("tokens.form").alias("words"), F.transform("tokens", lambda t: F.struct(t["form"].alias("form"), t["pos"].alias("pos"))).alias("tagged")))).alias("merged"), F.array_sort(F.collect_list(F.struct((2 * F.col("rank")).alias("rank"), F.col("loglik").alias("score"), F.col("forms").alias("words"), pairs("forms", "tags").alias("tagged")))).alias("plain"))
-    both = cands.select("sent_id", "given", F.concat("merged", "plain").alias("candidates"))
-    kept_rows = align.align_to_given(both, keep=["sent_id", "candidates"])
-    picked = kept_rows.select("sent_id", "dist", F.element_at(F.filter("candidates", lambda c: c["rank"] == F.col("chosen")), 1)["tagged"].alias("words"))
-    items = with_ids(picked.withColumn("items", token_items(F.col("words"))), templates.CHUNK)
-    decoded = chunk_model(spark, sf_dir).decode(items, ["sent_id", "dist", "words"])
-    return decoded.select("sent_id", "dist", codecs.show_tokens(F.col("words")).alias("tokens"), codecs.show_spans(codecs.iob_to_spans(F.col("tags"))).alias("spans"))
+    return given_words(spark, sf_dir).select("sent_id", "dist", codecs.show_tokens(F.col("words")).alias("tokens"), codecs.show_spans(F.col("spans")).alias("spans"))
 
 
-@query()
+@query(f"""WITH {GTOK4_SQL}, sp AS (SELECT sent_id, split_part(x, ':', 1) AS type, split_part(x, ':', 2)::INTEGER AS s, split_part(x, ':', 3)::INTEGER AS e FROM (SELECT sent_id, unnest(string_split(base_str, ' ')) AS x FROM g) WHERE x <> '')
+SELECT t.sent_id, string_agg(coalesce('<' || o.type || '>', '') || form || '(' || pos || ')' || coalesce('</' || c.type || '>', ''), ' ' ORDER BY i) AS text
+FROM g4 t LEFT JOIN sp o ON o.sent_id = t.sent_id AND o.s = t.i LEFT JOIN sp c ON c.sent_id = t.sent_id AND c.e = t.i + 1 GROUP BY t.sent_id""")
 def render_brackets(spark, sf_dir):
     """Gold brackets of the base layer as text."""
     rows = gold(spark, sf_dir).select("sent_id", F.transform("tokens", lambda t: F.struct(t["form"].alias("form"), t["pos"].alias("pos"), F.array().cast("array<struct<form:string,pos:string>>").alias("parts"))).alias("tokens"), "base")
     return rows.select("sent_id", chunk.render_brackets(F.col("tokens"), F.col("base")).alias("text"))
 
 
+def coverage(pieces: DataFrame, key: str, spark, sf_dir) -> DataFrame:
+    """key, tokens, compounds, phrases, covered: sentences of words through tagger, compounds and chunker."""
+    keep = [key, "sent_no"]
+    tagged = tag_model(spark, sf_dir).decode(with_ids(word_items(pieces.withColumn("w", F.col("forms")), _system(spark, sf_dir), "w", [*keep, "forms"]), templates.TAG), [*keep, "forms"])
+    done = parsed(tagged.select(*keep, pairs("forms", "tags").alias("words")), spark, sf_dir, keep)
+    inside = F.aggregate("spans", F.lit(0), lambda a, s: a + s["end"] - s["start"])
+    return done.select(key, F.size("tokens").alias("tokens"), F.size(F.filter("tokens", lambda t: F.size(t["parts"]) > 0)).alias("compounds"), F.size("spans").alias("phrases"), inside.alias("covered"))
+
+
+def covered_by(rows: DataFrame, by: str) -> DataFrame:
+    """by, sents, tokens, compounds, phrases, share of tokens inside phrases."""
+    total = rows.groupBy(by).agg(F.count(F.lit(1)).alias("sents"), *[F.sum(c).alias(c) for c in ("tokens", "compounds", "phrases", "covered")])
+    return total.withColumn("share", evaluate.ratio(F.col("covered"), F.col("tokens"))).drop("covered")
+
+
 @query()
 def parse_pages(spark, sf_dir):
-    """Open text: the tagger and chunker over sentences of pages, as coverage (there is no truth for them)."""
+    """Open text: tagger, compounds and chunker over the sentences of pages, as coverage (there is no truth for them)."""
     from seqphrase.plans.relational import _STRIP
 
     text = table(spark, sf_dir, "pages").select("page_id", F.regexp_replace("html", _STRIP, " ").alias("text"))
     pieces = surface.split_sentences(text).select("page_id", "sent_no", F.col("words").alias("forms"))
-    tagged = tag_model(spark, sf_dir).decode(with_ids(word_items(pieces, _system(spark, sf_dir), "forms", ["page_id", "sent_no"]), templates.TAG), ["page_id", "sent_no"])
-    return tagged.groupBy("page_id").agg(F.count(F.lit(1)).alias("sents"), F.sum(F.size("tags")).alias("tokens"))
+    return covered_by(coverage(pieces, "page_id", spark, sf_dir), "page_id")
 
 
 @query()
 def stream_parse(spark, sf_dir):
-    """Documents arriving as a stream, cut into sentences and tagged in the micro-batch."""
+    """Documents arriving as a stream, cut into sentences, tagged, compounded and chunked in the micro-batch."""
     from seqphrase.streaming.events import run_to_end
 
     docs = stream_table(spark, sf_dir, "documents").select("doc_id", "text")
     pieces = surface.split_sentences(docs).select("doc_id", "sent_no", F.col("words").alias("forms"))
-    tagged = tag_model(spark, sf_dir).decode(with_ids(word_items(pieces, _system(spark, sf_dir), "forms", ["doc_id", "sent_no"]), templates.TAG), ["doc_id", "sent_no"])
-    rows = run_to_end(tagged.select("doc_id", F.size("tags").alias("n")))
-    return rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("sents"), F.sum("n").alias("tokens"))
+    return covered_by(run_to_end(coverage(pieces, "doc_id", spark, sf_dir)), "doc_id")

@@ -69,7 +69,7 @@ def bmp_gate(spark, sf_dir):
 @query(f"""WITH p AS (SELECT doc_id, unnest(x) AS piece, unnest(range(len(x))) AS s FROM (SELECT doc_id, regexp_extract_all(text, '{surface.SENTENCE}') AS x FROM documents)),
 q AS (SELECT doc_id, s, len(regexp_extract_all(piece, '{chars.TOKEN}')) AS n FROM p),
 r AS (SELECT doc_id, s, n, unnest(range(0, (n - 1) // 512 + 1)) AS k FROM q WHERE n > 0)
-SELECT doc_id, s * 1000 + k AS sent_no, least(512, n - 512 * k)::BIGINT AS n_tokens FROM r""")
+SELECT doc_id, s * 1000000 + k AS sent_no, least(512, n - 512 * k)::BIGINT AS n_tokens FROM r""")
 def sentence_split(spark, sf_dir):
     pieces = surface.split_sentences(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return pieces.select("doc_id", F.col("sent_no").cast("bigint").alias("sent_no"), F.size("words").cast("bigint").alias("n_tokens"))

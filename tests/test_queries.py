@@ -7,7 +7,7 @@ from seqphrase import catalog  # noqa: E402
 from seqphrase.operators import grammar  # noqa: E402
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHOSEN = "scan_documents sentence_split radical_range lexicon_user cover_longest max_match_bwd encode6 iob_spans dm_rules dm_rule_counts hmm_viterbi segmentation_prf phrase_prf bracket_macro_sentence phrase_recovery align_to_given split_merge_conflicts repaired_sentences perplexity lm_rescore events_asof events_session stream_corrections".split()
+CHOSEN = "scan_documents sentence_split radical_range lexicon_user cover_longest max_match_bwd encode6 iob_spans dm_rules dm_rule_counts hmm_viterbi segmentation_prf phrase_prf bracket_macro_sentence phrase_recovery align_to_given split_merge_conflicts repaired_sentences perplexity lm_rescore pairs_without_numbers extra_field_counts pos_recall_by_tag render_brackets nfc_text events_asof events_session stream_corrections".split()
 
 
 def norm(v):
