@@ -37,6 +37,19 @@ def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.near_duplicates(table(spark, sf_dir, "documents"), words=5, percent=80)
 
 
+OP3_SQL = r"""
+WITH RECURSIVE words AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+sets AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] END) AS s FROM words),
+sizes AS (SELECT doc_id, count(*) AS n FROM sets GROUP BY doc_id),
+shared AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM sets a JOIN sets b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY ALL),
+links AS (SELECT a, b FROM shared JOIN sizes x ON x.doc_id = a JOIN sizes y ON y.doc_id = b WHERE 100 * c >= 80 * (x.n + y.n - c)),
+edges AS (SELECT a, b FROM links UNION ALL SELECT b, a FROM links),
+reach AS (SELECT a, b FROM edges UNION SELECT r.a, e.b FROM reach r JOIN edges e ON r.b = e.a)
+SELECT w.doc_id, coalesce(n, 0) AS n_shingles, least(w.doc_id, coalesce(low, w.doc_id)) AS component_id
+FROM words w LEFT JOIN sizes n USING (doc_id) LEFT JOIN (SELECT a AS doc_id, min(b) AS low FROM reach GROUP BY a) m USING (doc_id)
+"""
+
+
 def op4_bpe_encoding(spark: SparkSession, sf_dir: str, vocab_path: str | None = None) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     coded = bpe.encode(docs, vocab_path or tokenizer_file(BYTE_VOCABULARY), with_decoded=True)
@@ -113,4 +126,4 @@ QUERIES = {
     "op9_license_scan": op9_license_scan,
     "op10_cover_tree_search": op10_cover_tree_search,
 }
-ORACLES: dict[str, str] = {"op5_warc_packages": OP5_SQL, "op8_exact_dedup": OP8_SQL, "op9_license_scan": licenses.SQL, "op10_cover_tree_search": OP10_SQL}
+ORACLES: dict[str, str] = {"op3_jaccard_join": OP3_SQL, "op5_warc_packages": OP5_SQL, "op8_exact_dedup": OP8_SQL, "op9_license_scan": licenses.SQL, "op10_cover_tree_search": OP10_SQL}
