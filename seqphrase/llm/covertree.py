@@ -1,17 +1,18 @@
-"""Exact top-k inner products by searching two trees of covering balls against each other.
+"""Exact top-k inner products by searching two cover trees against each other.
 
 Vectors are dealt to blocks around pivots; a pivot's block is split by a hash of the id where it
-is large, so that no group of equal vectors meets in one task. Each block becomes a tree of balls
-(centre the mean of the rows, measured covering radius; not a cover tree with levels of halving
-scale and separation), and the queries of a block another one. A pair of nodes is passed over when the largest inner
+is large, so that no group of equal vectors meets in one task. Each block becomes a cover tree, and
+the queries of a block another one. A pair of nodes is passed over when the largest inner
 product that their covering radii allow is below the worst kth score of the node's queries. The
 first round searches each query group in the blocks of its own pivot and gives it kth scores; the
-second visits only blocks whose radii could still beat them. Scores are integers held in doubles;
-inputs whose products could pass 2^53 raise an error instead of rounding.
+second visits only blocks whose radii could still beat them. Scores are exact integers: products
+of doubles while they stay under 2^53, of longs beyond; inputs whose products could
+pass a long raise an error instead of wrapping.
 
 Vectors that are null or hold null or non-finite components take no part. Shorter vectors count
 as padded with zeros. Rows repeating an id are candidates each, except for the query of that id.
-A null id takes no part. Empty tables give empty tables.
+A null id takes no part. Empty tables give empty tables. Columns other than the id and the vector
+are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -26,7 +27,10 @@ from pyspark.sql import functions as F
 
 from seqphrase.llm.common import stage_table
 
-LEAF, FANOUT = 128, 16
+#: Rows of a leaf; ratio of the scales of two levels.
+LEAF, BASE = 128, 1.3
+#: Stands for no score yet; its negative is a long too.
+NONE = -(2**63 - 1)
 #: Rows that choose pivots (partitioning only, never results), most pivots, vectors a block, query groups a task.
 PIVOT_SAMPLE, MOST_PIVOTS, BLOCK_ROWS, GROUPS_A_TASK = 20_000, 1024, 8192, 32
 
@@ -44,30 +48,103 @@ def farthest_first(x: np.ndarray, most: int, enough: float) -> tuple[np.ndarray,
     return np.array(picked), nearest
 
 
+def scale_of(square: float) -> int:
+    """Lowest level whose scale is at least the root of ``square``."""
+    level = int(np.ceil(np.log(square) / (2 * np.log(BASE))))
+    while BASE ** (2 * level) < square:  # rounding of the logarithm
+        level += 1
+    return level
+
+
 class CoverTree:
-    """Nodes with a centre, a measured covering radius and rows; children cover half the radius where the fanout allows."""
+    """Points of a level l are more than BASE^l apart, hold those of the level above, and have every row within BASE^l of one of them.
+
+    A node is a point at a level with its measured covering radius; its children are the points of the
+    next level that joins new ones, each below its nearest point. Subtrees of few rows end in leaves,
+    small siblings share one. A level that would hold over a quarter of the rows is not built:
+    rows hang in leaves below the last whole level, nearest first.
+    """
 
     def __init__(self, ids: np.ndarray, x: np.ndarray, keep_equal: int | None = None):
         order = np.argsort(ids, kind="stable")
-        self.ids, self.x, self.nodes = ids[order], x[order], []  # node: (centre, radius, rows, children)
-        self.root = self._grow(np.arange(len(ids)), keep_equal) if len(ids) else None
-
-    def _grow(self, rows: np.ndarray, keep_equal) -> int:
-        centre = self.x[rows].mean(axis=0)
-        radius = float(np.sqrt(((self.x[rows] - centre) ** 2).sum(1).max()))
-        here = len(self.nodes)
-        self.nodes.append(None)
-        children: list[int] = []
-        if len(rows) > LEAF:
-            picked, nearest = farthest_first(self.x[rows], FANOUT, radius / 2)
-            if len(picked) == 1:  # equal vectors: of equal scores only the smallest ids can be among the best
-                if keep_equal and (self.x[rows] == self.x[rows[0]]).all():
-                    rows = rows[:keep_equal]
-                else:
-                    children = [self._grow(rows[i : i + LEAF], keep_equal) for i in range(0, len(rows), LEAF)]
+        self.ids, self.x, self.nodes = ids[order], x[order], []  # node: (point, radius, rows, children)
+        self.levels: list[tuple[int, int, np.ndarray]] = []  # level, number of its points, the nearest of them for each row
+        self.root = None
+        if len(ids):
+            rows = self._net(keep_equal)
+            self.owners = [self.levels[-1][2]]
+            for (_, above, nearest), (_, count, _) in zip(self.levels[-2::-1], self.levels[:0:-1]):
+                up = np.concatenate([np.arange(above), nearest[self.points[above:count]]])
+                self.owners.insert(0, up[self.owners[0]])
+            self.root = self._grow(rows, 0, 0)
+            del self.owners
+
+    def _net(self, keep_equal: int | None) -> np.ndarray:
+        """Points and levels, from the top down: a point farthest from all before is next, so each level is a run of them.
+
+        Gives the rows to hang in the tree. Of rows that equal a point only the ``keep_equal`` smallest
+        ids are hung: of equal scores no others can be among the best.
+        """
+        x, n = self.x, len(self.x)
+        square = (x * x).sum(1)
+
+        def apart(i):  # squared
+            d = np.maximum(square - 2 * (x @ x[i]) + square[i], 0)
+            d[i] = 0
+            return d
+
+        points = [int(((x - x.mean(axis=0)) ** 2).sum(1).argmin())]
+        dist, nearest = apart(points[0]), np.zeros(n, np.int64)
+        far = float(dist.max())
+        level = scale_of(far) if far else 0
+        self.levels.append((level, 1, nearest.copy()))
+        while far > 0 and np.bincount(nearest[dist > 0]).max() > LEAF:
+            level = scale_of(far) - 1
+            while far > BASE ** (2 * level) and len(points) <= n // 4:
+                new = int(dist.argmax())
+                d = apart(new)
+                closer = d < dist
+                nearest[closer], dist = len(points), np.minimum(d, dist)
+                points.append(new)
+                far = float(dist.max())
+            if far > BASE ** (2 * level):
+                break
+            self.levels.append((level, len(points), nearest.copy()))
+        self.points = np.array(points)
+        if keep_equal is None:
+            return np.arange(n)
+        equal = np.flatnonzero(dist == 0)
+        equal = equal[np.argsort(nearest[equal], kind="stable")]
+        group = nearest[equal]
+        rank = np.arange(len(equal)) - np.searchsorted(group, group)
+        return np.setdiff1d(np.arange(n), equal[rank >= keep_equal], assume_unique=True)
+
+    def _node(self, point: np.ndarray, rows: np.ndarray) -> int:
+        self.nodes.append((point, float(np.sqrt(((self.x[rows] - point) ** 2).sum(1).max())), rows, []))
+        return len(self.nodes) - 1
+
+    def _grow(self, rows: np.ndarray, at: int, k: int) -> int:
+        point = self.x[self.points[k]]
+        here = self._node(point, rows)
+        if len(rows) <= LEAF:
+            return here
+        children, parts = self.nodes[here][3], [rows]
+        while len(parts) == 1 and at + 1 < len(self.levels):  # levels where the point is its own only child make no nodes
+            at += 1
+            owner = self.owners[at][rows]
+            order = np.argsort(owner, kind="stable")
+            parts = np.split(rows[order], np.flatnonzero(np.diff(owner[order])) + 1)
+        small = []
+        for part in parts:
+            if len(parts) > 1 and 4 * len(part) > LEAF:
+                children.append(self._grow(part, at, int(self.owners[at][part[0]])))
             else:
-                children = [self._grow(rows[nearest == k], keep_equal) for k in range(len(picked))]
-        self.nodes[here] = (centre, radius, rows if not children else None, children)
+                small.append(part)
+        if small:
+            rest = np.concatenate(small)
+            rest = rest[np.argsort(((self.x[rest] - point) ** 2).sum(1), kind="stable")]
+            children += [self._node(point, rest[i : i + LEAF]) for i in range(0, len(rest), LEAF)]
+        self.nodes[here] = (*self.nodes[here][:2], None, children)
         return here
 
 
@@ -76,14 +153,14 @@ class BestScores:
 
     def __init__(self, ids: np.ndarray, k: int):
         self.ids, self.k = ids, k
-        self.score = np.full((len(ids), k), -np.inf)
+        self.score = np.full((len(ids), k), NONE, np.int64)
         self.found = np.full((len(ids), k), np.iinfo(np.int64).max)
 
     def worst(self, rows: np.ndarray) -> float:
         return float(self.score[rows, -1].min())
 
     def offer(self, rows: np.ndarray, score: np.ndarray, ids: np.ndarray) -> None:
-        score = np.where(self.ids[rows][:, None] == ids[None, :], -np.inf, score)
+        score = np.where(self.ids[rows][:, None] == ids[None, :], NONE, score)
         hope = score.max(axis=1) >= self.score[rows, -1]
         rows, score = rows[hope], score[hope]
         if not len(rows):
@@ -96,8 +173,8 @@ class BestScores:
         self.score[rows], self.found[rows] = np.take_along_axis(both, best, 1), np.take_along_axis(who, best, 1)
 
     def table(self) -> pa.Table:
-        q, r = np.nonzero(np.isfinite(self.score))
-        return pa.table({"query_id": self.ids[q], "vec_id": self.found[q, r], "score": self.score[q, r].astype(np.int64)})
+        q, r = np.nonzero(self.score > NONE)
+        return pa.table({"query_id": self.ids[q], "vec_id": self.found[q, r], "score": self.score[q, r]})
 
 
 def ceiling(a: np.ndarray, ra: float, b: np.ndarray, rb: float) -> float:
@@ -114,7 +191,12 @@ def rows_below(tree: CoverTree, at: int, memo: dict) -> np.ndarray:
     return memo[at]
 
 
-def search(queries: CoverTree, data: CoverTree, best: BestScores) -> int:
+def products(a: np.ndarray, b: np.ndarray, doubles: bool) -> np.ndarray:
+    """Inner products as longs; doubles hold them exactly where ``doubles`` says so."""
+    return (a @ b.T).astype(np.int64) if doubles else a.astype(np.int64) @ b.astype(np.int64).T
+
+
+def search(queries: CoverTree, data: CoverTree, best: BestScores, doubles: bool = True) -> int:
     """Dual traversal, most promising pairs first; gives the number of leaf pairs that were scored."""
     scored, memo = 0, {}
     if queries.root is None or data.root is None:
@@ -127,7 +209,7 @@ def search(queries: CoverTree, data: CoverTree, best: BestScores) -> int:
         qc, qr, qrows, qkids = queries.nodes[q]
         dc, dr, drows, dkids = data.nodes[d]
         if not qkids and not dkids:
-            best.offer(qrows, queries.x[qrows] @ data.x[drows].T, data.ids[drows])
+            best.offer(qrows, products(queries.x[qrows], data.x[drows], doubles), data.ids[drows])
             scored += 1
             continue
         if dkids and (not qkids or dr >= qr):
@@ -167,8 +249,9 @@ def top_inner_products(vectors: DataFrame, k: int = 20, query_modulus: int = 20,
     if not shape["n"]:
         return empty
     wide = max(shape["wide"], 1)
-    if shape["most"] ** 2 * wide >= 2.0**53:
-        raise OverflowError("inner products could pass 2^53")
+    doubles = shape["most"] ** 2 * wide < 2.0**53
+    if shape["most"] ** 2 * wide >= 2.0**63:
+        raise OverflowError("inner products could pass 2^63")
     wanted = int(min(MOST_PIVOTS, max(1, -(-shape["n"] // block_rows))))
     sample = points.sample(fraction=min(1.0, PIVOT_SAMPLE / shape["n"]), seed=7).limit(PIVOT_SAMPLE).select("v").toArrow()  # bounded; chooses blocks only
     x = pad(matrix(sample["v"]), wide) if sample.num_rows else np.zeros((1, wide))
@@ -188,7 +271,8 @@ def top_inner_products(vectors: DataFrame, k: int = 20, query_modulus: int = 20,
     def grow(keep_equal):
         def build(key, t):
             tree = CoverTree(t["vec_id"].to_numpy(), pad(matrix(t["v"]), wide), keep_equal)
-            centre, radius, _, _ = tree.nodes[tree.root]
+            centre = tree.x.mean(axis=0)  # blocks are compared by balls around their means
+            radius = float(np.sqrt(((tree.x - centre) ** 2).sum(1).max()))
             return pa.table({"pivot": [key[0].as_py()], "part": [key[1].as_py()], "centre": [centre.tolist()], "radius": [radius], "tree": pa.array([pickle.dumps(tree, 5)], pa.binary())})
 
         return build
@@ -213,7 +297,7 @@ def top_inner_products(vectors: DataFrame, k: int = 20, query_modulus: int = 20,
                     if v in floor:
                         best.score[i], best.found[i] = floor[v], np.iinfo(np.int64).max
                 for tree in trees:
-                    search(q, tree, best)
+                    search(q, tree, best, doubles)
                 t = best.table()
                 out.append(t.filter(pa.compute.less(t["vec_id"], np.iinfo(np.int64).max)))
             return pa.concat_tables(out) if out else pa.table({"query_id": pa.array([], pa.int64()), "vec_id": pa.array([], pa.int64()), "score": pa.array([], pa.int64())})
@@ -223,7 +307,7 @@ def top_inner_products(vectors: DataFrame, k: int = 20, query_modulus: int = 20,
     out_of = "query_id bigint, vec_id bigint, score bigint"
     home = stage_table(groups.select("pivot", "part", "tree").groupBy("pivot", "part").cogroup(data.select("pivot", "part", "tree").groupBy("pivot", "part")).applyInArrow(visit(False), out_of), "home")
     by_rank = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    kth = home.withColumn("__r", F.row_number().over(by_rank)).where(F.col("__r") == k).select("query_id", F.col("score").cast("double").alias("kth"))
+    kth = home.withColumn("__r", F.row_number().over(by_rank)).where(F.col("__r") == k).select("query_id", F.col("score").alias("kth"))
     of_group = asked.select(F.col("vec_id").alias("query_id"), F.concat_ws("-", "pivot", "part").alias("group"))
     starts = of_group.join(kth, "query_id").groupBy("group").agg(F.collect_list(F.struct("query_id", "kth")).alias("pairs"), F.min("kth").alias("least"), F.count(F.lit(1)).alias("known"))  # a group is at most a block
     known = groups.join(starts, "group", "left").join(of_group.groupBy("group").agg(F.count(F.lit(1)).alias("members")), "group")

@@ -416,3 +416,37 @@ def test_cover_tree_search(spark):
         want = sorted(((-int(kept[q] @ v), i) for i, v in kept.items() if i != q))[:5]
         assert [(-r["score"], r["vec_id"]) for r in sorted((r for r in got if r["query_id"] == q), key=lambda r: r["rank"])] == want
     assert covertree.top_inner_products(df.limit(0)).count() == 0
+
+
+def test_cover_tree_levels_are_nested_apart_and_cover():
+    rng = np.random.default_rng(3)
+    x = np.floor(np.concatenate([rng.normal(size=(200, 4)) * 3 + rng.normal(size=(1, 4)) * 90 for _ in range(6)] + [np.full((300, 4), 7.0)]))
+    tree = covertree.CoverTree(np.arange(len(x)), x, keep_equal=5)
+    assert len(tree.levels) > 3
+    for level, count, _ in tree.levels:
+        points = x[tree.points[:count]]  # those of the level above come first
+        between = np.sqrt(((points[:, None] - points[None]) ** 2).sum(-1))
+        assert count == 1 or between[~np.eye(count, dtype=bool)].min() > covertree.BASE**level
+        assert np.sqrt(((x[:, None] - points[None]) ** 2).sum(-1)).min(1).max() <= covertree.BASE**level * (1 + 1e-9)
+    assert [c for _, c, _ in tree.levels] == sorted(c for _, c, _ in tree.levels)
+    hung = [r for _, _, rows, _ in tree.nodes if rows is not None for r in rows.tolist()]
+    assert len(hung) == len(set(hung)) and set(range(1200)) <= set(hung) and sum(r >= 1200 for r in hung) == 5
+
+    def below(at):
+        _, _, rows, children = tree.nodes[at]
+        return rows if rows is not None else np.concatenate([below(c) for c in children])
+
+    for at, (point, radius, rows, _) in enumerate(tree.nodes):
+        assert np.sqrt(((x[below(at)] - point) ** 2).sum(1)).max() <= radius + 1e-9 and (rows is None or len(rows) <= covertree.LEAF)
+
+
+def test_cover_tree_search_beyond_doubles(spark):
+    """Products past 2^53 are exact; unequal lengths count as padded with zeros; ids and clashing columns as stated."""
+    big = 2.0**24
+    vectors = [[big + i / 64, big, 3.0] for i in range(40)] + [[big], [], [-big, 1.0]]
+    df = spark.createDataFrame([(i, v, "x", 1) for i, v in enumerate(vectors)] + [(None, [1.0], "x", 1)], "vec_id bigint, embedding array<double>, pivot string, rank int")
+    got = covertree.top_inner_products(df, k=43, query_modulus=20, block_rows=16).collect()
+    whole = [[int(np.floor(c * 64)) for c in v] + [0] * (3 - len(v)) for v in vectors]
+    for q in (0, 20, 40):
+        want = sorted(((-sum(a * b for a, b in zip(whole[q], v)), i) for i, v in enumerate(whole) if i != q))
+        assert [(-r["score"], r["vec_id"]) for r in sorted((r for r in got if r["query_id"] == q), key=lambda r: r["rank"])] == want
