@@ -34,8 +34,8 @@ from seqphrase.llm.bpe import byte_slices
 from seqphrase.llm.common import ddl_type, heaviest, stage_table, text_or_empty, trimmed
 
 HEAD, VOCABULARY, CLASSES, RARE_KINDS = 65_536, 2_048, 48, 16
-#: Counter entries before a task hands on its counts, and tokens scored together.
-COUNTER_WORDS, GROUP_TOKENS, WINDOW, OUTPUT_ROWS = 500_000, 1_500_000, 64, 40_000
+#: Counter entries before a task hands on its counts; tokens scored together, documents of them side by side, and rows of a softmax at a time.
+COUNTER_WORDS, GROUP_TOKENS, SIDE_BY_SIDE, OUTPUT_ROWS, CLASS_ROWS = 500_000, 1_500_000, 512, 20_000, 1024
 #: Tokens of a task learned together, streams side by side, step size after the warm start; slices of the weights, and tasks that one group averages.
 BLOCK_TOKENS, STREAMS, LATER_RATE, SLICES, TASKS_A_GROUP = 1_000_000, 256, 0.003, 32, 64
 END = b""
@@ -79,10 +79,6 @@ def word_counts(texts: DataFrame) -> DataFrame:
     return texts.mapInArrow(trimmed(run), "word string, c bigint").groupBy("word").agg(F.sum("c").alias("c"))
 
 
-def sigmoid(x):
-    return 1 / (1 + np.exp(-x))
-
-
 class GatedModel:
     """GRU with class-factored softmax. Token ids are grouped by frequency into classes of equal size."""
 
@@ -107,111 +103,151 @@ class GatedModel:
         """What each token adds to the gates: a row per token."""
         return self.p["e"] + self.p["b"]
 
-    def step(self, h: np.ndarray, x: np.ndarray):
-        """Next state from rows of ``inputs``; and the parts that backpropagation needs."""
+    def step(self, h: np.ndarray, x: np.ndarray) -> np.ndarray:
+        """Next state from rows of ``inputs``."""
         n = self.hidden
         r = h @ self.p["u"]
-        zr = sigmoid(x[:, : 2 * n] + r[:, : 2 * n])
-        z, g = zr[:, :n], zr[:, n:]
-        c = np.tanh(x[:, 2 * n :] + g * r[:, 2 * n :])
-        return h + z * (c - h), (h, r, z, g, c)
+        gate, c = r[:, : 2 * n], r[:, 2 * n :]
+        gate += x[:, : 2 * n]
+        np.negative(gate, out=gate)
+        np.exp(gate, out=gate)
+        gate += 1
+        np.reciprocal(gate, out=gate)
+        c *= gate[:, n:]
+        c += x[:, 2 * n :]
+        np.tanh(c, out=c)
+        c -= h
+        c *= gate[:, :n]
+        c += h
+        return c
+
+    def outputs(self):
+        """Of classes and of members: weights with the bias as a last column, and whether logits need a shift by row.
+
+        States lie in [-1, 1], so that the weights bound the logits; the bias holds the shift where that bound is small.
+        """
+
+        def joined(w, b):
+            reach = np.abs(w).sum(-1).max(-1)
+            far = reach >= 30
+            shift = np.where(far, 0, b.max(-1) + reach)[..., None].astype(b.dtype)
+            return np.concatenate([w, (b - shift)[..., None]], -1), far
+
+        return *joined(self.p["wc"], self.p["bc"]), *joined(self.p["wm"], self.p["bm"])
 
     @staticmethod
-    def exponents(h: np.ndarray, w: np.ndarray, b: np.ndarray):
-        """(logits less a shift, their exponentials, sums by row). States lie in [-1, 1], so that the weights bound the logits."""
-        a = h @ w.T + b
-        reach = float(np.abs(w).sum(1).max())
-        a -= b.max() + reach if reach < 30 else a.max(1, keepdims=True)
-        e = np.exp(a)
-        return a, e, e @ np.ones(e.shape[1], e.dtype)
+    def exponents(h: np.ndarray, w: np.ndarray, far: bool, row: np.ndarray, at: np.ndarray):
+        """(exponentials of the shifted logits, their sums by row, log probability of column ``at`` of each row)."""
+        a = h @ w.T
+        if far:
+            a -= a.max(1, keepdims=True)
+        chosen = a[row, at].astype(np.float64)
+        np.exp(a, out=a)
+        s = a @ np.ones(a.shape[1], a.dtype)
+        return a, s, chosen - np.log(s)
 
     def log_prob(self, h: np.ndarray, target: np.ndarray, grads: dict | None = None, scale: np.ndarray | None = None):
         """Natural log probability of each target after state h; with ``grads`` also the gradient on h, each row times its ``scale``."""
-        p, cls, member = self.p, target // self.members, target % self.members
+        p, n, cls, member = self.p, self.hidden, target // self.members, target % self.members
         order = np.argsort(cls.astype(np.int16), kind="stable")  # rows of a class lie together
-        h, cls, member = h[order], cls[order], member[order]
+        given = np.ones((len(h), n + 1), h.dtype)
+        given[:, :n] = h[order]
+        cls, member = cls[order], member[order]
         cuts = np.searchsorted(cls, np.arange(self.classes + 1))
         row = np.arange(len(h))
-        a, e, s = self.exponents(h, p["wc"], p["bc"])
-        lp = a[row, cls].astype(np.float64) - np.log(s)
-        dh = None
+        wc, class_far, wm, far = self.outputs()
+        lp, dh = np.empty(len(h)), None
         if grads is not None:
-            scale = scale[order]
-            e *= (scale / s)[:, None]
-            e[row, cls] -= scale
-            grads["wc"] += e.T @ h
-            grads["bc"] += e.sum(0)
-            dh = e @ p["wc"]
+            scale, dh = scale[order], np.empty_like(h)
+        for lo in range(0, len(h), CLASS_ROWS):
+            part = slice(lo, lo + CLASS_ROWS)
+            inner, at = row[: len(cls[part])], cls[part]
+            e, s, lp[part] = self.exponents(given[part], wc, class_far, inner, at)
+            if grads is not None:
+                e *= (scale[part] / s)[:, None]
+                e[inner, at] -= scale[part]
+                both = e.T @ given[part]
+                grads["wc"] += both[:, :n]
+                grads["bc"] += both[:, n]
+                np.matmul(e, p["wc"], out=dh[part])
         for k in np.flatnonzero(np.diff(cuts)).tolist():
             lo, hi = cuts[k], cuts[k + 1]
-            hk = h[lo:hi]
-            a, e, s = self.exponents(hk, p["wm"][k], p["bm"][k])
-            inner = row[: hi - lo]
-            lp[lo:hi] += a[inner, member[lo:hi]] - np.log(s)
+            inner, at = row[: hi - lo], member[lo:hi]
+            e, s, found = self.exponents(given[lo:hi], wm[k], far[k], inner, at)
+            lp[lo:hi] += found
             if grads is not None:
                 e *= (scale[lo:hi] / s)[:, None]
-                e[inner, member[lo:hi]] -= scale[lo:hi]
-                grads["wm"][k] += e.T @ hk
-                grads["bm"][k] += e.sum(0)
+                e[inner, at] -= scale[lo:hi]
+                both = e.T @ given[lo:hi]
+                grads["wm"][k] += both[:, :n]
+                grads["bm"][k] += both[:, n]
                 dh[lo:hi] += e @ p["wm"][k]
         back = np.empty_like(order)
         back[order] = row
         return lp[back], dh if dh is None else dh[back]
 
     def window(self, h: np.ndarray, inputs: np.ndarray, targets: np.ndarray, fresh: np.ndarray, real: np.ndarray | None = None):
-        """Loss, gradients and last state of a window (steps x streams); ``fresh`` resets a stream's state before a step, targets that are not ``real`` are padding."""
-        n, p, steps, wide = self.hidden, self.p, len(inputs), h.shape[0]
+        """Loss, gradients and last state of a window (steps x streams); ``fresh`` resets a stream's state before a step, targets that are not ``real`` are padding.
+
+        Inside, a step's values lie as units x streams, so that each gate is one run of memory.
+        """
+        n, p, steps, wide, kind = self.hidden, self.p, len(inputs), h.shape[0], h.dtype
         grads = {k: np.zeros_like(v) for k, v in p.items()}
-        going = ~fresh[:, :, None]
-        x, kind = self.inputs()[inputs], h.dtype
-        prev, c = np.empty((2, steps, wide, n), kind)
-        r, zr, states = np.empty((steps, wide, 3 * n), kind), np.empty((steps, wide, 2 * n), kind), np.empty((steps, wide, n), kind)
+        going = (~fresh).astype(kind)[:, None, :]
+        token = inputs.reshape(-1)
+        table, ut = np.ascontiguousarray(self.inputs().T), np.ascontiguousarray(p["u"].T)
+        table[: 2 * n] *= -1  # a gate is 1 / (1 + exp(-a))
+        ut[: 2 * n] *= -1
+        prev, c, states = np.empty((3, steps, n, wide), kind)
+        r, x = np.empty((steps, 3 * n, wide), kind), np.empty((3 * n, wide), kind)
+        h = np.ascontiguousarray(h.T)
         for t in range(steps):  # as ``step``, into arrays of the window
-            before, gate, cand = prev[t], zr[t], c[t]
+            before, gate, cand = prev[t], r[t, : 2 * n], c[t]
             np.multiply(h, going[t], out=before)
-            np.matmul(before, p["u"], out=r[t])
-            np.add(x[t, :, : 2 * n], r[t, :, : 2 * n], out=gate)
-            np.negative(gate, out=gate)
+            np.matmul(ut, before, out=r[t])
+            np.take(table, inputs[t], axis=1, out=x, mode="clip")  # ids are in range; this mode writes in place
+            gate += x[: 2 * n]
             np.exp(gate, out=gate)
             gate += 1
             np.reciprocal(gate, out=gate)
-            np.multiply(gate[:, n:], r[t, :, 2 * n :], out=cand)
-            cand += x[t, :, 2 * n :]
+            np.multiply(gate[n:], r[t, 2 * n :], out=cand)
+            cand += x[2 * n :]
             np.tanh(cand, out=cand)
             h = np.subtract(cand, before, out=states[t])
-            h *= gate[:, :n]
+            h *= gate[:n]
             h += before
-        z, g = zr[:, :, :n], zr[:, :, n:]
-        weight = np.ones(targets.size, h.dtype) if real is None else real.reshape(-1).astype(h.dtype)
+        weight = np.ones(targets.size, kind) if real is None else real.reshape(-1).astype(kind)
         weight /= weight.sum()
-        lp, dflat = self.log_prob(states.reshape(-1, n), targets.reshape(-1), grads, weight)
+        lp, dflat = self.log_prob(states.transpose(0, 2, 1).reshape(-1, n), targets.reshape(-1), grads, weight)
         dstate = dflat.reshape(steps, wide, n)
-        # How a state's gradient spreads, for all steps at once: to the candidate, the update gate, the reset gate; and past the step.
-        candidate = z * (1 - c * c)
-        past = 1 - z
-        spread = np.empty((steps, wide, 3, n), kind)
-        np.multiply((c - prev) * z, past, out=spread[:, :, 0])
-        np.multiply(candidate, g, out=spread[:, :, 2])
-        np.multiply(spread[:, :, 2], r[:, :, 2 * n :] * (1 - g), out=spread[:, :, 1])
-        past *= going
-        ut, dh = np.ascontiguousarray(p["u"].T), np.zeros_like(h)
-        rec, every, through = np.empty((steps, wide, 3 * n), kind), np.empty((steps, wide, n), kind), np.empty((wide, n), kind)
-        for t in range(steps - 1, -1, -1):
-            here = np.add(dh, dstate[t], out=every[t])
-            np.multiply(spread[t], here[:, None, :], out=rec[t].reshape(wide, 3, n))
-            np.matmul(rec[t], ut, out=through)
-            through *= going[t]
-            np.multiply(here, past[t], out=dh)
-            dh += through
-        grads["u"] += prev.reshape(-1, n).T @ rec.reshape(-1, 3 * n)
-        np.multiply(every, candidate, out=rec[:, :, 2 * n :])  # from here on the gradients of the gates' inputs
-        gates = rec.reshape(-1, 3 * n)
-        grads["b"] += gates.sum(0)
-        token = inputs.reshape(-1)
-        order = np.argsort(token, kind="stable")
-        first = np.flatnonzero(np.diff(token[order], prepend=-1))
-        grads["e"][token[order[first]]] += np.add.reduceat(gates[order], first, axis=0)
-        return -(lp * weight).sum(), grads, h.copy()
+        dh, past = np.zeros_like(h), np.empty((n, wide), kind)
+        for t in range(steps - 1, -1, -1):  # a step's values stay in the cache; those of the gates' inputs take the place of ``r``
+            dh += dstate[t].T
+            z, g, cand, rc = r[t, :n], r[t, n : 2 * n], c[t], r[t, 2 * n :]
+            np.subtract(1, z, out=past)
+            direct = cand - prev[t]
+            cand *= cand
+            np.subtract(1, cand, out=cand)
+            cand *= z
+            cand *= dh  # gradient of the candidate's input
+            direct *= z
+            direct *= past
+            direct *= dh
+            through = 1 - g
+            through *= g
+            through *= rc
+            through *= cand
+            np.multiply(cand, g, out=rc)
+            z[:], g[:] = direct, through
+            grads["u"] += prev[t] @ r[t].T
+            dh *= past
+            dh += p["u"] @ r[t]
+            dh *= going[t]
+            rc[:] = cand
+        for unit, gates in enumerate(r.transpose(1, 0, 2).reshape(3 * n, -1)):
+            grads["e"][:, unit] = np.bincount(token, gates, len(p["e"]))
+        grads["b"] += grads["e"].sum(0)
+        return -(lp * weight).sum(), grads, np.ascontiguousarray(h.T)
 
     def fit(self, docs: list[np.ndarray], end: int, streams: int = 32, steps: int = 32, epochs: int = 3, rate: float = 0.01, clip: float = 1.0, memory: dict | None = None) -> GatedModel:
         """Truncated backpropagation: windows of ``steps`` tokens, the state carried from one to the next.
@@ -271,18 +307,22 @@ class GatedModel:
         Documents run side by side, longest first; the state of each is carried from window to window.
         """
         order = sorted(range(len(docs)), key=lambda i: -len(docs[i]))
-        size = np.array([len(docs[i]) + 1 for i in order], np.int64)
-        if not len(size):
-            return np.empty(0)
+        out, x = np.empty(len(docs)), self.inputs()
+        for lo in range(0, len(order), SIDE_BY_SIDE):
+            some = order[lo : lo + SIDE_BY_SIDE]
+            out[some] = self._score_sorted([docs[i] for i in some], end, x)
+        return out
+
+    def _score_sorted(self, docs: list[np.ndarray], end: int, x: np.ndarray) -> np.ndarray:
+        size = np.array([len(d) + 1 for d in docs], np.int64)
         begin = np.cumsum(size) - size
-        line = np.concatenate([np.append(docs[i], end) for i in order]).astype(np.int64)
+        line = np.concatenate([np.append(d, end) for d in docs]).astype(np.int64)
         alive = np.searchsorted(-size, -np.arange(size[0]), side="left")  # documents longer than t
         h, total = np.zeros((len(docs), self.hidden), np.float32), np.zeros(len(docs))
         token, states, rows, wanted, held = np.full(len(docs), end), [], [], [], 0
-        x = self.inputs()
         for t in range(int(size[0])):
             b = int(alive[t])
-            h, _ = self.step(h[:b], x[token[:b]])
+            h = self.step(h[:b], x.take(token[:b], axis=0))
             token = line[begin[:b] + t]
             states.append(h)
             rows.append(b)
@@ -292,9 +332,7 @@ class GatedModel:
                 lp, _ = self.log_prob(np.concatenate(states), np.concatenate(wanted))
                 total += np.bincount(np.concatenate([np.arange(b) for b in rows]), weights=lp, minlength=len(docs))
                 states, rows, wanted, held = [], [], [], 0
-        out = np.empty(len(docs))
-        out[order] = total
-        return out
+        return total
 
 
 class Lexicon:
