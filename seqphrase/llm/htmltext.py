@@ -6,10 +6,11 @@ classes from the root, digits folded; the root itself is one), so that pages of
 Names such as "comments" speak against an element, but its text decides: see ``settle``. Spark sums the scores
 per host and path, and each page is then extracted again from the path that won on its host; a
 page that lacks it uses its own best container. Votes are few rows per page and are summed before
-the shuffle; hosts, however large, never meet in one task.
+the shuffle. Pages of hosts with a large share are not shuffled at all.
 
 Nulls: null html gives the empty text; a null url belongs to the host "". Markup that never ends
-reaches to the end of the page, but a head ends before the first thing that cannot stand in it. Pages that repeat are extracted each. Empty tables give empty tables.
+reaches to the end of the page, but a head ends before the first thing that cannot stand in it. Pages that repeat are extracted each.
+Other columns of the table are not read, whatever their names. Empty tables give empty tables.
 """
 
 from __future__ import annotations
@@ -19,10 +20,10 @@ import re
 from collections import defaultdict
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from seqphrase.llm.common import ddl_type, trimmed
+from seqphrase.llm.common import ddl_type, stage_table, trimmed
 
 # Fixed values of HTML: elements without end tag, with unparsed content, and that break a line of text.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -42,6 +43,8 @@ SKIP_WORDS = frozenset(
 )
 MARKUP = re.compile(r"<!--.*?(?:-->|\Z)|<(?P<raw>" + "|".join(RAW) + r")(?=[\s/>])[^>]*?(?:/>|>.*?(?:</(?P=raw)\s*>|\Z))|<(?P<end>/)?(?P<tag>[a-zA-Z][\w:-]*)(?P<rest>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*(?:>|\Z)", re.S | re.I)
 ATTRIBUTE = re.compile(r"""\b(class|id|role|hidden|aria-hidden)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+)))?""", re.I)
+#: A host with at least one part in so many of all pages is hot; there can be no more hot hosts than that.
+HOT_SHARE = 2048
 HOST = r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/:?#]*)"
 
 
@@ -289,11 +292,24 @@ def winning_paths(summed: DataFrame) -> DataFrame:
     return summed.groupBy("host").agg(best.alias("path"))
 
 
-def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """One row per page: id, url, text, n_chars."""
-    winners = winning_paths(host_votes(pages, url_col, html_col)).withColumnRenamed("host", "__host").withColumnRenamed("path", "__path")
+def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", hot_share: int = HOT_SHARE) -> DataFrame:
+    """One row per page: id, url, text, n_chars.
+
+    Hosts with at least 1 / ``hot_share`` of all pages are at most ``hot_share`` hosts, so their paths are
+    broadcast and their pages stay where they are; pages of the other hosts, none of which can fill a task, are
+    shuffled to their paths.
+    """
+    hosted = pages.select(host_of(url_col).alias("__host"))
+    sizes = hosted.groupBy("__host").agg(F.count(F.lit(1)).alias("__n"))
+    total = hosted.count()
+    winners = stage_table(winning_paths(host_votes(pages, url_col, html_col)).select(F.col("host").alias("__host"), F.col("path").alias("__path")), "op2-winners")
+    hot = stage_table(sizes.where(F.col("__n") * hot_share >= total).join(winners, "__host", "left"), "op2-hot")
     given = pages.select(F.col(id_col), F.col(url_col), F.coalesce(F.col(html_col), F.lit("")).alias("__html"), host_of(url_col).alias("__host"))
-    joined = given.join(winners, "__host", "left").select(id_col, url_col, "__html", "__path")
+    wanted = [id_col, url_col, "__html", "__path"]
+    joined = given.join(F.broadcast(hot), "__host").select(wanted)
+    if (hot.agg(F.sum("__n")).first()[0] or 0) < total:
+        cold = given.join(F.broadcast(hot.select("__host")), "__host", "left_anti")
+        joined = joined.unionAll(cold.join(winners, "__host", "left").select(wanted))
 
     def run(batches):
         for b in batches:

@@ -249,6 +249,17 @@ def test_html_consensus(spark):
     assert html.unescape("&copy;") not in rows[0]["text"]
 
 
+@pytest.mark.parametrize("share", [1, 3, 2048])
+def test_html_hot_and_cold_hosts(spark, share):
+    """The same texts whether no host, some or all are hot: repeated pages, a null url, columns with clashing names."""
+    pages = [(i, f"https://h{min(i % 7, 2)}.example.com/{i}", PAGE.format(n=i, open="<article>", close="</article>"), "a", 1) for i in range(28)]
+    pages += [(0, *pages[0][1:]), (200, None, PAGE.format(n=200, open="<main>", close="</main>"), "b", 2), (201, "http://empty.example.com/", None, "c", 3), (None, "http://h1.example.com/", "", "d", 4)]
+    df = spark.createDataFrame(pages, "page_id bigint, url string, html string, __path string, __n int")
+    rows = htmltext.extract(df, hot_share=share).collect()
+    assert sorted((str(r["page_id"]), r["text"]) for r in rows) == sorted((str(p[0]), MAIN.format(n=p[0]) if p[2] else "") for p in pages)
+    assert htmltext.extract(df.limit(0), hot_share=share).count() == 0
+
+
 @pytest.mark.parametrize("extra", ["video-player", "svg-icon", "button-group", "title-bar"])
 def test_html_ends_raw_elements_and_heads(extra):
     text = "Running text of the article that must not be lost with what stands before it."
