@@ -89,14 +89,19 @@ def cover_longest(sents: DataFrame, lexicon: DataFrame, id_col: str = "sent_id",
     return sents.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {sents.schema[id_col].dataType.simpleString()}, wl array<int>, wt array<string>")
 
 
+def hits_by_join(sents: DataFrame, lexicon: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """id, ``s`` (start from 0), ``len`` of every substring that is a word; ids must be unique and not null."""
+    longest = lexicon.agg(F.max("len")).first()[0] or 1
+    n = F.length(text_col)
+    pieces = sents.where(n > 0).select(id_col, text_col, F.explode(F.sequence(F.lit(0), n - 1)).alias("s"))
+    pieces = pieces.select(id_col, text_col, "s", F.explode(F.sequence(F.lit(1), F.least(F.lit(longest), n - F.col("s")))).alias("len"))
+    return pieces.select(id_col, "s", "len", F.substring(F.col(text_col), F.col("s") + 1, F.col("len")).alias("word")).join(lexicon.select("word"), "word", "left_semi")
+
+
 def cover_by_join(sents: DataFrame, lexicon: DataFrame, id_col: str = "sent_id", text_col: str = "text") -> DataFrame:
     """The same by an equi-join of substrings with the lexicon: for lexicons too large to send."""
-    longest = lexicon.agg(F.max("len")).first()[0] or 0
     n = F.length(text_col)
-    pieces = sents.select(id_col, text_col, F.explode(F.sequence(F.lit(0), n - 1)).alias("s")).where(n > 0)
-    pieces = pieces.select(id_col, text_col, "s", F.explode(F.sequence(F.lit(1), F.least(F.lit(longest), n - F.col("s")))).alias("len"))
-    hits = pieces.withColumn("word", F.substring(F.col(text_col), F.col("s") + 1, F.col("len"))).join(lexicon.select("word"), "word", "left_semi")
-    over = hits.select(id_col, "s", "len", F.explode(F.sequence(F.col("s"), F.col("s") + F.col("len") - 1)).alias("i"))
+    over = hits_by_join(sents, lexicon, id_col, text_col).select(id_col, "s", "len", F.explode(F.sequence(F.col("s"), F.col("s") + F.col("len") - 1)).alias("i"))
     best = over.groupBy(id_col, "i").agg(F.max(F.struct("len", (-F.col("s")).alias("neg"))).alias("m")).select(id_col, "i", F.col("m.len").alias("len"), (F.col("i") + F.col("m.neg")).alias("k"))
     tag = F.when(F.col("len") == 1, "S").when(F.col("k") == F.col("len") - 1, "E").when(F.col("k") < 3, F.concat(F.lit("B"), (F.col("k") + 1).cast("string"))).otherwise("M")
     per = best.groupBy(id_col).agg(F.map_from_entries(F.collect_list(F.struct("i", F.struct("len", tag.alias("tag"))))).alias("m"))
@@ -120,11 +125,33 @@ def match_words(text: str, words: frozenset[str], longest: int, backward: bool =
     return out[::-1] if backward else out
 
 
+def match_by_join(sents: DataFrame, lexicon: DataFrame, direction: str, id_col: str, text_col: str) -> DataFrame:
+    """The same with the longest word at each place from an equi-join: for lexicons too large to send."""
+    backward = direction == "backward"
+    place = F.col("s") + F.col("len") if backward else F.col("s")
+    best = hits_by_join(sents, lexicon, id_col, text_col).groupBy(id_col, place.alias("i")).agg(F.max("len").alias("len"))
+    per = best.groupBy(id_col).agg(F.map_from_entries(F.collect_list(F.struct("i", "len"))).alias("__m"))
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    n = F.length(text)
+    steps = F.sequence(n, F.lit(1)) if backward else F.sequence(F.lit(0), n - 1)
+    start = F.struct((n if backward else F.lit(0)).alias("at"), F.array().cast("array<string>").alias("words"))
+
+    def step(done, i):
+        size = F.coalesce(F.col("__m")[i], F.lit(1))
+        first = i - size if backward else i
+        word = F.array(F.substring(text, first + 1, size))
+        words = F.concat(word, done["words"]) if backward else F.concat(done["words"], word)
+        return F.when(done["at"] == i, F.struct((first if backward else i + size).alias("at"), words.alias("words"))).otherwise(done)
+
+    found = F.when(n > 0, F.aggregate(steps, start, step)["words"]).otherwise(F.array().cast("array<string>"))
+    return sents.select(id_col, text_col).join(per, id_col, "left").select(id_col, found.alias("words"))
+
+
 def max_match(sents: DataFrame, lexicon: DataFrame, direction: str = "forward", id_col: str = "sent_id", text_col: str = "text") -> DataFrame:
-    """id, ``words``: the lexicon-only segmenter. The lexicon must be of a size that can be sent."""
+    """id, ``words``: the lexicon-only segmenter."""
     words = entries(lexicon)
     if words is None:
-        raise ValueError(f"maximum matching sends the lexicon to the tasks; it has more than {BROADCAST_ENTRIES} entries")
+        return match_by_join(sents, lexicon, direction, id_col, text_col)
     longest = max(map(len, words), default=1)
 
     def run(batches):

@@ -18,6 +18,13 @@ _SESSION = """WITH a AS (SELECT *, CASE WHEN ts >= lag(ts) OVER u + INTERVAL 6 H
 b AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM a)
 SELECT min(ts) AS start, max(ts) + INTERVAL 6 HOURS AS "end", user_id, count(*) AS cnt FROM b GROUP BY user_id, k"""
 
+_LATE = """WITH s AS (SELECT min(epoch_us(ts)) AS lo, max(epoch_us(ts)) AS hi FROM events),
+a AS (SELECT event_type, ts, least((epoch_us(ts) - lo) * 6 // (hi - lo + 1), 5) + (event_id % 20 = 0)::INT AS slot FROM events, s),
+m AS (SELECT slot, max(ts) AS top FROM a GROUP BY slot),
+w AS (SELECT slot, max(top) OVER (ORDER BY slot ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) - INTERVAL 1 HOUR AS mark FROM m),
+l AS (SELECT event_type, coalesce(date_trunc('day', ts) + INTERVAL 1 DAY <= mark, false) AS late FROM a JOIN w USING (slot))
+SELECT event_type, count(*) AS "rows", count(*) FILTER (NOT late) AS seen, count(*) FILTER (late) AS late FROM l GROUP BY event_type"""
+
 
 @query(_TUMBLING)
 def events_tumbling(spark, sf_dir):
@@ -52,11 +59,23 @@ def stream_session(spark, sf_dir):
     return events.run_to_end(events.sessions(events.event_stream(spark, sf_dir).withWatermark("ts", "1 hour")))
 
 
-@query()
+@query(_LATE)
 def stream_late_rows(spark, sf_dir):
-    """Rows that were later than the watermark allowed, against all rows."""
-    total = events.run_to_end(events.tumbling(events.event_stream(spark, sf_dir).withWatermark("ts", "1 hour")), "complete").agg(F.sum("cnt").alias("seen"))
-    return total.crossJoin(events.event_batch(spark, sf_dir).agg(F.count(F.lit(1)).alias("rows"))).select("rows", "seen", (F.col("rows") - F.col("seen")).alias("late"))
+    """Rows per type and how many of them a daily count drops as later than its watermark.
+
+    Events arrive in six slots of equal time; every 20th event is held back by one slot. A row is late when
+    its day ended before the greatest time of all earlier slots, less an hour. One last row, ten days on, closes all days.
+    """
+    given = events.event_batch(spark, sf_dir).select("event_id", "ts", "event_type", "value")
+    span = F.broadcast(given.agg(F.min(F.unix_micros("ts")).alias("lo"), F.max(F.unix_micros("ts")).alias("hi")))
+    slot = F.expr("least((unix_micros(ts) - lo) * 6 div (hi - lo + 1), 5)")
+    arrived = given.crossJoin(span).withColumn("slot", (slot + F.when(F.col("event_id") % 20 == 0, 1).otherwise(0)).cast("int")).drop("lo", "hi")
+    last = span.where("hi is not null").select(F.lit(-1).cast(given.schema["event_id"].dataType).alias("event_id"), F.timestamp_micros(F.col("hi") + 10 * 86_400_000_000).alias("ts"), F.lit("").alias("event_type"), F.lit(0.0).alias("value"), F.lit(7).alias("slot"))
+    seen = events.replayed(arrived.unionByName(last), "slot", 8, lambda stream: events.tumbling(stream.withWatermark("ts", "1 hour")))
+    kept = seen.groupBy("event_type").agg(F.sum("cnt").alias("seen"))
+    every = given.groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"))
+    seen_or_none = F.coalesce("seen", F.lit(0))
+    return every.join(kept, "event_type", "left").select("event_type", "rows", seen_or_none.alias("seen"), (F.col("rows") - seen_or_none).alias("late"))
 
 
 @query(f"""WITH {T_SQL}, v AS (SELECT w AS word FROM w WHERE split = 'train' GROUP BY w)

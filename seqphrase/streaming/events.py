@@ -44,6 +44,21 @@ def distinct_events(events: DataFrame, within: str = "1 day") -> DataFrame:
     return events.withWatermark("ts", within).dropDuplicatesWithinWatermark(["event_id"]) if events.isStreaming else events.dropDuplicates(["event_id"])
 
 
+def replayed(rows: DataFrame, slot: str, slots: int, transform) -> DataFrame:
+    """Rows that ``transform`` appends when the slots of ``rows`` arrive one after another.
+
+    Each slot's files are put into a watched folder and the stream runs until they are done, as often as
+    there are slots; state and watermark live on in the checkpoint between the runs, as over a restart.
+    """
+    spark, kept = rows.sparkSession, rows.drop(slot)
+    source, sink, marks = (scratch(spark, f"replay-{part}") for part in ("source", "rows", "marks"))
+    for k in range(slots):
+        rows.where(F.col(slot) == k).drop(slot).write.mode("append").parquet(source)
+        out = transform(spark.readStream.schema(kept.schema).parquet(source))
+        out.writeStream.outputMode("append").format("parquet").option("path", sink).option("checkpointLocation", marks).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(out.schema).parquet(sink)
+
+
 def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Runs what is available into Parquet files (append) or a memory table (other modes) and gives the rows."""
     spark = stream.sparkSession
