@@ -17,7 +17,7 @@ def tipped(sf_dir, tmp_path_factory):
     return str(folder), con
 
 
-@pytest.mark.parametrize("name", ["repair_rate"])
+@pytest.mark.parametrize("name", ["repair_rate", "repaired_sentences"])
 def test_ambiguous_words_stay(spark, tipped, name):
     folder, con = tipped
     df, rel = catalog.QUERIES[name](spark, folder), con.sql(catalog.ORACLES[name])
