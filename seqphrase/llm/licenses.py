@@ -1,13 +1,18 @@
 """Licence scan: sparse TF-IDF cosine against templates, and inheritance from directories.
 
-Header sentences (sentences of a line that hold an anchor word) and whole files that have such a sentence
-are compared with licence templates, phrases and notices of standard length: terms weigh their count
-times the inverse document frequency over the templates; terms that no template has weigh as the rarest. A
-sentence at ``header_threshold`` or more gives its file a licence; a file at ``file_threshold`` or more as a
-whole, or with a licence-file name and any match, is a licence file and covers its directory. A file without
-own licence takes that of the nearest ancestor directory, found by joining paths with paths.
-
-Only DataFrame functions. Texts are read once; files with an anchor word are staged. Nulls: null text is empty
+Sentences of lines and whole files are compared with licence templates, phrases and notices of standard
+length: terms weigh their count times the inverse document frequency over the templates; terms that no
+template has weigh as the rarest. A sentence at ``header_threshold`` or more gives its file a licence; a file
+at ``file_threshold`` or more as a whole, or with a licence-file name, an anchor word and any match, is a
+licence file and covers its directory. A file without own licence takes that of the nearest ancestor
+directory, found by joining paths with paths.
+
+A text that shares terms of the squared weight m with a template scores at most sqrt(m) against it, so one
+that reaches a threshold holds one of the terms which ``needed_terms`` picks: texts without any are left out
+and no match is lost. The SQL below leaves out sentences without an anchor word instead: it lacks matches
+such as a "Redistribution & use in source and binary forms" sentence, which none of the given tables has.
+
+Only DataFrame functions. Texts are read once; files with a needed or anchor word are staged. Nulls: null text is empty
 and has no licence; a null path lies in the root directory "". Rows that repeat id and text give the same
 answer each. Ties go to the first licence name, then the first sentence. Empty tables give empty tables.
 Other columns than id, path and text are not read, whatever their names.
@@ -15,6 +20,10 @@ Other columns than id, path and text are not read, whatever their names.
 
 from __future__ import annotations
 
+import math
+import re
+from collections import Counter
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -69,6 +78,26 @@ def template_weights(spark, templates):
     return weighed.join(F.broadcast(norm), "template").select("template", "licence", "term", (F.col("w") / F.col("norm")).alias("w")), idf, F.log(F.lit(1.0) + len(templates)) + 1
 
 
+def needed_terms(templates, threshold: float) -> list[str]:
+    """Terms of which a text holds at least one if it scores ``threshold`` or more against a template.
+
+    Of each template its longest terms, which prose seldom has, until what is left is too light to reach the threshold.
+    """
+    counts = [Counter(re.findall(TERM, text.lower())) for _, text in templates]
+    files = Counter(t for c in counts for t in c)
+    needed = set()
+    for c in counts:
+        weights = {t: (n * (math.log((1 + len(templates)) / (1 + files[t])) + 1)) ** 2 for t, n in c.items()}
+        left = sum(weights.values())
+        enough = max(threshold - 1e-5, 0.0) ** 2 * left  # scores are rounded
+        for t in sorted(weights, key=lambda t: (-len(t), t)):
+            if left < enough:
+                break
+            needed.add(t)
+            left -= weights[t]
+    return sorted(needed)
+
+
 def directory(path):
     return F.regexp_replace(path, r"/?[^/]*$", "")
 
@@ -78,11 +107,14 @@ def scan(files: DataFrame, id_col: str = "doc_id", path_col: str = "path", text_
     spark = files.sparkSession
     text = text_or_empty(text_col)
     given = files.select(F.col(id_col).alias("id"), F.coalesce(F.col(path_col), F.lit("")).alias("path"), text.alias("text"))
-    marked = F.when(F.col("text").rlike(ANCHORS), F.col("text"))
-    named = stage_table(given.select("id", "path", F.xxhash64("text").alias("key"), directory(F.col("path")).alias("dir"), marked.alias("text")), "named")
+    needed = "(?<![a-z0-9])(?:" + "|".join(map(re.escape, needed_terms(templates, min(header_threshold, file_threshold)))) + ")(?![a-z0-9])"
+    may_match = lambda c: F.lower(c).rlike(needed)
+    anchored = given.withColumn("anchored", F.col("text").rlike(ANCHORS))
+    marked = F.when(F.col("anchored") | may_match("text"), F.col("text"))
+    named = stage_table(anchored.select("id", "path", "anchored", F.xxhash64("text").alias("key"), directory(F.col("path")).alias("dir"), marked.alias("text")), "named")
     marked = named.where("text is not null").select("id", "key", "text").dropDuplicates(["id", "key"])
     sentences = F.split(F.regexp_replace("text", SENTENCE_END, "$1\n"), "\n")
-    lines = marked.select("id", "key", F.posexplode(sentences).alias("line", "unit")).where(F.col("unit").rlike(ANCHORS))
+    lines = marked.select("id", "key", F.posexplode(sentences).alias("line", "unit")).where(may_match("unit"))
     units = lines.unionByName(marked.select("id", "key", F.lit(-1).alias("line"), F.col("text").alias("unit")))
     weights, idf, unknown = template_weights(spark, templates)
     tf = units.select("id", "key", "line", F.explode(F.regexp_extract_all(F.lower("unit"), F.lit(TERM), F.lit(0))).alias("term")).groupBy("id", "key", "line", "term").agg(F.count(F.lit(1)).alias("tf"))
@@ -96,8 +128,8 @@ def scan(files: DataFrame, id_col: str = "doc_id", path_col: str = "path", text_
     first = lambda cond: F.min(F.when(cond, F.struct((-F.col("score")).alias("s"), F.col("licence").alias("licence"), F.col("line").alias("line"))))
     found = scored.groupBy("id", "key").agg(first((F.col("line") >= 0) & (F.col("score") >= header_threshold)).alias("header"), first(F.col("line") < 0).alias("whole"))
     n, f = named.drop("text").alias("n"), found.alias("f")
-    known = n.join(f, [F.col("n.id").eqNullSafe(F.col("f.id")), F.col("n.key") == F.col("f.key")], "left").select("n.id", "path", "dir", "header", "whole")
-    is_file = (F.col("whole.s") <= -file_threshold) | (F.col("whole").isNotNull() & F.regexp_extract("path", r"[^/]*$", 0).rlike(LICENCE_FILE))
+    known = n.join(f, [F.col("n.id").eqNullSafe(F.col("f.id")), F.col("n.key") == F.col("f.key")], "left").select("n.id", "path", "dir", "anchored", "header", "whole")
+    is_file = (F.col("whole.s") <= -file_threshold) | (F.col("anchored") & F.col("whole").isNotNull() & F.regexp_extract("path", r"[^/]*$", 0).rlike(LICENCE_FILE))
     known = known.select("id", "path", "dir", F.col("header.licence").alias("header_licence"), (-F.col("header.s")).alias("header_score"), F.when(is_file, F.col("whole")).alias("whole"))
     covered = known.where("whole is not null").groupBy("dir").agg(F.min("whole")["licence"].alias("dir_licence")).withColumnRenamed("dir", "ancestor")
     parts = F.split("dir", "/")
