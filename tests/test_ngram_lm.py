@@ -1,8 +1,8 @@
 """The trigram model over coded words."""
 
+from collections import Counter
 from math import log
 
-import pytest
 from pyspark.sql import functions as F
 
 from seqphrase.operators import ngram_lm
@@ -30,3 +30,19 @@ def test_scores_need_no_words_in_a_shuffle(spark):
     assert got == sorted([(1, one(1, 2, 1, 2, 2)), (1, one(1, 1, 2, 2, 3)), (1, one(1, 1, 1, 2, 2)), (1, one(1, 1, 2, 2, 3)), (2, one(1, 2, 1, 2, 3)), (2, one(1, 1, 1, 2, 1))])
     plan = rows.groupBy("tri").count()._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 1 and "collect_list" not in plan
+
+
+def test_one_count_of_pairs_serves_both_orders(spark):
+    """Counts by definition, from words; pairs that only end a row or only start one are among them."""
+    texts = [["a", "b", "a", "b"], ["b", "zz"], ["b"], [], None, ["b", "a"]]
+    known = ["<s>", "<unk>", "a", "b"]
+    df = spark.createDataFrame(list(enumerate(texts)), "id int, words array<string>")
+    model = ngram_lm.TrigramModel(ngram_lm.trigram_rows(ngram_lm.coded(df, known, []), []))
+    lines = [[0, 0, *[known.index(w) if w in known else 1 for w in t]] for t in texts if t]
+    trigrams = [(x[i], x[i + 1], x[i + 2]) for x in lines for i in range(len(x) - 2)]
+    pair = lambda x, y: (x << ngram_lm.BITS) + y
+    assert {r["w12"]: r["c12"] for r in model.c12.collect()} == Counter(pair(x, y) for x, y, _ in trigrams)
+    assert {r["w23"]: r["c23"] for r in model.c23.collect()} == Counter(pair(y, z) for _, y, z in trigrams)
+    assert {r["w2"]: r["c2"] for r in model.c2.collect()} == Counter(y for _, y, _ in trigrams)
+    assert {r["w1"]: r["c1"] for r in model.c1.collect()} == Counter(z for _, _, z in trigrams)
+    assert model.pairs.count() < model.c12.count() + model.c23.count()
